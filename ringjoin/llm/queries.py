@@ -1,9 +1,13 @@
 """Queries of this subpackage by name, and their DuckDB twins where SQL can express them."""
 
+from ringjoin.llm.bpe import op9_bpe_codec
 from ringjoin.llm.mixing import op5_source_mix
+from ringjoin.llm.token_counts import op1_token_counts
 
 QUERIES = {
+    "op1_token_counts": op1_token_counts,
     "op5_source_mix": op5_source_mix,
+    "op9_bpe_codec": op9_bpe_codec,
 }
 
 ORACLES: dict[str, str] = {}
