@@ -2,10 +2,12 @@
 
 from ringjoin.llm.bpe import op9_bpe_codec
 from ringjoin.llm.mixing import op5_source_mix
+from ringjoin.llm.pii import op3_pii
 from ringjoin.llm.token_counts import op1_token_counts
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
+    "op3_pii": op3_pii,
     "op5_source_mix": op5_source_mix,
     "op9_bpe_codec": op9_bpe_codec,
 }
