@@ -4,12 +4,17 @@ from ringjoin.llm.bpe import op9_bpe_codec
 from ringjoin.llm.mixing import op5_source_mix
 from ringjoin.llm.pii import op3_pii
 from ringjoin.llm.token_counts import op1_token_counts
+from ringjoin.llm.top_k import ORACLE as TOP_K_SQL
+from ringjoin.llm.top_k import op10_top_k
+from ringjoin.llm.url_filter import op7_url_filter
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_pii": op3_pii,
     "op5_source_mix": op5_source_mix,
+    "op7_url_filter": op7_url_filter,
     "op9_bpe_codec": op9_bpe_codec,
+    "op10_top_k": op10_top_k,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op10_top_k": TOP_K_SQL}
