@@ -3,6 +3,7 @@
 from ringjoin.llm.bpe import op9_bpe_codec
 from ringjoin.llm.mixing import op5_source_mix
 from ringjoin.llm.pii import op3_pii
+from ringjoin.llm.quality import op4_quality
 from ringjoin.llm.token_counts import op1_token_counts
 from ringjoin.llm.top_k import ORACLE as TOP_K_SQL
 from ringjoin.llm.top_k import op10_top_k
@@ -13,6 +14,7 @@ from ringjoin.llm.vector_dedup import op6_vector_dedup
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_pii": op3_pii,
+    "op4_quality": op4_quality,
     "op5_source_mix": op5_source_mix,
     "op6_vector_dedup": op6_vector_dedup,
     "op7_url_filter": op7_url_filter,
