@@ -2,6 +2,7 @@
 
 from ringjoin.llm.bpe import op9_bpe_codec
 from ringjoin.llm.mixing import op5_source_mix
+from ringjoin.llm.near_dedup import op2_near_dedup
 from ringjoin.llm.pii import op3_pii
 from ringjoin.llm.quality import op4_quality
 from ringjoin.llm.token_counts import op1_token_counts
@@ -13,6 +14,7 @@ from ringjoin.llm.vector_dedup import op6_vector_dedup
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
+    "op2_near_dedup": op2_near_dedup,
     "op3_pii": op3_pii,
     "op4_quality": op4_quality,
     "op5_source_mix": op5_source_mix,
