@@ -101,11 +101,11 @@ def disclosing(docs: DataFrame, near: DataFrame, scratch: Scratch, text: str) ->
     together = near.groupBy("e", "t", "ctx").agg(F.count_distinct("_id", "_row").alias("n")).groupBy("e", "t").agg(F.sum("n").alias("n_et"), F.count("*").alias("support"))
     together = scratch.keep(together.where(F.col("support") >= SUPPORT), "together")
     values = near.groupBy("e").agg(F.count_distinct("_id", "_row").alias("n_e"))
-    terms = together.select("t").distinct()
     words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(text), F.lit(""))), F.lit(WORD), F.lit(0)))
-    spread = docs.select(F.explode(words).alias("t")).join(terms, "t").groupBy("t").agg(F.count("*").alias("n_t"))
+    # Words are counted under a hash and before they meet the terms: the join makes no more rows than there are terms.
+    spread = docs.select(F.explode(words).alias("t")).groupBy(F.xxhash64("t").alias("_t")).agg(F.count("*").alias("n_t"))
     total = docs.agg(F.count("*").alias("n")).first().n
-    both = together.join(values, "e").join(spread, "t")
+    both = together.join(values, "e").join(spread, F.xxhash64("t") == F.col("_t"))
     n_et = F.least("n_et", "n_e", "n_t")
     content = F.log2(F.lit(float(max(total, 1))) / F.col("n_e"))
     shared = F.log2(F.lit(float(max(total, 1))) * n_et / (F.col("n_e") * F.col("n_t")))
