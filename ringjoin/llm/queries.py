@@ -5,6 +5,7 @@ from ringjoin.llm.mixing import op5_source_mix
 from ringjoin.llm.near_dedup import op2_near_dedup
 from ringjoin.llm.pii import op3_pii
 from ringjoin.llm.quality import op4_quality
+from ringjoin.llm.suffix_dedup import op8_suffix_dedup
 from ringjoin.llm.token_counts import op1_token_counts
 from ringjoin.llm.top_k import ORACLE as TOP_K_SQL
 from ringjoin.llm.top_k import op10_top_k
@@ -20,6 +21,7 @@ QUERIES = {
     "op5_source_mix": op5_source_mix,
     "op6_vector_dedup": op6_vector_dedup,
     "op7_url_filter": op7_url_filter,
+    "op8_suffix_dedup": op8_suffix_dedup,
     "op9_bpe_codec": op9_bpe_codec,
     "op10_top_k": op10_top_k,
 }
