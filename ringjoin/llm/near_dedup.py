@@ -8,8 +8,8 @@ and a second pass counts the few that are left over all documents.
 
 Equal texts become one class first. One text of each class is sampled ``BANDS * ROWS`` times; texts that agree on a band meet in a
 bucket. In a bucket all members are compared with one leader by their exact weighted Jaccard similarity. Members that the leader
-doesn't reach are compared further, but only where the triangle inequality of the Jaccard distance leaves a link possible, so a
-large group of near copies costs one comparison a member and no link is lost. Connected components of the links are the classes.
+doesn't reach are compared further inside the task that holds the bucket (or a pair of its blocks), where the triangle inequality of
+the Jaccard distance leaves a link possible: no pair is listed and no link is lost. Connected components of the links are the classes.
 
 Defined cases: texts without a word (null, empty, marks only) link with their equal texts if they hold anything at all, and with
 nothing if they are null or empty; texts of one to four words have one shingle, all their words; rows without an id stay alone;
@@ -28,16 +28,16 @@ from pyspark.sql import DataFrame, functions as F
 from ringjoin.llm.components import connected_components
 from ringjoin.llm.quality import parts
 from ringjoin.llm.scratch import Scratch
+from ringjoin.llm.vector_dedup import _stars, _whole_buckets
 
 WORDS = 5
 SIMILAR = 0.8
-BANDS = 25
-ROWS = 5
+BANDS = 20
+ROWS = 4
 COMMON = 0.5
 LEAST_IDF = 0.5
 COUNT_BLOCK = 1024  # documents
-PAIRS_FROM = 2  # leader rounds before small rests are compared pair by pair
-PAIRS_UP_TO = 256  # members without a leader in such a bucket
+BLOCK = 512  # members of a bucket that one task compares with as many others
 SEED = 5
 _MUL = np.uint64(0x9E3779B97F4A7C15)
 _STEP = 0x100000001B3  # odd: invertible modulo 2**64
@@ -257,43 +257,85 @@ def compare(pairs: DataFrame, lists: DataFrame) -> DataFrame:
     return both.select("a", "b", "ha", "wa", "hb", "wb").mapInArrow(run, "a long, b long, s double")
 
 
-def near_links(members: DataFrame, lists: DataFrame, scratch: Scratch, similar: float = SIMILAR) -> DataFrame:
-    """``members(bucket, id)`` of buckets with two texts or more -> links ``(u, v)`` that connect what is similar.
+def similar_in_buckets(dealt: DataFrame, similar: float) -> DataFrame:
+    """Rows ``(key, band, id, led, block, cross, h, w, bands)`` sorted by key -> links ``(u, v)`` that connect what is similar.
+
+    Pairs of two led members are settled; a pair that met in an earlier band was judged there; blocks of a split bucket meet in pairs."""
+
+    def judge(t: pa.Table) -> pa.RecordBatch | None:
+        get = lambda c: t.column(c).combine_chunks()
+        ids, led, block, band = get("id").to_numpy(), get("led").to_numpy(zero_copy_only=False), get("block").to_numpy(), int(get("band")[0].as_py())
+        cross = get("cross")[0].as_py()
+        lists, weights = get("h"), get("w")
+        size = lists.value_lengths().to_numpy()
+        h = lists.flatten().to_numpy()
+        begin = np.cumsum(size) - size
+        w = np.ones(len(h), np.float32)
+        many = weights.value_lengths().to_numpy()
+        w[np.repeat(many > 0, size)] = weights.flatten().to_numpy()
+        _, at = np.unique(h, return_inverse=True)
+        total = np.add.reduceat(w, begin)
+        bands = get("bands").flatten().to_numpy().reshape(len(ids), -1)[:, :band]
+        mine, us, vs = np.zeros(at.max() + 1, np.float32), [], []
+        for i in np.flatnonzero(~led):
+            part = slice(begin[i], begin[i] + size[i])
+            mine[at[part]] = w[part]
+            shared = np.add.reduceat(np.minimum(mine[at], w), begin)
+            mine[at[part]] = 0
+            ok = shared >= (similar - 1e-6) * (total + total[i] - shared)
+            ok[i] = False
+            if cross:
+                ok &= block != block[i]
+            if band:
+                ok &= ~(bands == bands[i]).any(axis=1)
+            j = np.flatnonzero(ok)
+            if len(j):
+                us.append(np.full(len(j), ids[i]))
+                vs.append(ids[j])
+        if not us:
+            return None
+        u, v = np.concatenate(us), np.concatenate(vs)
+        seen = np.unique(np.concatenate([u, v]))
+        part = seen[_stars(np.searchsorted(seen, u), np.searchsorted(seen, v), len(seen))]
+        return pa.RecordBatch.from_arrays([pa.array(seen), pa.array(part)], ["u", "v"])
 
-    ``led``: whether a leader has reached the member. A bucket is done when all its members are led.
-    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _whole_buckets(batches):
+            key = t.column("key").combine_chunks().to_numpy()
+            cuts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1], [True]]))
+            for a, z in zip(cuts[:-1], cuts[1:], strict=True):
+                if z - a > 1 and (out := judge(t.slice(a, z - a))) is not None:
+                    yield out
+
+    return dealt.mapInArrow(run, "u long, v long")
+
+
+def near_links(members: DataFrame, lists: DataFrame, scratch: Scratch, similar: float = SIMILAR, block: int = BLOCK) -> DataFrame:
+    """``members(bucket, band, id)`` of buckets with two texts or more, ``lists(id, h, w, bands)`` -> links ``(u, v)`` that connect what is
+    similar.
+
+    First every member meets its bucket's leader, the one that meets most others in all buckets. A bucket is done if that reaches all.
+    Else those it doesn't reach (unled) are compared with each other and with all that are far enough from the leader to be linked to
+    one of them: a led member x closer than (nearest unled distance) - (1 - similar) cannot be."""
     far = 1 - similar
-    open_ = members.withColumn("led", F.lit(False))
-    tables, k = [], 0
-    known = None
-    while True:
-        leader = open_.groupBy("bucket").agg(F.min(F.when(~F.col("led"), F.col("id"))).alias("leader"), F.sum((~F.col("led")).cast("long")).alias("free"))
-        led = open_.join(leader, "bucket")
-        if k >= PAIRS_FROM:
-            small = led.where(F.col("free") <= PAIRS_UP_TO)
-            every = small.where(~F.col("led")).select("bucket", F.col("id").alias("x"))
-            direct = small.select("bucket", "id").join(every, "bucket").where((F.col("id") != F.col("x"))).select(F.least("id", "x").alias("a"), F.greatest("id", "x").alias("b"))
-            led = led.where(F.col("free") > PAIRS_UP_TO)
-        met = led.where(F.col("id") != F.col("leader")).withColumn("a", F.least("id", "leader")).withColumn("b", F.greatest("id", "leader"))
-        met = scratch.keep(met.select("bucket", "id", "led", "a", "b"), f"met{k}")
-        pairs = met.select("a", "b")
-        if k >= PAIRS_FROM:
-            pairs = pairs.union(direct)
-        pairs = pairs.distinct()
-        fresh = pairs.join(known, ["a", "b"], "left_anti") if known is not None else pairs
-        tables.append(scratch.keep(compare(fresh, lists), f"compared{k}"))
-        known = tables[0]
-        for t in tables[1:]:
-            known = known.union(t)
-        judged = met.join(known, ["a", "b"]).withColumn("d", 1 - F.col("s"))
-        judged = judged.withColumn("led", F.col("led") | (F.col("d") <= far))
-        nearest = judged.groupBy("bucket").agg(F.min(F.when(~F.col("led"), F.col("d"))).alias("nearest")).where("nearest is not null")
-        rest = judged.join(nearest, "bucket").where(~F.col("led") | (F.col("d") >= F.col("nearest") - far - 1e-6)).select("bucket", "id", "led")
-        scratch.drop(f"open{k - 1}")
-        open_ = scratch.keep(rest, f"open{k}")
-        if open_.isEmpty():
-            return known.where(F.col("s") >= similar).select(F.col("a").alias("u"), F.col("b").alias("v"))
-        k += 1
+    sizes = members.groupBy("bucket").agg(F.count("*").alias("n"))
+    hub = members.join(sizes, "bucket").groupBy("id").agg(F.sum("n").alias("hub"))
+    led_by = scratch.keep(members.join(hub, "id").groupBy("bucket").agg(F.max(F.struct(F.col("hub"), -F.col("id"))).alias("top")).select("bucket", (-F.col("top.col2")).alias("leader")), "leaders")
+    met = members.join(led_by, "bucket").where(F.col("id") != F.col("leader")).select("bucket", "band", "id", F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b"))
+    met = scratch.keep(met, "met")
+    known = scratch.keep(compare(met.select("a", "b").distinct(), lists), "compared")
+    judged = met.join(known, ["a", "b"]).select("bucket", "band", "id", (1 - F.col("s")).alias("d"))
+    judged = judged.withColumn("led", F.col("d") <= far)
+    nearest = judged.groupBy("bucket").agg(F.min(F.when(~F.col("led"), F.col("d"))).alias("nearest"), F.count("*").alias("n")).where("nearest is not null and n > 1")
+    rest = judged.join(nearest, "bucket").where(~F.col("led") | (F.col("d") >= F.col("nearest") - far - 1e-6)).select("bucket", "band", "id", "led")
+    rest = scratch.keep(rest, "rest")
+    blocks = rest.groupBy("bucket").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"), F.count("*").alias("n")).where("n > 1").drop("n")
+    put = rest.join(blocks, "bucket").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
+    put = put.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("cross", F.col("with") != F.col("block"))
+    key = F.when(F.col("blocks") == 1, F.col("bucket")).otherwise(F.xxhash64("bucket", F.least("with", "block"), F.greatest("with", "block")))
+    put = put.select(key.alias("key"), "band", "id", "led", "block", "cross").join(lists, "id")
+    found = similar_in_buckets(put.repartition("key").sortWithinPartitions("key"), similar)
+    return known.where(F.col("s") >= similar).select(F.col("a").alias("u"), F.col("b").alias("v")).union(scratch.keep(found, "found"))
 
 
 def near_classes(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text", similar: float = SIMILAR) -> DataFrame:
@@ -301,11 +343,12 @@ def near_classes(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: s
     weights = Weights(*common_shingles(docs, scratch, key, text))
     sketched = scratch.keep(sketch(docs, weights, key, text), "sketches")
     equal = scratch.keep(sketched.groupBy("k1", "k2").agg(F.min("id").alias("rep"), F.first("bands").alias("bands")), "equal")
-    put = equal.select(F.col("rep").alias("id"), F.posexplode("bands").alias("band", "h")).select(F.xxhash64("band", "h").alias("bucket"), "id")
+    put = equal.select(F.col("rep").alias("id"), F.posexplode("bands").alias("band", "h")).select(F.xxhash64("band", "h").alias("bucket"), "band", "id")
     full = put.groupBy("bucket").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("bucket")
-    members = scratch.keep(put.join(full, "bucket").distinct(), "members")
+    members = scratch.keep(put.join(full, "bucket"), "members")
     texts = _texts(docs, key, text).join(members.select("id").distinct(), "id", "left_semi").where("id is not null")
-    lists = scratch.keep(shingle_lists(texts, weights).dropDuplicates(["id"]), "lists")
+    lists = shingle_lists(texts, weights).dropDuplicates(["id"]).join(equal.select(F.col("rep").alias("id"), "bands"), "id")
+    lists = scratch.keep(lists, "lists")
     parts_of = connected_components(near_links(members, lists, scratch, similar), scratch)
     classes = equal.drop("bands").join(parts_of, F.col("rep") == F.col("node"), "left").select("k1", "k2", F.coalesce("component", "rep").alias("class_id"))
     classes = scratch.keep(classes, "classes")
