@@ -1,4 +1,7 @@
 """All queries of the window-join engine and of the operators around it, with their DuckDB twins."""
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from ringjoin import workloads
+from ringjoin.operators import surface
+
+QUERIES: dict = {**workloads.QUERIES, **surface.QUERIES}
+ORACLES: dict[str, str] = {**workloads.ORACLES, **surface.ORACLES}
