@@ -22,16 +22,18 @@ import re
 import sys
 import unicodedata
 from collections.abc import Iterator
+from contextlib import contextmanager
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ringjoin.llm.vocab import find
 
 MODEL = "word_bpe_49k.json"
-REMEMBERED = 300_000  # words a worker remembers
-ARCS_REMEMBERED = 1_000_000
+REMEMBERED = 150_000  # words a worker remembers
+ARCS_REMEMBERED = 300_000
 LONGEST = 48
 PLAIN_BELOW = 0x250  # Latin letters: composed as they are, the same class in every Unicode version
 NEVER = sys.maxsize
@@ -169,10 +171,21 @@ class WordCoder(dict):
 
 
 @lru_cache(1)
-def coder(model: str) -> WordCoder:
+def _compiled(model: str) -> WordCoder:
     return WordCoder(model)
 
 
+@contextmanager
+def coder(model: str) -> Iterator[WordCoder]:
+    """The worker's compiled automaton; the words of a task are forgotten when it ends."""
+    own = _compiled(model)
+    try:
+        yield own
+    finally:
+        own.clear()
+        own.automaton.arcs.clear()
+
+
 def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.col(key).alias("k"), F.col(text).alias("t"))
 
@@ -181,10 +194,10 @@ def encode(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: str =
     """``(key, ids array<int>, n_tokens long)`` of every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code = coder(model).encode
-        for b in batches:
-            ids = [list(map(int, code(t.as_py())[0].split())) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(map(len, ids), pa.int64())], ["k", "ids", "n_tokens"])
+        with coder(model) as c:
+            for b in batches:
+                ids = [np.array(c.encode(t.as_py())[0].split(), np.int32) for t in b.column(1)]
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64())], ["k", "ids", "n_tokens"])
 
     kind = docs.schema[key].dataType.simpleString()
     return _texts(docs, key, text).mapInArrow(run, f"k {kind}, ids array<int>, n_tokens long").withColumnRenamed("k", key)
@@ -194,9 +207,9 @@ def decode(tokens: DataFrame, model: str = MODEL, key: str = "doc_id", ids: str
     """``(key, text)`` from arrays of ids; a null array decodes to the empty text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        back = coder(model).decode
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([back(x or []) for x in b.column(1).to_pylist()], pa.string())], ["k", "text"])
+        with coder(model) as c:
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array([c.decode(x or []) for x in b.column(1).to_pylist()], pa.string())], ["k", "text"])
 
     kind = tokens.schema[key].dataType.simpleString()
     return tokens.select(F.col(key).alias("k"), F.col(ids).alias("i")).mapInArrow(run, f"k {kind}, text string").withColumnRenamed("k", key)
@@ -206,16 +219,16 @@ def digests(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: str
     """``(key, n_tokens, ids_sha256, decoded_sha256)``; one pass, no shuffle, no id leaves the worker."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code = coder(model).encode
         sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
-        for b in batches:
-            n, i, d = [], [], []
-            for t in b.column(1):
-                ids, labels = code(t.as_py())
-                n.append(ids.count(" ") + 1 if ids else 0)
-                i.append(sha(ids))
-                d.append(sha(labels))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(i), pa.array(d)], ["k", "n_tokens", "ids_sha256", "decoded_sha256"])
+        with coder(model) as c:
+            for b in batches:
+                n, i, d = [], [], []
+                for t in b.column(1):
+                    ids, labels = c.encode(t.as_py())
+                    n.append(ids.count(" ") + 1 if ids else 0)
+                    i.append(sha(ids))
+                    d.append(sha(labels))
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(i), pa.array(d)], ["k", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     kind = docs.schema[key].dataType.simpleString()
     return _texts(docs, key, text).mapInArrow(run, f"k {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("k", key)

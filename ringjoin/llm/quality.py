@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 SAMPLE = 2000
 KEEP = 0.7
-PART = 4 << 20
+PART = 1 << 20
 STEPS = 120
 RATE = 0.15
 RIDGE = 1e-4

@@ -20,7 +20,7 @@ from ringjoin.llm.vocab import find
 
 MODEL = "piece_bpe_32k.model"
 LIMIT = 4096
-REMEMBERED = 400_000  # pre-tokens a worker remembers
+REMEMBERED = 200_000  # pre-tokens a worker remembers
 LONGEST = 48  # characters of those
 MARK = "▁"
 
