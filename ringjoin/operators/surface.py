@@ -156,16 +156,19 @@ query("agg_collect", "SELECT n_regionkey, array_to_string(list_sort(list(n_name)
     lambda s, d: table(s, d, "nation").groupBy("n_regionkey").agg(F.array_join(F.sort_array(F.collect_set("n_name")), ",").alias("names"), F.every(F.col("n_nationkey") >= 0).alias("every")))
 
 # --- windows
-USER = W.partitionBy("user_id").orderBy("ts", "event_id")
+def _user():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
+
+
 query("win_rank", "SELECT s_suppkey, row_number() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS rn, rank() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS rk, dense_rank() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS dr, ntile(3) OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS nt, round(percent_rank() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey), 6) AS pr FROM supplier")(
     lambda s, d: (lambda w: table(s, d, "supplier").select("s_suppkey", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(3).over(w).alias("nt"), F.round(F.percent_rank().over(w), 6).alias("pr")))(W.partitionBy("s_nationkey").orderBy("s_suppkey")))
 query("win_lag", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS opening FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
-    lambda s, d: table(s, d, "events").select("event_id", F.lag("event_id").over(USER).alias("before"), F.lead("event_id").over(USER).alias("after"), F.first("event_id").over(USER).alias("opening")))
+    lambda s, d: table(s, d, "events").select("event_id", F.lag("event_id").over(_user()).alias("before"), F.lead("event_id").over(_user()).alias("after"), F.first("event_id").over(_user()).alias("opening")))
 query("win_rows", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS n, max(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS top FROM events")(
-    lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(USER.rowsBetween(-2, 0)).alias("n"), F.max("value").over(USER.rowsBetween(-2, 0)).alias("top")))
+    lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(_user().rowsBetween(-2, 0)).alias("n"), F.max("value").over(_user().rowsBetween(-2, 0)).alias("top")))
 query("win_range", f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN {6 * HOUR} PRECEDING AND CURRENT ROW) AS n FROM events")(
     lambda s, d: table(s, d, "events").withColumn("u", micros("ts")).select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy("u").rangeBetween(-6 * HOUR, 0)).alias("n")))
-query("win_running_max", "SELECT event_id, max(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS top FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.max("value").over(USER.rowsBetween(W.unboundedPreceding, 0)).alias("top")))
+query("win_running_max", "SELECT event_id, max(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS top FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.max("value").over(_user().rowsBetween(W.unboundedPreceding, 0)).alias("top")))
 
 # --- order, sets
 query("topk_results", "SELECT event_type, event_id, value FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY value DESC, event_id) AS rn FROM events) WHERE rn <= 3")(

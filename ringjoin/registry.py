@@ -2,6 +2,7 @@
 
 from ringjoin import workloads
 from ringjoin.operators import surface
+from ringjoin.streaming import queries as streams
 
-QUERIES: dict = {**workloads.QUERIES, **surface.QUERIES}
-ORACLES: dict[str, str] = {**workloads.ORACLES, **surface.ORACLES}
+QUERIES: dict = {**workloads.QUERIES, **surface.QUERIES, **streams.QUERIES}
+ORACLES: dict[str, str] = {**workloads.ORACLES, **surface.ORACLES, **streams.ORACLES}
