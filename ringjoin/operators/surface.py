@@ -9,7 +9,7 @@ import tempfile
 
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F, types as T
 
 from ringjoin.model import HOUR
 from ringjoin.sources.tables import micros
@@ -205,12 +205,12 @@ query("fn_cond", "SELECT event_id, CASE WHEN value > 60 THEN 'high' WHEN value >
 # --- functions of one's own
 
 
-@F.udf("long")
+@F.udf(T.LongType())
 def cells_of(us: int) -> int:
     return us // HOUR
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def geometric_mean(v: pd.Series) -> float:
     import numpy as np
 
@@ -218,14 +218,14 @@ def geometric_mean(v: pd.Series) -> float:
     return float(np.exp(np.log(v).mean())) if len(v) else float("nan")
 
 
-@F.arrow_udf("double")
+@F.arrow_udf(T.DoubleType())
 def squared(v: pa.Array) -> pa.Array:
     import pyarrow.compute as pc
 
     return pc.multiply(v, v)
 
 
-@F.udtf(returnType="cell: bigint")
+@F.udtf(returnType=T.StructType([T.StructField("cell", T.LongType())]))
 class WindowCells:
     """The cells that a window ending at a time covers."""
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, functions as F
+from pyspark.sql import Column, functions as F, types as T
 
 from ringjoin.model import Edge
 
@@ -30,7 +30,7 @@ def pixel_l1(a: Column | str, b: Column | str) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: F.abs(x.cast("int") - y.cast("int"))), F.lit(0).cast("long"), lambda s, x: s + x)
 
 
-@F.arrow_udf("long")
+@F.arrow_udf(T.LongType())
 def pixel_l1_arrow(a: pa.Array, b: pa.Array) -> pa.Array:
     """The same by Arrow batches; rows of equal length."""
     n = len(a)

@@ -177,7 +177,7 @@ for label, most in (("p05", 1018), ("p10", 1050)):
 def grid_sql(size: float, chance: float, m: int, longest: int) -> str:
     load = tuning.load_of(size, chance, m)
     c = T.xfer * load / (size * T.join)
-    return f"SELECT {chance} AS s, n, round((n - 1) / 2.0 * {T.hop} + greatest({load!r}::DOUBLE / n + {c!r}::DOUBLE, {m} * n * {T.hop}), 6) AS latency FROM range(4, {longest + 1}) t(n)"
+    return f"SELECT CAST({chance} AS DOUBLE) AS s, n, round((n - 1) / 2.0 * {T.hop} + greatest({load!r}::DOUBLE / n + {c!r}::DOUBLE, {m} * n * {T.hop}), 6) AS latency FROM range(4, {longest + 1}) t(n)"
 
 
 @query("e1_latency_grid", " UNION ALL ".join(grid_sql(500.0, c, 3, 19) for c in (0.05, 0.1, 0.5)))
