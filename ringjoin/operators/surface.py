@@ -118,13 +118,25 @@ query("join_semi_window", f"SELECT DISTINCT i {BAND.format(how='')}")(lambda s,
 query("join_anti_window", f"SELECT i {BAND.format(how='LEFT')} WHERE j IS NULL")(lambda s, d: banded(s, d, "anti"))
 
 
-@query("join_asof", "SELECT a.event_id AS i, b.event_id AS j FROM (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase') a ASOF LEFT JOIN (SELECT event_id, user_id, ts FROM events WHERE event_type = 'click') b ON a.user_id = b.user_id AND a.ts >= b.ts")
-def join_asof(spark, sf_dir):
-    """The user's last click up to each purchase: one sorted pass over both."""
-    e = table(spark, sf_dir, "events").where("event_type IN ('click', 'purchase')").select("event_id", "user_id", "ts", "event_type")
-    upto = W.partitionBy("user_id").orderBy("ts", F.when(F.col("event_type") == "click", 0).otherwise(1), "event_id").rowsBetween(W.unboundedPreceding, W.currentRow)
-    last = F.last(F.when(F.col("event_type") == "click", F.col("event_id")), ignorenulls=True).over(upto)
-    return e.withColumn("j", last).where("event_type = 'purchase'").select(F.col("event_id").alias("i"), "j")
+PURCHASES = "(SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase') a"
+CLICKS = "(SELECT event_id, user_id, ts FROM events WHERE event_type = 'click')"
+
+
+def as_of(spark, sf_dir, side: str) -> DataFrame:
+    """The user's last click up to each purchase, the next one from it on, or the nearer of the two (ties: the earlier): one sorted pass."""
+    e = table(spark, sf_dir, "events").where("event_type IN ('click', 'purchase')").select("event_id", "user_id", "event_type", micros("ts").alias("us"))
+    click = F.when(F.col("event_type") == "click", F.struct("event_id", "us"))
+    kind = F.when(F.col("event_type") == "click", 0).otherwise(1)
+    upto = W.partitionBy("user_id").orderBy("us", kind, "event_id").rowsBetween(W.unboundedPreceding, W.currentRow)
+    onward = W.partitionBy("user_id").orderBy("us", kind.desc(), "event_id").rowsBetween(W.currentRow, W.unboundedFollowing)
+    e = e.withColumns({"b": F.last(click, ignorenulls=True).over(upto), "f": F.first(click, ignorenulls=True).over(onward)}).where("event_type = 'purchase'")
+    nearer = F.when(F.col("b").isNull() | (F.col("f.us") - F.col("us") < F.col("us") - F.col("b.us")), F.col("f")).otherwise(F.col("b"))
+    return e.select(F.col("event_id").alias("i"), {"backward": F.col("b"), "forward": F.col("f"), "nearest": nearer}[side]["event_id"].alias("j"))
+
+
+query("join_asof", f"SELECT a.event_id AS i, b.event_id AS j FROM {PURCHASES} ASOF LEFT JOIN {CLICKS} b ON a.user_id = b.user_id AND a.ts >= b.ts")(lambda s, d: as_of(s, d, "backward"))
+query("join_asof_forward", f"SELECT a.event_id AS i, b.event_id AS j FROM {PURCHASES} ASOF LEFT JOIN {CLICKS} b ON a.user_id = b.user_id AND a.ts <= b.ts")(lambda s, d: as_of(s, d, "forward"))
+query("join_asof_nearest", f"SELECT x.i, CASE WHEN x.j IS NULL OR y.us - x.t0 < x.t0 - x.us THEN y.j ELSE x.j END AS j FROM (SELECT a.event_id AS i, epoch_us(a.ts) AS t0, b.event_id AS j, epoch_us(b.ts) AS us FROM {PURCHASES} ASOF LEFT JOIN {CLICKS} b ON a.user_id = b.user_id AND a.ts >= b.ts) x JOIN (SELECT a.event_id AS i, b.event_id AS j, epoch_us(b.ts) AS us FROM {PURCHASES} ASOF LEFT JOIN {CLICKS} b ON a.user_id = b.user_id AND a.ts <= b.ts) y ON x.i = y.i")(lambda s, d: as_of(s, d, "nearest"))
 
 
 query("join_self", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_nationkey = b.s_nationkey AND a.s_suppkey < b.s_suppkey")(
