@@ -320,13 +320,23 @@ def e3_balance_on(spark, sf_dir):
 
 
 @query("e3_latency")
-def e3_latency(spark, sf_dir):
-    """Mean and deviation of latency after the step: one fixed ring, and one whose slowest slice is kept at the mean by smoothing."""
-    rows = stepped(spark, sf_dir).persist()
-    gap = rows.agg(((F.max("us") - F.min("us")) / 1e6 / F.count("*")).alias("g")).first().g
-    off = metrics.queue_latency(rows, gap * 0.9).select(F.lit("off").alias("adaptation"), "latency_s")
-    on = metrics.queue_latency(rows, gap * 0.9 * 0.6).select(F.lit("on").alias("adaptation"), "latency_s")
-    return off.union(on).groupBy("adaptation").agg(F.avg("latency_s").alias("mean_s"), F.stddev_pop("latency_s").alias("deviation_s"), F.max("latency_s").alias("most_s"))
+def e3_latency(spark, sf_dir, nodes: int = 4, busy: float = 0.25):
+    """Queue latency of the day after the step, adaptation off and on. A node's service is in proportion to the rows of the largest
+    slice, as counted half a window after the step: equal time ranges when off, count-capped slices when on. Before the step the nodes
+    are ``busy`` of the time."""
+    w = 24 * HOUR
+    plain = event_stream(spark, sf_dir, "click", w, ()).rows
+    span = plain.agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
+    mid, rows = (span.lo + span.hi) // 2, balance.rate_step(plain)
+    before = rows.where((F.col("us") <= mid) & (F.lit(mid) - F.col("us") < w)).count()
+    at = mid + w // 2
+    live = rows.where((F.col("us") <= at) & (F.lit(at) - F.col("us") < w))
+    equal_slices = live.groupBy(F.expr(f"({at}L - us) div {w // nodes}L").alias("slice")).count().agg(F.max("count").alias("m")).first().m or 0
+    capped = -(-live.count() // nodes)
+    row_s = busy * (w / 1e6 / max(before, 1)) / max(before / nodes, 1)
+    late = rows.where((F.col("us") > mid) & (F.col("us") <= mid + w))
+    out = [metrics.queue_latency(late, row_s * n).select(F.lit(k).alias("adaptation"), F.lit(n).alias("largest_slice"), "latency_s") for k, n in (("off", equal_slices), ("on", capped))]
+    return out[0].union(out[1]).groupBy("adaptation", "largest_slice").agg(F.avg("latency_s").alias("mean_s"), F.stddev_pop("latency_s").alias("deviation_s"), F.max("latency_s").alias("most_s"))
 
 
 query("e3_caps", f"SELECT us // {24 * HOUR} + 1 AS interval_no, CAST(round(count(*) * {6 * HOUR} / {24 * HOUR}) AS BIGINT) AS state FROM ({STEPPED_SQL}) GROUP BY us // {24 * HOUR}")(lambda s, d: adapt.caps_by_interval(stepped(s, d), 6 * HOUR, 24 * HOUR, 4).select("interval_no", "state"))
