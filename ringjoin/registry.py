@@ -1,8 +1,9 @@
 """All queries of the window-join engine and of the operators around it, with their DuckDB twins."""
 
-from ringjoin import workloads
+from ringjoin import analysis, workloads
 from ringjoin.operators import surface
 from ringjoin.streaming import queries as streams
 
-QUERIES: dict = {**workloads.QUERIES, **surface.QUERIES, **streams.QUERIES}
-ORACLES: dict[str, str] = {**workloads.ORACLES, **surface.ORACLES, **streams.ORACLES}
+PARTS = (workloads, surface, streams, analysis)
+QUERIES: dict = {name: q for part in PARTS for name, q in part.QUERIES.items()}
+ORACLES: dict[str, str] = {name: sql for part in PARTS for name, sql in part.ORACLES.items()}

@@ -170,7 +170,7 @@ IMAGE_WINDOW, IMAGE_MOST = HOUR // 12, 1157
 for label, pixels in (("small", 5_000), ("middle", 10_000), ("large", 20_000)):
     tiles = 3 * pixels // 64
     query(f"e1_image_{label}", image_sql(IMAGE_WINDOW, tiles, IMAGE_MOST))(lambda s, d, t=tiles: image_match(s, d, IMAGE_WINDOW, t, IMAGE_MOST))
-for label, most in (("p05", 1018), ("p10", 1050)):
+for label, most in (("p05", 1018), ("p10", 1050), ("p50", 1157)):
     query(f"image_match_{label}", image_sql(HOUR, 1, most))(lambda s, d, m=most: image_match(s, d, HOUR, 1, m))
 
 
@@ -233,9 +233,9 @@ query("e2_ring_result", three_sql(HOUR, E2))(lambda s, d: ring_join(three(s, d,
 for k in range(1, 6):
     query(f"e2_atr_result_{k}w", three_sql(HOUR, E2))(lambda s, d, k=k: B.master_segment(three(s, d, HOUR), E2, k * HOUR))
     query(f"e2_atr_memory_{k}w", state_sql(f"CASE WHEN event_type = 'click' THEN 1 ELSE ((us + {HOUR - 1}) // {k * HOUR} - (us - {HOUR}) // {k * HOUR} + 1) END", HOUR, HOUR))(lambda s, d, k=k: metrics.state_tuples(three(s, d, HOUR), HOUR, "master_segment", k * HOUR))
-for c in (2, 5, 9):
+for c in range(2, 10):
     query(f"e2_ctr_memory_{c}", state_sql(str(c), HOUR, HOUR))(lambda s, d, c=c: metrics.state_tuples(three(s, d, HOUR), HOUR, "cover_routing", copies=c))
-for c in (2, 4):
+for c in range(2, 10):
     query(f"e2_ctr_result_{c}", three_sql(HOUR, E2))(lambda s, d, c=c: B.cover_routing(three(s, d, HOUR), E2, HOUR, c, 2 * c))
 query("e2_ctr_collapsed", three_sql(HOUR, E2))(lambda s, d: B.cover_routing(three(s, d, HOUR), E2, HOUR, 2, 4, enforce=False))
 query("e2_fig_counters")(lambda s, d: metrics.counters(three(s, d, HOUR), E2, 6, HOUR, 3))

@@ -205,3 +205,37 @@ def test_default_orders_follow_the_graph():
 
 def test_greedy_cover():
     assert B.greedy_cover({1: [0, 1], 2: [1, 2], 3: [1, 3]}, {}) == {1: 1, 2: 1, 3: 1}
+
+
+def test_audit_counts_what_a_plan_does(spark, tmp_path):
+    from ringjoin.plans.audit import audit
+
+    spark.range(50).selectExpr("id", "id % 3 AS k", "id * 2 AS v", "'x' AS w").write.parquet(f"{tmp_path}/t")
+    t = spark.read.parquet(f"{tmp_path}/t")
+    a = audit(t.where("k = 1").groupBy("v").count())
+    assert (a.shuffles, a.all_pairs, a.python, a.scans, a.unpushed, a.columns) == (1, 0, 0, 1, 0, 2)
+    assert audit(t.crossJoin(t.withColumnRenamed("id", "other"))).all_pairs == 1
+
+
+def test_functions_of_sql_agree_with_columns(spark):
+    from ringjoin.functions import native
+    from ringjoin.predicates import jaccard, pixel_l1
+    from pyspark.sql import functions as F
+
+    native.register(spark)
+    rows_ = [([1, 2, 300], [3, 0, -300], ["a", "b"], ["b", "c"], -7), ([], [], [], [], 0), ([5], [5], ["x"], ["x"], 7), (None, None, None, None, None)]
+    df = spark.createDataFrame(rows_, "a array<smallint>, b array<smallint>, s array<string>, t array<string>, us long")
+    got = df.select(F.expr("pixel_distance(a, b)"), pixel_l1("a", "b"), F.expr("token_overlap(s, t)"), jaccard("s", "t"), F.expr("cell_of(us, 5)"), F.floor(F.col("us") / 5)).collect()
+    assert all((r[0], r[2], r[4]) == (r[1], r[3] or 0.0, r[5]) for r in got)
+    # the plan of a call holds plain expressions, no call
+    assert "cell_of" not in df.select(F.expr("cell_of(us, 5) AS c"))._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_partials_in_the_air_stay_within_the_bound():
+    """A driver's own tuple and each of its partial results travel at most once around the ring."""
+    from ringjoin.analysis import ARRIVALS, _example
+
+    log = _example(1)
+    made_ = {d: sum(1 for t in log.results if max(t) == x) for d, x in enumerate(ARRIVALS)}
+    assert set(log.hops) == set(range(len(ARRIVALS)))
+    assert all(log.ends[d] == 2 for d in made_)
