@@ -24,6 +24,7 @@ import unicodedata
 from collections.abc import Iterator
 from contextlib import contextmanager
 from functools import lru_cache
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -67,7 +68,17 @@ class TokenAutomaton:
             self.removed.setdefault(u << 20 | v, number)
         self.inner = {self.label[t]: t for t in live if not self.label[t].endswith(end)}
         self.final = {self.label[t].removesuffix(end): t for t in live if self.label[t].endswith(end)}
-        self.reach = max(map(len, [*self.inner, *self.final]), default=1)
+        self.tree = self._tree(sorted(self.inner.items())) or {}
+
+    @staticmethod
+    def _tree(tokens: list[tuple[str, int]], depth: int = 0) -> dict | None:
+        """Sorted tokens -> {symbol: (token that ends here or -1, what may follow)}."""
+        out = {}
+        for symbol, group in groupby(tokens, key=lambda x: x[0][depth]):
+            some = list(group)
+            own = some[0][1] if len(some[0][0]) == depth + 1 else -1
+            out[symbol] = (own, TokenAutomaton._tree(some[own >= 0 :], depth + 1))
+        return out or None
 
     def arc(self, x: int, w: int) -> bool:
         """Whether arc ``w`` leaves the state that ``x`` enters, after the merges compiled so far."""
@@ -91,27 +102,48 @@ class TokenAutomaton:
         if (t := self.final.get(word)) is not None:
             return [t]
         n, at, prev, path, turns, dead = len(word), 0, -1, [], [], set()
-        inner, final, reach, leaves = self.inner, self.final, self.reach, self._leaves
-        to = min(n, reach)
+        known, far = self.arcs, self._far
         while True:
-            while to > at:
-                t = final.get(word[at:]) if to == n else inner.get(word[at:to])
-                if t is not None and to not in dead and (prev < 0 or leaves(prev, t)):
-                    break
-                to -= 1
-            if to > at:
-                path.append(t)
-                if to == n:
-                    return path
-                turns.append((at, to, prev))
-                at, prev, to = to, t, min(n, to + reach)
-            else:
-                dead.add(at)
-                if not turns:
-                    raise ValueError(f"no path for {word[:50]!r}")
-                at, to, prev = turns.pop()
-                path.pop()
-                to -= 1
+            left = far(word, at, n)  # tokens that may come next, the longest last
+            while True:
+                while left:
+                    to, t = left.pop()
+                    if to in dead:
+                        continue
+                    if prev < 0:
+                        break
+                    leaves = known.get(prev << 20 | t)
+                    if leaves if leaves is not None else self._leaves(prev, t):
+                        break
+                else:
+                    dead.add(at)
+                    if not turns:
+                        raise ValueError(f"no path for {word[:50]!r}")
+                    at, prev, left = turns.pop()
+                    path.pop()
+                    continue
+                break
+            path.append(t)
+            if to == n:
+                return path
+            turns.append((at, prev, left))
+            at, prev = to, t
+
+    def _far(self, word: str, at: int, n: int) -> list[tuple[int, int]]:
+        """End and token of every arc that reads on from ``at``, by length; inside the word as far as the tree of tokens goes."""
+        out, node = [], self.tree
+        for i in range(at, n - 1):
+            hit = node.get(word[i])
+            if hit is None:
+                break
+            t, node = hit
+            if t >= 0:
+                out.append((i + 1, t))
+            if node is None:
+                break
+        if (t := self.final.get(word[at:] if at else word)) is not None:
+            out.append((n, t))
+        return out
 
 
 class WordCoder(dict):
@@ -121,6 +153,7 @@ class WordCoder(dict):
         from tokenizers import Tokenizer
 
         super().__init__()
+        self.older: dict[str, tuple[str, str]] = {}
         path = find(model)
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
@@ -138,13 +171,18 @@ class WordCoder(dict):
         self.split = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{kind['L']}]+|[{kind['N']}]|[^{space}{kind['L']}{kind['N']}]+").findall
 
     def __missing__(self, word: str) -> tuple[str, str]:
-        out = self.of_symbols("".join(map(self.symbols.__getitem__, word.encode())))
+        out = self.older.get(word) or self.of_symbols(word if word.isascii() and word.isprintable() else "".join(map(self.symbols.__getitem__, word.encode())))
         if len(word) <= LONGEST:
-            if len(self) >= REMEMBERED:
+            if len(self) >= REMEMBERED // 2:  # words not met again for that long are forgotten
+                self.older = dict(self)
                 self.clear()
             self[word] = out
         return out
 
+    def forget(self) -> None:
+        self.clear()
+        self.older = {}
+
     def of_symbols(self, word: str) -> tuple[str, str]:
         ids = self.automaton.walk(word)
         return " ".join(map(str, ids)), " ".join(map(self.automaton.label.__getitem__, ids))
@@ -182,7 +220,7 @@ def coder(model: str) -> Iterator[WordCoder]:
     try:
         yield own
     finally:
-        own.clear()
+        own.forget()
         own.automaton.arcs.clear()
 
 
