@@ -2,8 +2,8 @@
 
 Base spans come from four fixed patterns. The method then protects the values found: over the whole corpus it counts in how many
 documents a value, a term and both close together occur. A term discloses a value when their pointwise mutual information
-reaches ``DISCLOSES`` times the value's information content, seen in at least ``SUPPORT`` different contexts (copies of a passage
-count as one). Such terms get spans of their own and are generalised, or removed from ``REMOVES`` times on.
+reaches ``DISCLOSES`` times the value's information content, however rarely either is seen. Such terms get spans of their own and
+are generalised, or removed from ``REMOVES`` times on.
 
 Defined cases: a null text counts as empty and has no spans; repeated rows get the same spans each; an empty table gives no rows;
 columns of the input other than the id and the text are never looked at.
@@ -27,7 +27,6 @@ PATTERNS = {
 PART = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 WORD = r"\p{L}[\p{L}\p{N}'-]*+"
 NEAR = 48  # characters on either side that make a context
-SUPPORT = 3
 DISCLOSES = 0.8
 REMOVES = 0.95
 SPAN = "array<struct<start:int,end:int,m:string>>"
@@ -92,14 +91,12 @@ def contexts(found: DataFrame, key: str) -> DataFrame:
     cut = lambda w: ((w["start"] == left_from) & (left_from > 0)) | ((w["end"] == F.col("s.end") + NEAR) & (w["end"] < F.length("_text")))
     words = F.filter(F.concat(placed(left, left_from), placed(right, F.col("s.end"))), lambda w: ~cut(w) & ~F.exists("_all", lambda x: (x["start"] < w["end"]) & (w["start"] < x["end"])))
     near = spans.select("_id", "_row", F.col("s.e").alias("e"), words.alias("w"))
-    near = near.withColumn("ctx", F.xxhash64(F.transform("w", lambda x: x["t"])))
-    return near.select("_id", "_row", "e", "ctx", F.explode("w").alias("w")).select("_id", "_row", "e", "ctx", "w.start", "w.end", "w.t")
+    return near.select("_id", "_row", "e", F.explode("w").alias("w")).select("_id", "_row", "e", "w.start", "w.end", "w.t")
 
 
 def disclosing(docs: DataFrame, near: DataFrame, scratch: Scratch, text: str) -> DataFrame:
     """``(e, t, ratio)``: terms whose mutual information with a value reaches the threshold, from counts over all documents."""
-    together = near.groupBy("e", "t", "ctx").agg(F.count_distinct("_id", "_row").alias("n")).groupBy("e", "t").agg(F.sum("n").alias("n_et"), F.count("*").alias("support"))
-    together = scratch.keep(together.where(F.col("support") >= SUPPORT), "together")
+    together = scratch.keep(near.groupBy("e", "t").agg(F.count_distinct("_id", "_row").alias("n_et")), "together")
     values = near.groupBy("e").agg(F.count_distinct("_id", "_row").alias("n_e"))
     words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(text), F.lit(""))), F.lit(WORD), F.lit(0)))
     # Words are counted under a hash and before they meet the terms: the join makes no more rows than there are terms.

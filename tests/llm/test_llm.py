@@ -172,6 +172,12 @@ def test_disclosing_terms_are_found_and_replaced(spark):
     assert clean[9] == texts[9]
 
 
+def test_terms_of_a_value_seen_once_are_judged(spark):
+    texts = ["please ask zorblax at q@z.io today"] + [f"please ask about number {i} today or later" for i in range(200)]
+    clean = {r.doc_id: r.text for r in pii.sanitised(pii.detect(docs(spark, texts), Scratch(spark, "t"))).collect()}
+    assert "zorblax" not in clean[0] and "[email]" in clean[0] and "please ask" in clean[0] and "today" in clean[0] and clean[9] == texts[9]
+
+
 # --- 4
 
 
