@@ -1,9 +1,10 @@
 """Operator 3: personal data and the terms that give it away. DataFrame functions only.
 
 Base spans come from four fixed patterns. The method then protects the values found: over the whole corpus it counts in how many
-documents a value, a term and both close together occur. A term discloses a value when their pointwise mutual information
-reaches ``DISCLOSES`` times the value's information content, however rarely either is seen. Such terms get spans of their own and
-are generalised, or removed from ``REMOVES`` times on.
+documents a value, a term and both together occur, anywhere in the document. A term discloses a value when their pointwise mutual
+information reaches ``DISCLOSES`` times the value's information content, however rarely either is seen. Such terms get spans wherever
+they stand, also in documents without the value, and are generalised, or removed from ``REMOVES`` times on. A term is a word that
+begins outside the base spans, which count as blanks.
 
 Defined cases: a null text counts as empty and has no spans; repeated rows get the same spans each; an empty table gives no rows;
 columns of the input other than the id and the text are never looked at.
@@ -26,10 +27,10 @@ PATTERNS = {
 }
 PART = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 WORD = r"\p{L}[\p{L}\p{N}'-]*+"
-NEAR = 48  # characters on either side that make a context
 DISCLOSES = 0.8
 REMOVES = 0.95
 SPAN = "array<struct<start:int,end:int,m:string>>"
+TERMS = "array<struct<start:int,end:int,ratio:double>>"
 
 
 def find_all(text: Column, pattern: str) -> Column:
@@ -68,9 +69,13 @@ def base_spans(text: Column, kind: str) -> Column:
     return F.filter(find_all(text, PATTERNS[kind]), keep[kind])
 
 
+def row_of(key: str, text: str) -> Column:
+    return F.xxhash64(key, F.coalesce(F.col(text), F.lit("")))
+
+
 def with_base(docs: DataFrame, key: str, text: str) -> DataFrame:
     """``docs`` and ``_row`` (what tells rows apart), ``_text`` and ``_<kind>`` arrays of spans."""
-    out = docs.withColumn("_text", F.coalesce(F.col(text), F.lit(""))).withColumn("_row", F.xxhash64(key, "_text"))
+    out = docs.withColumn("_text", F.coalesce(F.col(text), F.lit(""))).withColumn("_row", row_of(key, text))
     return out.withColumns({f"_{k}": base_spans(F.col("_text"), k) for k in KINDS})
 
 
@@ -79,45 +84,80 @@ def _placed(kind: str, value, name: str) -> Column:
     return F.transform(F.col(f"_{kind}"), lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), value(x, kind).alias(name)))
 
 
-def contexts(found: DataFrame, key: str) -> DataFrame:
-    """One row for each different (row, value, term, place): the words near a base span that belong to none themselves."""
-    tagged = [_placed(k, lambda x, kind: F.xxhash64(F.lit(kind), F.lower(x["m"])), "e") for k in KINDS]
-    spans = found.where(" or ".join(f"size(_{k}) > 0" for k in KINDS)).select(F.col(key).alias("_id"), "_row", "_text", F.concat(*tagged).alias("_all"))
-    spans = spans.select("_id", "_row", "_text", "_all", F.explode("_all").alias("s"))
-    left_from = F.greatest(F.col("s.start") - NEAR, F.lit(0))
-    left = F.substring("_text", left_from + 1, F.col("s.start") - left_from)
-    right = F.substring("_text", F.col("s.end") + 1, F.lit(NEAR))
-    placed = lambda part, shift: F.transform(find_all(part, WORD), lambda w: F.struct((w["start"] + shift).alias("start"), (w["end"] + shift).alias("end"), F.lower(w["m"]).alias("t")))
-    cut = lambda w: ((w["start"] == left_from) & (left_from > 0)) | ((w["end"] == F.col("s.end") + NEAR) & (w["end"] < F.length("_text")))
-    words = F.filter(F.concat(placed(left, left_from), placed(right, F.col("s.end"))), lambda w: ~cut(w) & ~F.exists("_all", lambda x: (x["start"] < w["end"]) & (w["start"] < x["end"])))
-    near = spans.select("_id", "_row", F.col("s.e").alias("e"), words.alias("w"))
-    return near.select("_id", "_row", "e", F.explode("w").alias("w")).select("_id", "_row", "e", "w.start", "w.end", "w.t")
-
-
-def disclosing(docs: DataFrame, near: DataFrame, scratch: Scratch, text: str) -> DataFrame:
-    """``(e, t, ratio)``: terms whose mutual information with a value reaches the threshold, from counts over all documents."""
-    together = scratch.keep(near.groupBy("e", "t").agg(F.count_distinct("_id", "_row").alias("n_et")), "together")
-    values = near.groupBy("e").agg(F.count_distinct("_id", "_row").alias("n_e"))
-    words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(text), F.lit(""))), F.lit(WORD), F.lit(0)))
-    # Words are counted under a hash and before they meet the terms: the join makes no more rows than there are terms.
-    spread = docs.select(F.explode(words).alias("t")).groupBy(F.xxhash64("t").alias("_t")).agg(F.count("*").alias("n_t"))
-    total = docs.agg(F.count("*").alias("n")).first().n
-    both = together.join(values, "e").join(spread, F.xxhash64("t") == F.col("_t"))
-    n_et = F.least("n_et", "n_e", "n_t")
-    content = F.log2(F.lit(float(max(total, 1))) / F.col("n_e"))
-    shared = F.log2(F.lit(float(max(total, 1))) * n_et / (F.col("n_e") * F.col("n_t")))
-    return both.where(content > 0).select("e", "t", (shared / content).alias("ratio")).where(F.col("ratio") >= DISCLOSES)
+def masked() -> Column:
+    """``_text`` with every character of a base span a blank: positions stay."""
+
+    def step(acc: Column, s: Column) -> Column:
+        before = F.substring("_text", acc["at"] + 1, F.greatest(s["start"] - acc["at"], F.lit(0)))
+        blanks = F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(acc["at"], s["start"]), F.lit(0)))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], before, blanks).alias("out"))
+
+    spans = F.array_sort(F.concat(*[_placed(k, lambda x, kind: F.lit(0), "by") for k in KINDS]))
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    blank = F.aggregate(spans, start, step, lambda acc: F.concat(acc["out"], F.substring("_text", acc["at"] + 1, F.length("_text"))))
+    return F.when(F.size(spans) > 0, blank).otherwise(F.col("_text"))
+
+
+def vocabulary(found: DataFrame) -> DataFrame:
+    """``(_row, _same, _e, _w)``: the different values and words of every row, as hashes; rows of one text have one ``_same``."""
+    tagged = [F.transform(_placed(k, lambda x, kind: F.xxhash64(F.lit(kind), F.lower(x["m"])), "e"), lambda s: s["e"]) for k in KINDS]
+    words = F.transform(F.regexp_extract_all("_masked", F.lit(WORD), F.lit(0)), lambda w: F.xxhash64(F.lower(w)))
+    return found.withColumn("_masked", masked()).select("_row", F.xxhash64("_text").alias("_same"), F.array_distinct(F.concat(*tagged)).alias("_e"), F.array_distinct(words).alias("_w"))
+
+
+def disclosing(rows: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """``(t, ratio)`` of the terms whose mutual information with some value reaches the threshold, from counts over all rows, and the
+    frequent words, which cannot.
+
+    As a term and a value are together in at most all rows of the value, a term in more than ``N ** (1 - DISCLOSES) * n_e ** DISCLOSES``
+    rows is below the threshold: such pairs are never made. Rows of one text are counted together.
+    """
+    total = float(max(rows.count(), 1))
+    values = scratch.keep(rows.select(F.explode("_e").alias("e")).groupBy("e").agg(F.count("*").alias("n_e")).where(F.col("n_e") < total), "values")
+    # A little above the bound: the exact comparison decides.
+    most = lambda n_e: 1.000001 * total ** (1 - DISCLOSES) * F.pow(n_e, F.lit(DISCLOSES))
+    bound = values.agg(most(F.max("n_e")).alias("b")).first().b or 0.0
+    spread = scratch.keep(rows.select(F.explode("_w").alias("t")).groupBy("t").agg(F.count("*").alias("n_t")), "spread")
+    # At most a thousand times the words of a mean row: small enough for Spark to broadcast, and what is left has no hot key.
+    frequent = scratch.keep(spread.where(F.col("n_t") > max(bound, total / 1000)).select("t"), "frequent")
+    texts = rows.where(F.size("_e") > 0).groupBy("_same").agg(F.count("*").alias("m"), F.first("_e").alias("_e"), F.first("_w").alias("_w"))
+    texts = scratch.keep(texts, "texts")
+    held = texts.select("_same", "m", F.explode("_e").alias("e")).join(values, "e")
+    words = texts.select("_same", F.explode("_w").alias("t")).join(frequent, "t", "left_anti").join(spread.where(F.col("n_t") <= bound), "t")
+    pairs = held.join(words, (held["_same"] == words["_same"]) & (F.col("n_t") <= most(F.col("n_e"))))
+    both = pairs.groupBy("e", "t", "n_e", "n_t").agg(F.sum("m").alias("n_et"))
+    content = F.log2(F.lit(total) / F.col("n_e"))
+    shared = F.log2(F.lit(total) * F.col("n_et") / (F.col("n_e") * F.col("n_t")))
+    gives = both.select("t", (shared / content).alias("ratio")).where(F.col("ratio") >= DISCLOSES).groupBy("t").agg(F.max("ratio").alias("ratio"))
+    return scratch.keep(gives, "disclosing"), frequent
+
+
+def term_spans() -> Column:
+    """Every place of the terms of ``_gives`` in ``_masked``, in order."""
+    gaps, found = F.split("_masked", WORD, -1), F.regexp_extract_all("_masked", F.lit(WORD), F.lit(0))
+    pieces = F.zip_with(gaps, found, lambda g, m: F.struct(F.length(g).alias("g"), F.length(m).alias("n"), F.try_element_at("_gives", F.xxhash64(F.lower(m))).alias("ratio")))
+
+    def step(acc: Column, x: Column) -> Column:
+        start = acc["at"] + x["g"]
+        here = F.struct(start.alias("start"), (start + x["n"]).alias("end"), x["ratio"].alias("ratio"))
+        return F.struct((start + x["n"]).alias("at"), F.when(x["ratio"].isNotNull(), F.concat(acc["out"], F.array(here))).otherwise(acc["out"]).alias("out"))
+
+    none = F.array().cast(TERMS)
+    all_of = F.aggregate(pieces, F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda acc: acc["out"])
+    return F.when(F.col("_gives").isNotNull(), all_of).otherwise(none)
 
 
 def detect(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with ``_text``, ``_<kind>`` spans and ``_term`` spans ``array<struct<start,end,ratio>>``."""
-    near = scratch.keep(contexts(with_base(docs.select(key, text), key, text), key), "contexts")
-    gives = scratch.keep(disclosing(docs, near, scratch, text), "disclosing")
-    terms = near.join(gives, ["e", "t"]).groupBy("_id", "_row", "start", "end").agg(F.max("ratio").alias("ratio"))
-    terms = scratch.keep(terms.groupBy("_id", "_row").agg(F.array_sort(F.collect_list(F.struct("start", "end", "ratio"))).alias("_term")), "terms")
-    found = with_base(docs, key, text)
-    out = found.join(terms.withColumnRenamed("_row", "_r"), (F.col("_row") == F.col("_r")) & F.col(key).eqNullSafe(F.col("_id")), "left").drop("_id", "_r", "_row")
-    return out.withColumn("_term", F.coalesce("_term", F.array().cast("array<struct<start:int,end:int,ratio:double>>")))
+    rows = scratch.keep(vocabulary(with_base(docs.select(key, text), key, text)), "vocabulary")
+    gives, frequent = disclosing(rows, scratch)
+    met = rows.select("_row", F.explode("_w").alias("t")).join(frequent, "t", "left_anti").join(gives, "t")
+    # Stored as a map: built once for a row, not once for each word.
+    terms = scratch.keep(met.groupBy("_row").agg(F.map_from_entries(F.collect_set(F.struct("t", "ratio"))).alias("_gives")), "terms")
+    scratch.drop("vocabulary", "spread", "texts", "values", "frequent", "disclosing")
+    rowed = docs.withColumn("_r", row_of(key, text)).join(terms.withColumnRenamed("_row", "_q"), F.col("_r") == F.col("_q"), "left").drop("_r", "_q")
+    found = with_base(rowed, key, text).withColumn("_masked", masked())
+    return found.withColumn("_term", term_spans()).drop("_row", "_masked", "_gives")
 
 
 def written(kind: str) -> Column:

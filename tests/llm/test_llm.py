@@ -178,6 +178,36 @@ def test_terms_of_a_value_seen_once_are_judged(spark):
     assert "zorblax" not in clean[0] and "[email]" in clean[0] and "please ask" in clean[0] and "today" in clean[0] and clean[9] == texts[9]
 
 
+def test_disclosing_terms_are_replaced_wherever_they_stand(spark):
+    filler = "please ask about this number today or later and then once more about the same"
+    texts = [f"zorblax {filler} at q@z.io {filler} Zorblax", f"{filler} zorblax", *[f"{filler} {i}" for i in range(200)]]
+    texts += [texts[0]]  # a copy changes nothing
+    found = pii.detect(docs(spark, texts), Scratch(spark, "t"))
+    spans = {r.doc_id: [s for s in r.spans.split(",") if s.startswith("term")] for r in pii.report(found).collect()}
+    assert spans[0] == spans[202] and [texts[0][int(s.split(":")[1]) : int(s.split(":")[2])] for s in spans[0]] == ["zorblax", "at", "Zorblax"]
+    assert spans[1] == [f"term:{len(filler) + 1}:{len(filler) + 8}"] and not any(spans[i] for i in range(2, 202))
+    clean = {r.doc_id: r.text for r in pii.sanitised(found).collect()}
+    assert not any("zorblax" in t.lower() for t in clean.values()) and clean[9] == texts[9]
+
+
+def test_terms_match_counts_by_hand(spark):
+    r = random.Random(5)
+    word = lambda: "".join(r.choice("abcdef") for _ in range(r.choice([2, 3, 4])))
+    texts = [" ".join(r.choice([word(), word(), f"u{r.randint(1, 4)}@x.io"] if i % 4 == 0 else [word()]) for _ in range(r.randint(1, 60))) for i in range(120)]
+    texts += texts[:8] + [None, ""]
+    words = lambda t: {w for w in re.findall(r"[a-z]+", re.sub(r"u\d@x\.io", " ", t or ""))}
+    n_t = collections.Counter(w for t in texts for w in words(t))
+    held = [(set(re.findall(r"u\d@x\.io", t or "")), words(t)) for t in texts]
+    n_e, n_et = collections.Counter(e for v, _ in held for e in v), collections.Counter((e, w) for v, ws in held for e in v for w in ws)
+    n = len(texts)
+    gives = {w for (e, w), k in n_et.items() if math.log2(n * k / n_e[e] / n_t[w]) >= 0.8 * math.log2(n / n_e[e])}
+    assert 0 < len(gives) < len(n_t)
+    for row in pii.report(pii.detect(docs(spark, texts), Scratch(spark, "t"))).collect():
+        t = re.sub(r"u\d@x\.io", ".......", texts[row.doc_id] or "")
+        want = [f"term:{m.start()}:{m.end()}" for m in re.finditer("[a-z]+", t) if m.group() in gives]
+        assert [s for s in row.spans.split(",") if s.startswith("term")] == want
+
+
 # --- 4
 
 
