@@ -7,6 +7,8 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+FREE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder named by ``spark.checkpoint.dir``; only where that is unset (tests) one of our own."""
@@ -27,7 +29,13 @@ class Scratch:
         self.base = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
-        df.write.mode("overwrite").parquet(f"{self.base}/{name}")
+        """Writes a table; the shuffle files of the job go when it is written, as nothing reads them again."""
+        before = self.spark.conf.get(FREE, None)
+        self.spark.conf.set(FREE, "true")
+        try:
+            df.write.mode("overwrite").parquet(f"{self.base}/{name}")
+        finally:
+            self.spark.conf.unset(FREE) if before is None else self.spark.conf.set(FREE, before)
         return self.spark.read.schema(df.schema).parquet(f"{self.base}/{name}")
 
     def drop(self, *names: str) -> None:

@@ -2,23 +2,28 @@
 
 Which strings can be equal is found by content: every 100-byte window is known by the position of its least 20-byte hash, and
 equal windows have equal least hashes at equal offsets. Neighbouring windows with the same such anchor form one segment. Only anchors
-that occur twice go on. Segments of an anchor are laid out with their anchors in one column and built up column by column from
-the right: each round inserts one symbol for each segment, which turns the suffix order of the last column into that of the next
-by one stable distribution, and updates the common-prefix array by range minima over the old one (the rows of the collection's
-Burrows-Wheeler transform that belong to this column). Columns are written to a temporary file and read back one at a time.
-Windows whose common prefix reaches 100 bytes are equal; all but the earliest go.
+that occur twice go on. The segments of an anchor are the documents of a collection, laid out with their anchors in one column, and
+the collection's Burrows-Wheeler transform is built from the right, one symbol for each document and round: a round writes the symbols
+that stand before the suffixes, in suffix order, which are the transform's next row; the stable distribution of that row gives
+the order of the longer suffixes, and range minima over the last row of common prefixes give the next. Both go through sequential files.
+Suffixes of different columns never meet: equal windows stand in one column. Windows whose common prefix reaches 100 bytes are equal; all
+but the earliest go.
 
-Anchors with more than ``HOT`` segments are dealt out over several tasks; what survives there (one segment for each different content
-and task, and the unequal ends) meets once more by a 128-bit hash of each window, summed up before the shuffle.
+Anchors with more than ``HOT`` segments are dealt evenly over several collections. What isn't repeated in its collection goes on with
+its bytes to the next round, where segments are parted by ranges of offsets and dealt by the bytes that all windows of a range hold (more of
+them in each round, at last the whole window), until no key is hot. Every round builds the same transform.
+
+The files are sequential and private to a task, of at most ``SEGMENTS`` rows a column; they are kept in the task's memory as executors may
+not rely on folders of their own.
 
 Defined cases: a null text counts as empty; texts under 100 bytes lose nothing; rows without an id stay whole and are no one's earlier
-occurrence; repeated rows of an id are one document, they don't remove each other; an empty table gives no rows.
+occurrence; rows that share an id but not the text are documents of their own, none of them earlier than the other; rows that share both have
+one result; an empty table gives no rows; other columns are never looked at.
 """
 
 from __future__ import annotations
 
-import hashlib
-import tempfile
+import io
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,10 +37,13 @@ from ringjoin.llm.vector_dedup import _whole_buckets
 
 LENGTH = 100
 GRAM = 20
-HOT = 512
+OFFSETS = LENGTH - GRAM + 1  # places of an anchor in a window
+HOT = 4096
 CHUNK = 8 << 20  # bytes of a document looked at at once
 SEGMENTS = 100_000  # in one collection
-_OTHER = 0x9E3779B97F4A7C15  # odd, a second base
+OUT = 1 << 16  # rows of a batch
+NONE = 0xFF  # no byte of UTF-8: the segment has none in this column
+RANGES = tuple(-(-OFFSETS // 2**k) for k in range(8))  # offsets that share a key, by round
 
 
 def _rolling(data: np.ndarray, length: int, base: int = _STEP) -> np.ndarray:
@@ -93,90 +101,138 @@ def segments(docs: DataFrame) -> DataFrame:
             ids = b.column(0).to_numpy()
             for base, offset, data, starts, ends in _pieces(b.column(1)):
                 doc, start, many, m, lead = anchors(data, starts, ends)
-                yield pa.RecordBatch.from_arrays([pa.array(m), pa.array(ids[base + doc]), pa.array((start + offset).astype(np.int32)), pa.array(many.astype(np.int32)), pa.array(lead.astype(np.int32))], ["m", "doc", "start", "run", "lead"])
-
-    return docs.mapInArrow(run, "m long, doc long, start int, run int, lead int")
-
-
-def column_wise(symbols, width: int, zero: int, covered, rank: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """Rounds from the last column to the first over ``len(rank)`` segments.
-
-    ``symbols(c)`` reads column c, ``covered(c)`` says who has a byte there. Yields, for columns up to ``zero``, the segments
-    whose suffix shares ``LENGTH`` bytes with that of a segment of smaller rank.
+                yield pa.RecordBatch.from_arrays([pa.array(m), pa.array(ids[base + doc]), pa.array((start + offset).astype(np.int32)), pa.array(many.astype(np.int8)), pa.array(lead.astype(np.int8))], ["m", "doc", "start", "run", "lead"])
+
+    return docs.select("doc", "t").mapInArrow(run, "m long, doc long, start int, run byte, lead byte")
+
+
+class Places:
+    """Order of windows: by id, then row, then place; dense numbers."""
+
+    def __init__(self, doc: np.ndarray, row: np.ndarray, place: np.ndarray):
+        order = np.lexsort((place, row, doc))
+        d, r, p = doc[order], row[order], place[order]
+        new_doc = np.concatenate([[True], d[1:] != d[:-1]])
+        new_row = new_doc | np.concatenate([[True], r[1:] != r[:-1]])
+        new = new_row | np.concatenate([[True], p[1:] != p[:-1]])
+        self.rank, self.doc, self.row = (np.empty(len(doc), np.int32) for _ in range(3))
+        for out, x in ((self.rank, new), (self.doc, new_doc), (self.row, new_row)):
+            out[order] = np.cumsum(x) - 1
+        self.doc_of, self.row_of = (x[order][new] for x in (self.doc, self.row))  # by rank
+
+    def late(self, members: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Of classes of equal windows, one after another: those with an equal one of a smaller id, or earlier in the row."""
+        begin = np.cumsum(sizes) - sizes
+        rank = self.rank[members]
+        first = np.repeat(np.minimum.reduceat(rank, begin), sizes)
+        doc, row = self.doc[members], self.row[members]
+        late = (doc > self.doc_of[first]) | ((row == self.row_of[first]) & (rank > first))
+        apart = np.flatnonzero((doc == self.doc_of[first]) & (row != self.row_of[first]))  # rows that share the smallest id
+        if len(apart):
+            group = np.repeat(np.arange(len(sizes)), sizes)[apart]
+            order = np.lexsort((rank[apart], row[apart], group))
+            g, r, k = group[order], row[apart][order], rank[apart][order]
+            opens = np.concatenate([[True], (g[1:] != g[:-1]) | (r[1:] != r[:-1])])
+            lowest = k[np.flatnonzero(opens)][np.cumsum(opens) - 1]
+            late[apart[order]] = k > lowest
+        return members[late]
+
+
+def column_wise(symbols, width: int, zero: int, places: Places, transform: io.BytesIO, prefixes: io.BytesIO) -> Iterator[tuple[int, np.ndarray]]:
+    """Rounds from the last column to the first; ``symbols(c)`` reads column c, ``NONE`` where a document has no byte.
+
+    A round appends a row to ``transform`` (what stands before the suffixes of the last round, in their order) and one to ``prefixes``
+    (bytes that a suffix shares with the one before it, in the new order). Yields, for columns up to ``zero``, the documents whose suffix
+    shares ``LENGTH`` bytes with that of an earlier one.
     """
-    n = len(rank)
-    order, common = np.arange(n), np.zeros(n + 1, np.int16)  # common[i]: prefix shared by the i-th suffix and the one before
+    n = len(places.rank)
+    order = np.arange(n)
+    prefixes.write(bytes(n))
     for c in range(width - 1, -1, -1):
-        symbol, has = symbols(c), covered(c)
-        old = np.argsort(symbol[order], kind="stable")
-        low = np.minimum.reduceat(common, np.append(old + 1, n))[: n]
-        order = order[old]
-        s, k = symbol[order], has[order]
-        common = np.zeros(n + 1, np.int16)
-        common[1:n] = np.where((s[1:] == s[:-1]) & k[1:] & k[:-1], np.minimum(low[:-1] + 1, LENGTH), 0)
+        row = symbols(c)[order]
+        transform.write(row.tobytes())
+        prefixes.seek(-n, io.SEEK_END)
+        common = np.append(np.frombuffer(prefixes.read(n), np.uint8), np.uint8(0))
+        old = np.argsort(row, kind="stable")
+        low = np.minimum.reduceat(common, np.append(old + 1, n))[:n]
+        order, s = order[old], row[old]
+        common = np.zeros(n, np.uint8)
+        common[1:] = np.where((s[1:] == s[:-1]) & (s[1:] != NONE), np.minimum(low[:-1], LENGTH - 1) + 1, 0)
+        prefixes.write(common.tobytes())
         if c <= zero:
-            begin = np.flatnonzero(common[:n] < LENGTH)
+            begin = np.flatnonzero(common < LENGTH)
             if len(begin) < n:
-                first = np.minimum.reduceat(rank[order], begin)
-                late = rank[order] > np.repeat(first, np.diff(np.append(begin, n)))
-                yield c, order[late]
+                sizes = np.diff(np.append(begin, n))
+                several = sizes > 1
+                late = places.late(order[np.repeat(several, sizes)], sizes[several])
+                if len(late):
+                    yield c, late
 
 
-def _repeats(start, run, lead, rank, blob: np.ndarray, at: np.ndarray) -> np.ndarray:
+def repeated(start: np.ndarray, run: np.ndarray, lead: np.ndarray, places: Places, blob: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Flags of all windows of the segments, one after another: repeats an earlier one of the collection."""
     n, zero = len(start), LENGTH - GRAM
     width = zero + LENGTH
-    opens, closes = zero - lead, zero - lead + run + LENGTH - 1  # columns that a segment covers
+    opens = zero - lead  # columns that a segment covers
+    closes = opens + run + LENGTH - 1
     flags = np.zeros(int(run.sum()), bool)
     base = np.cumsum(run) - run
-    with tempfile.TemporaryFile() as f:
-        for c in range(width):
-            has = (opens <= c) & (c < closes)
-            column = np.zeros(n, np.uint8)
-            column[has] = blob[at[has] + c - opens[has]]
-            f.write(column.tobytes())
-        read = lambda c: (f.seek(c * n), np.frombuffer(f.read(n), np.uint8))[1]
-        for c, who in column_wise(read, width, zero, lambda c: (opens <= c) & (c < closes), rank):
+
+    def symbols(c: int) -> np.ndarray:
+        has = (opens <= c) & (c < closes)
+        column = np.full(n, NONE, np.uint8)
+        column[has] = blob[at[has] + c - opens[has]]
+        return column
+
+    with io.BytesIO() as transform, io.BytesIO() as prefixes:
+        for c, who in column_wise(symbols, width, zero, places, transform, prefixes):
             flags[base[who] + c - opens[who]] = True
     return flags
 
 
+def _gathered(blob: np.ndarray, begin: np.ndarray, size: np.ndarray) -> pa.Array:
+    ends = np.cumsum(size)
+    flat = blob[np.repeat(begin - (ends - size), size) + np.arange(size.sum())]
+    return pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(np.concatenate([[0], ends]).astype(np.int32).tobytes()), pa.py_buffer(flat.tobytes())])
+
+
+def _bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """All bytes of a binary or string column and where each value begins (and the last ends)."""
+    column = column.cast(pa.large_binary())
+    cuts = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+    return np.frombuffer(column.buffers()[2] or b"", np.uint8), cuts
+
+
+RUNS = "doc long, row long, start int, run int, lead int, bytes binary"
+DEALT = f"key long, hot boolean, {RUNS}"
+
+
 def repeats(dealt: DataFrame) -> DataFrame:
-    """Segments ``(key, hot, doc, start, run, lead, bytes)`` sorted by key -> ``(doc, start, run, h1, h2)``: runs of repeated windows
-    (h1 null), and of hot anchors the windows that are left, with two hashes."""
+    """Segments ``DEALT`` sorted by key -> ``RUNS``: runs of repeated windows (no bytes), and of hot keys the runs that are left."""
 
     def solve(t: pa.Table) -> Iterator[pa.RecordBatch]:
         get = lambda c: t.column(c).combine_chunks()
-        doc, start, run, lead, hot = get("doc").to_numpy(), *(get(c).to_numpy().astype(np.int64) for c in ("start", "run", "lead")), get("hot").to_numpy(zero_copy_only=False)
-        blobs = get("bytes").cast(pa.large_binary())
-        at = np.frombuffer(blobs.buffers()[1], np.int64)[blobs.offset : blobs.offset + len(blobs)]
-        blob = np.frombuffer(blobs.buffers()[2], np.uint8)
-        order = np.lexsort((start + lead, doc))
-        place, who = (start + lead)[order], doc[order]
-        rank = np.empty(len(doc), np.int64)
-        rank[order] = np.cumsum(np.concatenate([[0], (place[1:] != place[:-1]) | (who[1:] != who[:-1])]))
-        flags = _repeats(start, run, lead, rank, blob, at)
+        doc, row, hot = get("doc").to_numpy(), get("row").to_numpy(), get("hot").to_numpy(zero_copy_only=False)
+        start, run, lead = (get(c).to_numpy().astype(np.int64) for c in ("start", "run", "lead"))
+        blob, at = _bytes_of(get("bytes"))
+        flags = repeated(start, run, lead, Places(doc, row, start + lead), blob, at[:-1])
         of = np.repeat(np.arange(len(run)), run)
-        window = np.arange(len(of)) - np.repeat(np.cumsum(run) - run, run) + start[of]
-        gone = np.flatnonzero(flags)
+        step = np.arange(len(of)) - np.repeat(np.cumsum(run) - run, run)
+        first = np.flatnonzero(np.concatenate([[True], (flags[1:] != flags[:-1]) | (of[1:] != of[:-1])]))
+        many, late, seg, skip = np.diff(np.append(first, len(of))), flags[first], of[first], step[first]
+        gone = np.flatnonzero(late)
         if len(gone):
-            first = np.flatnonzero(np.concatenate([[True], (gone[1:] != gone[:-1] + 1) | (of[gone[1:]] != of[gone[:-1]])]))
-            many = np.diff(np.append(first, len(gone)))
-            g = gone[first]
-            yield self_batch(doc[of[g]], window[g], many, None, None)
-        left = np.flatnonzero(~flags & hot[of])
-        for i in range(0, len(left), 1 << 16):
-            g = left[i : i + (1 << 16)]
-            seg = np.unique(of[g])
-            size = run[seg] + LENGTH - 1
-            begin = np.cumsum(size) - size
-            flat = blob[np.repeat(at[seg] - begin, size) + np.arange(size.sum())]
-            pick = begin[np.searchsorted(seg, of[g])] + window[g] - start[of[g]]
-            yield self_batch(doc[of[g]], window[g], np.ones(len(g), np.int64), *(_rolling(flat, LENGTH, b)[pick].view(np.int64) for b in (_STEP, _OTHER)))
-
-    def self_batch(doc, start, run, h1, h2) -> pa.RecordBatch:
-        hashes = [pa.nulls(len(doc), pa.int64()) if h is None else pa.array(h) for h in (h1, h2)]
-        return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(start.astype(np.int32)), pa.array(run.astype(np.int32)), *hashes], ["doc", "start", "run", "h1", "h2"])
+            s = seg[gone]
+            yield batch(doc[s], row[s], start[s] + skip[gone], many[gone], None, pa.nulls(len(gone), pa.binary()))
+        left = np.flatnonzero(~late & hot[seg])
+        for i in range(0, len(left), OUT):
+            k = left[i : i + OUT]
+            s = seg[k]
+            yield batch(doc[s], row[s], start[s] + skip[k], many[k], lead[s] - skip[k], _gathered(blob, at[s] + skip[k], many[k] + LENGTH - 1))
+
+    def batch(doc, row, start, run, lead, data) -> pa.RecordBatch:
+        lead = pa.nulls(len(doc), pa.int32()) if lead is None else pa.array(lead.astype(np.int32))
+        return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(row), pa.array(start.astype(np.int32)), pa.array(run.astype(np.int32)), lead, data], ["doc", "row", "start", "run", "lead", "bytes"])
 
     def run_(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
@@ -189,80 +245,134 @@ def repeats(dealt: DataFrame) -> DataFrame:
         if held:
             yield from solve(pa.concat_tables(held))
 
-    return dealt.mapInArrow(run_, "doc long, start int, run int, h1 long, h2 long")
+    return dealt.mapInArrow(run_, RUNS)
 
 
 def cut(joined: DataFrame) -> DataFrame:
-    """``(t, doc, wanted array<struct<key,hot,start,run,lead>>)`` -> one row for each segment with its bytes."""
+    """``(t, doc, row, wanted array<struct<key,hot,start,run,lead>>)`` -> one row for each segment with its bytes.
+
+    Where rows share an id, a text also gets what was wanted of the others: whatever it holds there is true, so that does no harm."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            lists = b.column(2)
+            lists = b.column(3)
             s = lists.flatten()
             of = np.repeat(np.arange(b.num_rows), lists.value_lengths().to_numpy())
-            texts = b.column(0).cast(pa.large_string())
-            at = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
-            data = np.frombuffer(texts.buffers()[2], np.uint8)
+            data, at = _bytes_of(b.column(0))
             field = {c: s.field(c).to_numpy(zero_copy_only=False) for c in ("key", "hot", "start", "run", "lead")}
-            for i in range(0, len(s), 1 << 16):
-                k = slice(i, i + (1 << 16))
-                begin, size = at[of[k]] + field["start"][k], field["run"][k].astype(np.int64) + LENGTH - 1
-                ends = np.cumsum(size)
-                flat = data[np.repeat(begin - (ends - size), size) + np.arange(size.sum())]
-                blob = pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(np.concatenate([[0], ends]).astype(np.int32).tobytes()), pa.py_buffer(flat.tobytes())])
-                yield pa.RecordBatch.from_arrays([pa.array(field["key"][k]), pa.array(field["hot"][k]), b.column(1).take(pa.array(of[k])), *[pa.array(field[c][k]) for c in ("start", "run", "lead")], blob], ["key", "hot", "doc", "start", "run", "lead", "bytes"])
-
-    return joined.select("t", "doc", "wanted").mapInArrow(run, "key long, hot boolean, doc long, start int, run int, lead int, bytes binary")
-
-
-def repeated_windows(docs: DataFrame, scratch: Scratch) -> DataFrame:
-    """``(doc, t)`` -> ``(doc, gone array<struct<start,run>>)``: runs of windows that occur earlier."""
-    found = segments(docs)
-    counts = scratch.keep(found.groupBy("m").agg(F.count("*").alias("n")).where("n > 1"), "anchors")
-    parts_n = F.ceil(F.col("n") / HOT)
-    salt = F.pmod(F.xxhash64("doc", "start"), parts_n)
-    wanted = found.join(counts, "m").select("doc", F.struct(F.when(F.col("n") > HOT, F.xxhash64("m", salt)).otherwise(F.col("m")).alias("key"), (F.col("n") > HOT).alias("hot"), "start", "run", "lead").alias("w"))
-    wanted = scratch.keep(wanted.distinct().groupBy("doc").agg(F.collect_list("w").alias("wanted")), "wanted")
-    dealt = cut(docs.join(wanted, "doc"))
-    solved = scratch.keep(repeats(dealt.repartition("key").sortWithinPartitions("key")), "solved")
-    rest = solved.where("h1 is not null").select("h1", "h2", F.struct("doc", "start").alias("w"))
-    first = rest.groupBy("h1", "h2").agg(F.min("w").alias("f"), F.max("w").alias("z")).where("f < z").drop("z")
-    late = rest.join(first, ["h1", "h2"]).where("w > f").select("w.doc", "w.start", F.lit(1).alias("run"))
-    gone = solved.where("h1 is null").select("doc", "start", "run").union(late)
-    return scratch.keep(gone.groupBy("doc").agg(F.collect_set(F.struct("start", "run")).alias("gone")), "gone")
+            size = field["run"].astype(np.int64) + LENGTH - 1
+            inside = np.flatnonzero(field["start"] + size <= at[of + 1] - at[of])
+            for i in range(0, len(inside), OUT):
+                k = inside[i : i + OUT]
+                who = pa.array(of[k])
+                numbers = [pa.array(field[c][k].astype(np.int32)) for c in ("start", "run", "lead")]
+                yield pa.RecordBatch.from_arrays([pa.array(field["key"][k]), pa.array(field["hot"][k]), b.column(1).take(who), b.column(2).take(who), *numbers, _gathered(data, at[of[k]] + field["start"][k], size[k])], ["key", "hot", "doc", "row", "start", "run", "lead", "bytes"])
+
+    return joined.select("t", "doc", "row", "wanted").mapInArrow(run, DEALT)
+
+
+def parted(left: DataFrame, level: int) -> DataFrame:
+    """``RUNS`` with bytes -> ``(key, RUNS)``: cut at the bounds of offset ranges, dealt by the bytes that the range's windows share."""
+    wide = RANGES[level]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            start, run, lead = (b.column(c).to_numpy().astype(np.int64) for c in (2, 3, 4))
+            blob, at = _bytes_of(b.column(5))
+            total = np.zeros(len(blob) + 1, np.uint64)
+            np.cumsum(_powers(_STEP, len(blob)) * (blob.astype(np.uint64) + np.uint64(1)), out=total[1:])
+            back = _powers(pow(_STEP, -1, 2**64), len(blob))
+            low = (lead - run + 1) // wide
+            pieces = lead // wide - low + 1
+            of = np.repeat(np.arange(len(run)), pieces)
+            part = low[of] + np.arange(len(of)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+            begins, ends = part * wide, np.minimum(part * wide + wide, OFFSETS) - 1  # offsets of the range
+            top, bottom = np.minimum(ends, lead[of]), np.maximum(begins, (lead - run + 1)[of])
+            a, z = at[of] + lead[of] - begins, at[of] + lead[of] - ends + LENGTH
+            a = np.minimum(a, len(blob) - 1)
+            key = _mix(_mix((total[z] - total[a]) * back[a]) + (part * len(RANGES) + level).astype(np.uint64)).view(np.int64)
+            skip, many = lead[of] - top, top - bottom + 1
+            for i in range(0, len(of), OUT):
+                k = slice(i, i + OUT)
+                who = pa.array(of[k])
+                numbers = [pa.array(x[k].astype(np.int32)) for x in (start[of] + skip, many, top)]
+                yield pa.RecordBatch.from_arrays([pa.array(key[k]), b.column(0).take(who), b.column(1).take(who), *numbers, _gathered(blob, at[of[k]] + skip[k], many[k] + LENGTH - 1)], ["key", "doc", "row", "start", "run", "lead", "bytes"])
+
+    return left.mapInArrow(run, f"key long, {RUNS}")
+
+
+def _deal(segments: DataFrame, counts: DataFrame, key: str, even: bool = True) -> DataFrame:
+    """Segments whose key occurs twice, with ``key`` and ``hot``: hot keys are dealt evenly over several."""
+    shares = F.ceil(F.col("n") / HOT)
+    hot = F.lit(even) & (shares > 1)
+    dealt = F.when(hot, F.xxhash64(key, F.pmod(F.xxhash64("doc", "start"), shares))).otherwise(F.col(key))
+    return segments.join(counts, key).select(dealt.alias("key"), hot.alias("hot"), *[c for c in segments.columns if c != key])
+
+
+def repeated_windows(texts: DataFrame, scratch: Scratch) -> DataFrame:
+    """``(doc, row, t)`` -> ``(doc, row, gone array<struct<start,run>>)``: runs of windows that occur earlier."""
+    several = lambda found, key: found.groupBy(key).agg(F.count("*").alias("n")).where("n > 1")
+    found = scratch.keep(segments(texts), "segments")
+    counts = scratch.keep(several(found, "m"), "anchors")
+    wanted = _deal(found, counts, "m").select("doc", F.struct("key", "hot", "start", "run", "lead").alias("w"))
+    wanted = scratch.keep(wanted.groupBy("doc").agg(F.collect_set("w").alias("wanted")), "wanted")
+    scratch.drop("segments", "anchors")
+    dealt = cut(texts.join(wanted, "doc"))
+    gone, level, turn, before = None, 0, 0, None
+    while True:
+        solved = scratch.keep(repeats(dealt.repartition("key").sortWithinPartitions("key")), f"solved{turn}")
+        here = solved.where("bytes is null").select("doc", "row", "start", "run")
+        gone = here if gone is None else gone.union(here)
+        scratch.drop("wanted", f"parted{turn - 1}", f"keys{turn - 1}")
+        level = min(level + 1, len(RANGES) - 1)
+        pieces = scratch.keep(parted(solved.where("bytes is not null"), level), f"parted{turn}")
+        counts = scratch.keep(several(pieces, "key"), f"keys{turn}")
+        n = pieces.count()
+        if counts.isEmpty():
+            break
+        # Whole windows as keys: each round leaves one in HOT, but for rows that share an id.
+        dealt = _deal(pieces, counts, "key", even=level < len(RANGES) - 1 or before is None or n < before)
+        before = n if level == len(RANGES) - 1 else None
+        turn += 1
+    kept = scratch.keep(gone.groupBy("doc", "row").agg(F.collect_set(F.struct("start", "run")).alias("gone")), "gone")
+    scratch.drop(f"parted{turn}", f"keys{turn}", *[f"solved{k}" for k in range(turn + 1)])
+    return kept
 
 
 def without(joined: DataFrame) -> DataFrame:
-    """``(doc, t, gone)`` -> ``(doc, n_removed, n_spans, kept_sha256, kept binary)``; what overlaps is one span."""
+    """``(doc, t, gone)`` -> ``(doc, n_bytes, n_removed, n_spans, kept binary)``; what overlaps is one span."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out = []
+            size, removed, spans, kept = [], [], [], []
             for text, gone in zip(b.column(1), b.column(2), strict=True):
                 data = np.frombuffer(text.as_buffer(), np.uint8)
+                size.append(len(data))
+                if not gone.is_valid:
+                    removed.append(0)
+                    spans.append(0)
+                    kept.append(text.as_buffer().to_pybytes())
+                    continue
                 edge = np.zeros(len(data) + 1, np.int32)
                 start, many = (gone.values.field(c).to_numpy().astype(np.int64) for c in ("start", "run"))
                 np.add.at(edge, start, 1)
                 np.add.at(edge, start + many + LENGTH - 1, -1)
                 away = np.cumsum(edge[:-1]) > 0
-                kept = data[~away].tobytes()
-                out.append((int(away.sum()), int(away[0]) + int((away[1:] & ~away[:-1]).sum()), hashlib.sha256(kept).hexdigest(), kept))
-            cols = list(zip(*out, strict=True)) or [[]] * 4
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.string()), pa.array(cols[3], pa.binary())], ["doc", "n_removed", "n_spans", "kept_sha256", "kept"])
+                removed.append(int(away.sum()))
+                spans.append(int(away[0]) + int((away[1:] & ~away[:-1]).sum()))
+                kept.append(data[~away].tobytes())
+            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(x, pa.int64()) for x in (size, removed, spans)], pa.array(kept, pa.binary())], ["doc", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    return joined.select("doc", "t", "gone").mapInArrow(run, "doc long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return joined.select("doc", "t", "gone").mapInArrow(run, "doc long, n_bytes long, n_removed long, n_spans long, kept binary")
 
 
 def dedup_spans(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """``(key, n_bytes, n_removed, n_spans, kept_sha256)`` of every row."""
-    rows = docs.select(F.col(key).cast("long").alias("doc"), F.coalesce(F.col(text), F.lit("")).alias("t"))
+    """``(key, n_bytes, n_removed, n_spans, kept binary)`` of every row: ``kept`` is what is left of the text."""
+    rows = docs.select(F.col(key).cast("long").alias("doc"), F.coalesce(F.col(text), F.lit("")).alias("t")).withColumn("row", F.xxhash64("t"))
     gone = repeated_windows(rows.where("doc is not null"), scratch)
-    changed = scratch.keep(without(rows.join(gone, "doc")).drop("kept").dropDuplicates(["doc"]), "changed")
-    whole = rows.select("doc", F.octet_length("t").cast("long").alias("n_bytes"), F.sha2("t", 256).alias("own"))
-    out = whole.join(changed, "doc", "left")
-    zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-    return out.select(F.col("doc").alias(key), "n_bytes", zero("n_removed"), zero("n_spans"), F.coalesce("kept_sha256", "own").alias("kept_sha256"))
+    return without(rows.join(gone, ["doc", "row"], "left")).withColumnRenamed("doc", key)
 
 
 def op8_suffix_dedup(spark, sf_dir: str) -> DataFrame:
-    return dedup_spans(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"), Scratch(spark, "suffix"))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    return dedup_spans(docs, Scratch(spark, "suffix")).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))

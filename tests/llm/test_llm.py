@@ -368,34 +368,85 @@ def test_url_model_generalises(spark):
 # --- 8
 
 
-def removed(texts):
-    seen, out = set(), {}
-    for i, t in enumerate(texts):
-        d = (t or "").encode()
+def removed(rows):
+    """Brute force over (id, text): an equal string of a smaller id, or earlier in the same text."""
+    least, out = {}, []
+    windows = lambda d: (d[s : s + 100] for s in range(len(d) - 99))
+    for i, t in rows:
+        for w in windows((t or "").encode()):
+            least[w] = min(least.get(w, i), i)
+    for i, t in rows:
+        d, seen = (t or "").encode(), set()
         edge = np.zeros(len(d) + 1, int)
-        for s in range(len(d) - 99):
-            w = d[s : s + 100]
-            if w in seen:
+        for s, w in enumerate(windows(d)):
+            if least[w] < i or w in seen:
                 edge[s] += 1
                 edge[s + 100] -= 1
             seen.add(w)
         away = np.cumsum(edge[:-1]) > 0
-        out[i] = (len(d), int(away.sum()), int(away[:1].sum() + (away[1:] & ~away[:-1]).sum()), hashlib.sha256(np.frombuffer(d, np.uint8)[~away].tobytes()).hexdigest())
-    return out
+        kept = np.frombuffer(d, np.uint8)[~away].tobytes()
+        out.append((i, len(d), int(away.sum()), int(away[:1].sum() + (away[1:] & ~away[:-1]).sum()), kept))
+    return sorted(out)
 
 
 def test_repeated_strings(spark, monkeypatch):
     r = random.Random(2)
-    passage = "".join(r.choice("abcdef ") for _ in range(260))
-    texts = AWKWARD + ["".join(r.choice("abcdef ") for _ in range(r.randint(0, 200))) + passage + "".join(r.choice("abc") for _ in range(r.randint(0, 150))) for _ in range(80)]
-    want = [(i, *v) for i, v in removed(texts).items()]
-    for hot in (512, 8):
+    noise = lambda n, of="abcdef ": "".join(r.choice(of) for _ in range(n))
+    passage, short = noise(260), noise(60)
+    texts = AWKWARD + [noise(r.randint(0, 200)) + passage + noise(r.randint(0, 150), "abc") for _ in range(80)]
+    # A hot anchor between different neighbours, with pairs that share all of them; bytes of value 0.
+    texts += [noise(90) + short + noise(90) for k in range(40)]
+    near = [noise(70) for _ in range(6)]
+    texts += [near[k % 6] + short + near[k // 6] for k in range(36)]
+    texts += ["\0" * 130, "a" + "\0" * 99, "\0" * 99 + "b" * 50, "\0" * 110 + "b" * 50, "x" * 99 + "\0" * 40, "x" * 99 + "\0" * 41]
+    want = removed(list(enumerate(texts)))
+    for hot in (512, 3):
         monkeypatch.setattr(suffix_dedup, "HOT", hot)
-        got = suffix_dedup.dedup_spans(docs(spark, texts, start="clash", n="clash").repartition(3), Scratch(spark, "t"))
-        assert ids(got, "doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256") == want
+        got = suffix_dedup.dedup_spans(docs(spark, texts, start="clash", row="clash", n="clash").repartition(3), Scratch(spark, "t"))
+        assert [tuple(x) for x in sorted(got.collect())] == want
     assert suffix_dedup.dedup_spans(docs(spark, texts).limit(0), Scratch(spark, "t")).count() == 0
 
 
+def test_rows_that_share_an_id_are_documents_of_their_own(spark, monkeypatch):
+    r = random.Random(3)
+    passage = "".join(r.choice("abcdefgh ") for _ in range(180))
+    rows = [(2, passage), (2, "short"), (2, passage + "!"), (2, "x" + passage + passage), (2, passage), (7, passage), (7, "y" + passage[20:]), (9, None)]
+    rows += [(5, passage[k : k + 120] + str(k)) for k in range(30)]
+    schema = "doc_id long, text string"
+    for hot in (512, 3):
+        monkeypatch.setattr(suffix_dedup, "HOT", hot)
+        got = suffix_dedup.dedup_spans(spark.createDataFrame(rows + [(None, passage), (None, passage)], schema).repartition(3), Scratch(spark, "t")).collect()
+        assert sorted(tuple(x) for x in got if x.doc_id is not None) == removed(rows)
+        assert [(x.n_removed, x.kept.decode()) for x in got if x.doc_id is None] == [(0, passage)] * 2
+
+
+def test_transform_and_common_prefixes_by_hand():
+    import io
+
+    r = np.random.default_rng(4)
+    n, width = 30, 130
+    table = r.integers(97, 99, (n, width)).astype(np.uint8)
+    table[r.integers(0, n, 12)] = table[0]
+    table[5:9, :20] = suffix_dedup.NONE
+    transform, prefixes = io.BytesIO(), io.BytesIO()
+    places = suffix_dedup.Places(np.arange(n), np.zeros(n, int), np.zeros(n, int))
+    late = {c: set(w.tolist()) for c, w in suffix_dedup.column_wise(lambda c: table[:, c].copy(), width, width, places, transform, prefixes)}
+    rows = np.frombuffer(transform.getvalue(), np.uint8).reshape(width, n)
+    common = np.frombuffer(prefixes.getvalue(), np.uint8).reshape(width + 1, n)[1:]
+    for c in range(width):
+        suffix = lambda i, at: table[i, at:].tobytes()
+        at = width - 1 - c  # the round of this column
+        before = sorted(range(n), key=lambda i: (suffix(i, c + 1), i))
+        assert rows[at].tolist() == [int(table[i, c]) for i in before]
+        now = sorted(range(n), key=lambda i: (suffix(i, c), i))
+        for k in range(1, n):
+            a, b = table[now[k - 1], c:], table[now[k], c:]
+            same = (a == b) & (a != suffix_dedup.NONE)
+            assert common[at][k] == min(int(np.append(same, False).argmin()), 100)
+        full = {i: suffix(i, c)[:100] for i in range(n) if width - c >= 100 and table[i, c] != suffix_dedup.NONE}
+        assert late.get(c, set()) == {i for i in full if any(full[j] == full[i] for j in full if j < i)}
+
+
 def test_long_documents_are_cut_into_pieces(spark, monkeypatch):
     monkeypatch.setattr(suffix_dedup, "CHUNK", 150)
     text = "".join(random.Random(1).choice("abcdefgh") for _ in range(700))
