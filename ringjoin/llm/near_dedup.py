@@ -1,10 +1,11 @@
 """Operator 2: near-duplicate documents by improved consistent weighted sampling over TF-IDF shingles.
 
-Shingles are five consecutive words (runs of letters and digits, lower case). A shingle weighs (1 + ln tf) * idf. The idf is 1 for
-shingles in no more than ``COMMON`` of all documents - a large group of copies must not count as boilerplate - and falls with the
-logarithm of their share beyond, to ``LEAST_IDF`` at the lowest. That makes the corpus statistic exact and small: only shingles
-beyond the share need a count. Blocks of documents report what is locally common, an upper bound from those reports prunes the rest,
-and a second pass counts the few that are left over all documents.
+Shingles are five consecutive words (runs of letters and digits, lower case). A shingle weighs (1 + ln tf) * idf. The idf falls with
+the logarithm of the share of families that hold the shingle, from 1 at ``COMMON`` or one family (and below: two copies that differ in a word would
+else weigh that word's own shingles many times as much as all they share) to ``LEAST_IDF``. A family is a document, but documents made
+mostly of common shingles are one if these have the same least hash, and equal documents are one: a large group of copies counts about once
+and is no boilerplate. The corpus statistic is exact and small. Blocks of documents report what is locally common, an upper bound
+from those reports prunes the rest, a second pass counts what is left over all documents, a third one the families that hold it.
 
 Equal texts become one class first. One text of each class is sampled ``BANDS * ROWS`` times; texts that agree on a band meet in a
 bucket. In a bucket all members are compared with one leader by their exact weighted Jaccard similarity. Members that the leader
@@ -34,10 +35,12 @@ WORDS = 5
 SIMILAR = 0.8
 BANDS = 20
 ROWS = 4
-COMMON = 0.5
-LEAST_IDF = 0.5
+COMMON = 0.01
+LEAST_IDF = 0.05
+MOSTLY = 0.5  # of a document's weight: what is made of common shingles
 COUNT_BLOCK = 1024  # documents
 BLOCK = 512  # members of a bucket that one task compares with as many others
+SALTS = 32
 SEED = 5
 _MUL = np.uint64(0x9E3779B97F4A7C15)
 _STEP = 0x100000001B3  # odd: invertible modulo 2**64
@@ -98,11 +101,12 @@ def shingles(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, words: int
 
 
 class Weights:
-    """Weight of a shingle from its count in the document and the idf of the few common ones."""
+    """Weight of a shingle from its count in the document and the idf of the common ones."""
 
-    def __init__(self, common: dict[int, int], documents: int, share: float = COMMON, least: float = LEAST_IDF):
+    def __init__(self, common: dict[int, int], families: int, share: float = COMMON, least: float = LEAST_IDF):
         self.hashes = np.array(sorted(common), np.uint64)
-        self.idf = np.array([max(least, min(1.0, math.log((documents + 1) / common[h]) / math.log(1 / share))) for h in sorted(common)])
+        whole = math.log((families + 1) / max(share * families, 1))
+        self.idf = np.array([max(least, min(1.0, math.log((families + 1) / common[h]) / whole)) for h in sorted(common)])
 
     def __call__(self, h: np.ndarray, n: np.ndarray) -> np.ndarray:
         w = 1 + np.log(n)
@@ -156,8 +160,20 @@ def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.col(key).cast("long").alias("id"), F.lower(F.coalesce(F.col(text), F.lit(""))).alias("t"))
 
 
+def families(doc: np.ndarray, h: np.ndarray, n: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles of documents (by document) -> which are in the sorted ``common``, and the family of every document that has shingles."""
+    if not len(h):
+        return np.zeros(0, bool), np.zeros(0, np.uint64)
+    begin = np.flatnonzero(np.concatenate([[True], doc[1:] != doc[:-1]]))
+    known = common[np.minimum(np.searchsorted(common, h), len(common) - 1)] == h if len(common) else np.zeros(len(h), bool)
+    w, mixed = 1 + np.log(n), _mix(h * _MUL)
+    mostly = np.add.reduceat(w * known, begin) >= MOSTLY * np.add.reduceat(w, begin)
+    least = np.minimum.reduceat(np.where(known, mixed, np.uint64(2**64 - 1)), begin)
+    return known, np.where(mostly, least, _mix(np.add.reduceat(mixed * n.astype(np.uint64), begin)))
+
+
 def common_shingles(docs: DataFrame, scratch: Scratch, key: str, text: str, share: float = COMMON) -> tuple[dict[int, int], int]:
-    """Exact document counts of the shingles in more than ``share`` of all documents, and the number of documents."""
+    """Exact family counts of the shingles in more than ``share`` of all documents, and the number of families."""
 
     def report(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
@@ -178,14 +194,13 @@ def common_shingles(docs: DataFrame, scratch: Scratch, key: str, text: str, shar
         if held:
             yield flush()
 
-    rows = _texts(docs, key, text)
-    seen = rows.select("t").mapInArrow(report, "h long, c long, n long").groupBy("h").agg(F.sum("c").alias("c"), F.sum("n").alias("n"))
+    rows = _texts(docs, key, text).select("t")
+    seen = rows.mapInArrow(report, "h long, c long, n long").groupBy("h").agg(F.sum("c").alias("c"), F.sum("n").alias("n"))
     seen = scratch.keep(seen, "reported")
     n = docs.count()
-    # What a block doesn't report is at most half the share there: few shingles (on average 2 / share a document) can pass.
+    # What a block doesn't report is at most half the share there: on average 2 / share times the shingles of a document can pass.
     likely = [r.h for r in seen.where(F.col("c") + (F.lit(n) - F.col("n")) * share / 2 > n * share).select("h").collect()]
-    if not likely:
-        return {}, n
+    scratch.drop("reported")
     wanted = np.sort(np.array(likely, np.int64).view(np.uint64))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,8 +212,24 @@ def common_shingles(docs: DataFrame, scratch: Scratch, key: str, text: str, shar
                 np.add.at(total, at[wanted[at] == h], 1)
         yield pa.RecordBatch.from_arrays([pa.array(wanted.view(np.int64)), pa.array(total)], ["h", "c"])
 
-    exact = rows.select("t").mapInArrow(count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).where(F.col("c") > n * share).collect()
-    return {int(np.int64(r.h).view(np.uint64)): r.c for r in exact}, n
+    exact = rows.mapInArrow(count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).where(F.col("c") > n * share).select("h").collect() if likely else []
+    if not exact:
+        return {}, n
+    common = np.sort(np.array([r.h for r in exact], np.int64).view(np.uint64))
+
+    def of_families(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for p in parts(b.column(0)):
+                doc, h, n = shingles(*p)
+                known, family = families(doc, h, n, common)
+                of = np.cumsum(np.concatenate([[False], doc[1:] != doc[:-1]]))[known] if len(h) else np.zeros(0, int)
+                pairs = np.concatenate([np.stack([h[known], family[of]], 1), np.stack([np.zeros_like(family), family], 1)])
+                pairs = np.unique(pairs, axis=0).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["h", "family"])
+
+    held = rows.mapInArrow(of_families, "h long, family long").distinct().groupBy("h").agg(F.count("*").alias("c")).collect()
+    found = {int(np.int64(r.h).view(np.uint64)): r.c for r in held}
+    return {h: c for h, c in found.items() if h}, found.get(0, 0)
 
 
 def sketch(docs: DataFrame, weights: Weights, key: str, text: str) -> DataFrame:
@@ -330,7 +361,9 @@ def near_links(members: DataFrame, lists: DataFrame, scratch: Scratch, similar:
     rest = judged.join(nearest, "bucket").where(~F.col("led") | (F.col("d") >= F.col("nearest") - far - 1e-6)).select("bucket", "band", "id", "led")
     rest = scratch.keep(rest, "rest")
     blocks = rest.groupBy("bucket").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"), F.count("*").alias("n")).where("n > 1").drop("n")
-    put = rest.join(blocks, "bucket").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
+    # A bucket of several blocks is not one key: its rows are dealt over ``SALTS`` copies of its number of blocks.
+    salted = blocks.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    put = rest.withColumn("salt", F.pmod(F.xxhash64("id", F.lit(4)), F.lit(SALTS)).cast("int")).join(salted, ["bucket", "salt"]).drop("salt").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
     put = put.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("cross", F.col("with") != F.col("block"))
     key = F.when(F.col("blocks") == 1, F.col("bucket")).otherwise(F.xxhash64("bucket", F.least("with", "block"), F.greatest("with", "block")))
     put = put.select(key.alias("key"), "band", "id", "led", "block", "cross").join(lists, "id")
@@ -361,11 +394,14 @@ def deduplicated(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: s
     """``docs`` with one document of each class; of rows with the same id one stays."""
     classes = scratch.keep(near_classes(docs, scratch, key, text, similar), "judged")
     away = classes.where(~F.col("kept")).select(F.col(key).alias("_away")).distinct()
-    again = scratch.keep(classes.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(F.col(key).alias("_again")), "again")
     left = docs.join(away, F.col(key) == F.col("_away"), "left_anti")
-    if again.isEmpty():
+    if classes.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").isEmpty():
         return left
-    return left.join(again, F.col(key) == F.col("_again"), "left_anti").unionByName(left.join(again, F.col(key) == F.col("_again"), "left_semi").dropDuplicates([key]))
+    # Ids that occur again: the rows that hold them, and no others, are compared; texts of all others stay where they are.
+    again = scratch.keep(classes.where(F.col(key).isNotNull()).groupBy(key).count().where("count > 1").select(F.col(key).alias("_again")), "again")
+    left = scratch.keep(left, "left")
+    once = left.join(again, F.col(key) == F.col("_again"), "left_anti")
+    return once.unionByName(left.join(again, F.col(key) == F.col("_again"), "left_semi").dropDuplicates([key]))
 
 
 def op2_near_dedup(spark, sf_dir: str) -> DataFrame:

@@ -80,6 +80,25 @@ def shingle_counts(t):
     return collections.Counter(map(tuple, [w[i : i + 5] for i in range(len(w) - 4)] if len(w) >= 5 else ([w] if w else [])))
 
 
+def idf_truth(sets):
+    """The idf of common shingles by plain loops; only the choice of a family's least shingle asks the operator's hash."""
+    count = collections.Counter(k for c in sets for k in c)
+    common = {k for k, n in count.items() if n > 0.01 * len(sets)}
+    least = {}
+    for k in common:
+        d = np.frombuffer(" ".join(k).encode(), np.uint8)
+        least[k] = int(near_dedup._mix(near_dedup.shingles(d, np.zeros(1, int), np.array([len(d)]))[1] * near_dedup._MUL)[0])
+    held = collections.defaultdict(set)
+    for c in sets:
+        w = {k: 1 + math.log(n) for k, n in c.items()}
+        mostly = sum(x for k, x in w.items() if k in common) >= 0.5 * sum(w.values())
+        family = min(least[k] for k in c if k in common) if c and mostly else frozenset(c.items())
+        for k in [*c, "all"] if c else []:
+            held[k].add(family)
+    n = len(held["all"])
+    return {k: max(0.05, min(1, math.log((n + 1) / len(held[k])) / math.log((n + 1) / max(0.01 * n, 1)))) for k in common}
+
+
 def near_truth(texts):
     parent = list(range(len(texts)))
 
@@ -89,7 +108,8 @@ def near_truth(texts):
         return x
 
     sets = [shingle_counts(t) for t in texts]
-    weight = lambda c, k: 1 + math.log(c[k]) if k in c else 0
+    idf = idf_truth(sets)
+    weight = lambda c, k: (1 + math.log(c[k])) * idf.get(k, 1) if k in c else 0
     for i in range(len(texts)):
         for j in range(i):
             same = texts[i] and texts[i] == texts[j]
@@ -135,9 +155,28 @@ def test_consistent_sampling_estimates_weighted_jaccard():
 
 
 def test_idf_of_common_shingles_is_exact(spark):
-    texts = ["this very long notice stands everywhere " + f"word{i} other{i} more{i} again{i} last{i}" for i in range(20)]
-    common, n = near_dedup.common_shingles(docs(spark, texts), Scratch(spark, "t"), "doc_id", "text")
-    assert n == 20 and set(common.values()) == {20} and len(common) == 2
+    r = random.Random(5)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
+    notice, base = " ".join(word() for _ in range(12)), [word() for _ in range(80)]
+    texts = [" ".join(word() for _ in range(40)) + (f" {notice}" if i % 3 == 0 else "") for i in range(150)] + [" ".join([*base[:40], word(), *base[41:]]) for _ in range(30)]
+    sets = [shingle_counts(t) for t in texts]
+    want = idf_truth(sets)
+    weights = near_dedup.Weights(*near_dedup.common_shingles(docs(spark, texts), Scratch(spark, "t"), "doc_id", "text"))
+    assert len(weights.hashes) == len(want) and np.allclose(sorted(weights.idf), sorted(want.values()))
+    # The notice stands in a third of all different texts; thirty copies of one text are nearly one family.
+    assert min(want.values()) < 0.35 and max(want[tuple(base[k : k + 5])] for k in range(30)) > 0.6
+
+
+def test_a_shared_notice_makes_no_near_copies(spark):
+    r = random.Random(6)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
+    notice = " ".join(word() for _ in range(60))
+    texts = [f"{notice} " + " ".join(word() for _ in range(9)) + (" " + " ".join(word() for _ in range(80)) if i > 10 else "") for i in range(60)] + [" ".join(word() for _ in range(50)) for _ in range(40)]
+    sets = [shingle_counts(t) for t in texts]
+    plain = lambda a, b: len(a & b) / len(a | b)
+    assert max(plain(set(sets[0]), set(sets[k])) for k in range(1, 11)) > 0.7
+    got = near_dedup.near_classes(docs(spark, texts), Scratch(spark, "t"))
+    assert [c for _, c in ids(got, "doc_id", "class_id")] == near_truth(texts)
 
 
 # --- 3
@@ -365,6 +404,47 @@ def test_url_model_generalises(spark):
         assert 0.5 < sum(m.probability(context, chr(c)) for c in range(32, 127)) <= 1.0001
 
 
+def plain_probability(urls, context, char, order=5):
+    """Witten-Bell by plain loops: counts what follows each ending of the context in all URLs."""
+    p = 1 / 1024
+    for k in range(order + 1):
+        end = context[len(context) - k :]
+        after = [u[i + k] for u in ("\x02" * order + x for x in urls) for i in range(order - k, len(u) - k) if u[i : i + k] == end]
+        if k and len(after) < 2:
+            return p
+        kinds = len(set(after))
+        p = (after.count(char) + kinds * p) / (len(after) + kinds) if after else p
+    return p
+
+
+def test_verdicts_match_a_plain_model(spark):
+    r = random.Random(9)
+    name = lambda: "".join(r.choice("aeiou") + r.choice("lmnrst") for _ in range(3))
+    urls = [f"http://{name()}.example.{r.choice(['org', 'com', 'net'])}/{r.choice(['en', 'fr', 'de', 'es'])}/{r.randint(1, 40)}" for _ in range(90)]
+    urls += [f"http://casino{k}.example.net/en/{k}" for k in range(8)] + [None, "", "no scheme", "http://", urls[0], urls[0], "http://é.example.net/x"]
+    pages = spark.createDataFrame([(i, u, "clash", "clash", 1.0) for i, u in enumerate(urls)], "page_id long, url string, host string, verdict string, score double")
+    labelled = {x.url: x.accepted for x in url_filter.labels(pages).collect()}
+    says = {u: (True if re.match(r"http://[^/]*\.org/(?!es/|en/1)|http://[^/]*\.com/fr/", u) else False if re.match(r"http://[^/]*\.org/(es/|en/1)|http://[^/]*\.com/de/", u) else None) for u in urls if u}
+    assert labelled == {u: "casino" not in u for u, v in says.items() if "casino" in u or v is not False}
+    model = url_filter.fit(url_filter.labels(pages))
+    split = lambda kind: [u for i, u in enumerate(sorted((u for u, v in labelled.items() if v == kind), key=lambda u: u[::-1])) if i % 4 != 3]
+    yes, no = split(True), split(False)
+    got = {x.page_id: x for x in url_filter.judge(pages, model).collect()}
+    assert len(got) == len(urls)
+    for i, u in enumerate(urls):
+        if i % 5 == 0 or i >= 90:
+            text = "\x02" * 5 + (u or "")
+            want = sum(math.log(plain_probability(yes, text[k : k + 5], text[k + 5]) / plain_probability(no, text[k : k + 5], text[k + 5])) for k in range(len(u or ""))) / max(len(u or ""), 1)
+            assert got[i].score == pytest.approx(want, abs=1e-9)
+            ruled = says.get(u)
+            assert got[i].verdict == ("block" if (ruled is False if ruled is not None else bool(u) and want < model.threshold) else "allow")
+    assert model.held_back["accepted"] and model.held_back["false_blocks"] <= 1
+    assert got[98].verdict == got[99].verdict == "allow" and (got[98].host, got[98].path, got[98].rule) == ("", "", None)
+    assert url_filter.judge(pages.limit(0), model).count() == 0
+    empty = url_filter.fit(url_filter.labels(pages.limit(0)))
+    assert {x.verdict for x in url_filter.judge(pages.where("url like '%net%'"), empty).collect()} == {"allow"}
+
+
 # --- 8
 
 
