@@ -253,6 +253,20 @@ def decode(tokens: DataFrame, model: str = MODEL, key: str = "doc_id", ids: str
     return tokens.select(F.col(key).alias("k"), F.col(ids).alias("i")).mapInArrow(run, f"k {kind}, text string").withColumnRenamed("k", key)
 
 
+def round_trip(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``(key, ids array<int>, n_tokens long, decoded string)`` of every whole text: encoded, and decoded again from the arcs passed."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        with coder(model) as c:
+            for b in batches:
+                both = [c.encode(t.as_py()) for t in b.column(1)]
+                ids = [np.array(i.split(), np.int32) for i, _ in both]
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64()), pa.array([x for _, x in both], pa.string())], ["k", "ids", "n_tokens", "decoded"])
+
+    kind = docs.schema[key].dataType.simpleString()
+    return _texts(docs, key, text).mapInArrow(run, f"k {kind}, ids array<int>, n_tokens long, decoded string").withColumnRenamed("k", key)
+
+
 def digests(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``(key, n_tokens, ids_sha256, decoded_sha256)``; one pass, no shuffle, no id leaves the worker."""
 

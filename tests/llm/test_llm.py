@@ -9,6 +9,7 @@ import re
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from ringjoin.llm import bpe, components, mixing, near_dedup, pii, quality, suffix_dedup, token_counts, top_k, url_filter, vector_dedup
 from ringjoin.llm.scratch import Scratch
@@ -52,6 +53,10 @@ def test_codec_matches_the_library(spark):
     assert ids(bpe.digests(docs(spark, texts)), "doc_id", "n_tokens", "ids_sha256", "decoded_sha256") == want
     back = bpe.decode(bpe.encode(docs(spark, texts)))
     assert [(i, sha(t)) for i, t in ids(back, "doc_id", "text")] == [(i, d) for i, _, _, d in want]
+    both = bpe.round_trip(docs(spark, texts, ids="clash", decoded="clash")).collect()
+    assert sorted((x.doc_id, x.n_tokens, sha(" ".join(map(str, x.ids))), sha(x.decoded)) for x in both) == want
+    empty = docs(spark, texts).limit(0)
+    assert [f(empty).count() for f in (bpe.digests, bpe.round_trip, bpe.encode)] == [0, 0, 0] and bpe.decode(bpe.encode(empty)).count() == 0
 
 
 def test_automaton_is_the_merge_process():
@@ -319,6 +324,80 @@ def test_mix(spark):
     assert mixing.mix(d.limit(0), Scratch(spark, "t")).count() == 0
 
 
+def highest_quotients(votes, seats):
+    """Seats by item one at a time; ties to the smaller item."""
+    won = dict.fromkeys(votes, 0)
+    for _ in range(seats):
+        best = max(votes, key=lambda k: (votes[k] / (2 * won[k] + 1), [-ord(c) for c in k] if isinstance(k, str) else -k))
+        won[best] += 1
+    return won
+
+
+def test_mix_matches_plain_loops(spark, monkeypatch):
+    """Quotas down the tree, passes and chosen blocks by plain loops; Spark is only asked for its hashes."""
+    monkeypatch.setattr(mixing, "SHARD_WORDS", 300)
+    monkeypatch.setattr(mixing, "FANOUT", 3)
+    monkeypatch.setattr(mixing, "FINE", 4)
+    r = random.Random(4)
+    rows = [(i % 390, " ".join(["w"] * r.choice([0, 1, 7, 40, 150])), r.choice("aaabbc")) for i in range(400)] + [(900, "w " * 3, "d"), (901, None, "e"), (902, "w " * 2000, "a")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    seed, block = mixing.SEED, mixing.BLOCK_WORDS
+    keyed = d.withColumn("key", F.xxhash64(F.lit(seed), "doc_id", F.xxhash64("text"))).withColumn("leaf", F.xxhash64(F.lit(seed + 1), "key")).collect()
+    size = lambda t: len((t or "").split())
+    total = collections.Counter()
+    for x in keyed:
+        total[x.source] += size(x.text)
+    weight = {k: (5, 2, 1)[i % 3] for i, k in enumerate(sorted(total))}
+    target, open_, left = {}, set(total), sum(total.values())
+    while over := [k for k in open_ if left * weight[k] / sum(weight[x] for x in open_) > 3 * total[k]]:
+        for k in over:
+            target[k] = 3.0 * total[k]
+        open_ -= set(over)
+        left = sum(total.values()) - sum(target.values())
+    target |= {k: left * weight[k] / sum(weight[x] for x in open_) for k in open_}
+    blocks, unit = {}, {}
+    for fine in (True, False):
+        some = {k: t for k, t in target.items() if (t < 4 * block) == fine}
+        step = 1 if fine else block
+        blocks |= highest_quotients(some, round(sum(some.values()) / step))
+        unit |= dict.fromkeys(some, step)
+    leaves = {k: max(1, -(-n // 300)) for k, n in total.items()}
+    depth = next(k for k in range(1, 20) if 3**k >= -(-max(total.values()) // 300))
+    members = collections.defaultdict(list)
+    for x in keyed:
+        members[x.source, x.leaf % leaves[x.source]].append(x)
+    words = {k: sum(size(x.text) for x in v) for k, v in members.items()}
+    quota = {}
+    for source in total:
+        nodes = {0: blocks[source]}
+        for level in range(1, depth + 1):
+            under = collections.defaultdict(collections.Counter)
+            for (s, leaf), n in words.items():
+                if s == source:
+                    under[leaf // 3 ** (depth - level + 1)][leaf // 3 ** (depth - level)] += n
+            nodes = {k: n for node, votes in under.items() for k, n in (highest_quotients(votes, nodes[node]) if sum(votes.values()) else dict.fromkeys(votes, 0)).items()}
+        quota |= {(source, leaf): min(n * unit[source], 3 * words[source, leaf]) for leaf, n in nodes.items()}
+    cuts = [(s, leaf, at) for (s, leaf), n in words.items() for at in range(0, n, block)]
+    turn = {tuple(x)[:3]: x.h for x in spark.createDataFrame(cuts, "s string, leaf long, at long").withColumn("h", F.xxhash64(F.lit(seed + 2), "s", "leaf", "at")).collect()}
+    want = []
+    for (source, leaf), docs_ in members.items():
+        n, q = words[source, leaf], quota[source, leaf]
+        passes, rest = divmod(q, n) if n else (0, 0)
+        chosen = set()
+        for at in sorted(range(0, n, block), key=lambda at: (turn[source, leaf, at], at)):
+            some = min(block, n - at, rest)
+            chosen |= set(range(at, at + some))
+            rest -= some
+        start = 0
+        for x in sorted(docs_, key=lambda x: (x.key, x.doc_id, size(x.text))):
+            k = size(x.text)
+            want.append((x.doc_id, k, passes * k + len(chosen & set(range(start, start + k)))))
+            start += k
+    got = [(x.doc_id, x.size, x.taken) for x in mixing.mix(d, Scratch(spark, "t")).collect()]
+    assert sorted(got) == sorted(want)
+    assert sum(x[2] for x in want) > 0 and any(0 < t < k for _, k, t in want) and any(t > k for _, k, t in want)
+
+
 # --- 6 and 10
 
 
