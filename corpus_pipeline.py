@@ -37,9 +37,9 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of every row of the mix: ``(doc_id, ids, n_tokens)``."""
+    """Every row of the mix as token ids, and these decoded again: ``(doc_id, ids, n_tokens, decoded)``."""
     ship(spark)
-    return bpe.encode(docs)
+    return bpe.round_trip(docs)
 
 
 STAGES = [
