@@ -360,10 +360,10 @@ def near_links(members: DataFrame, lists: DataFrame, scratch: Scratch, similar:
     nearest = judged.groupBy("bucket").agg(F.min(F.when(~F.col("led"), F.col("d"))).alias("nearest"), F.count("*").alias("n")).where("nearest is not null and n > 1")
     rest = judged.join(nearest, "bucket").where(~F.col("led") | (F.col("d") >= F.col("nearest") - far - 1e-6)).select("bucket", "band", "id", "led")
     rest = scratch.keep(rest, "rest")
-    blocks = rest.groupBy("bucket").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"), F.count("*").alias("n")).where("n > 1").drop("n")
     # A bucket of several blocks is not one key: its rows are dealt over ``SALTS`` copies of its number of blocks.
-    salted = blocks.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    put = rest.withColumn("salt", F.pmod(F.xxhash64("id", F.lit(4)), F.lit(SALTS)).cast("int")).join(salted, ["bucket", "salt"]).drop("salt").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
+    blocks = rest.groupBy("bucket").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks")).where("blocks > 1").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    put = rest.withColumn("salt", F.pmod(F.xxhash64("id", F.lit(4)), F.lit(SALTS)).cast("int")).join(blocks, ["bucket", "salt"], "left").drop("salt").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    put = put.withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
     put = put.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("cross", F.col("with") != F.col("block"))
     key = F.when(F.col("blocks") == 1, F.col("bucket")).otherwise(F.xxhash64("bucket", F.least("with", "block"), F.greatest("with", "block")))
     put = put.select(key.alias("key"), "band", "id", "led", "block", "cross").join(lists, "id")
