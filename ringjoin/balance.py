@@ -30,9 +30,15 @@ def exact_parts(rows: DataFrame, n: int) -> DataFrame:
 
 def smooth(state: DataFrame, cap: int, n: int) -> DataFrame:
     """State at a time ``(id, us)`` -> node by count: the youngest ``cap`` rows stay at the head, overflow is pushed on, the tail takes
-    the rest (it is bounded by time only)."""
-    rank = F.row_number().over(W.orderBy(F.col("us").desc(), F.col("id").desc())) - 1
-    return state.select("id", "us", F.least(F.floor(rank / cap), F.lit(n - 1)).cast("int").alias("node"))
+    the rest (it is bounded by time only). Ranks come from counts of time buckets, so no task sees more than a bucket."""
+    span = state.agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
+    if span.lo is None:
+        return state.select("id", "us", F.lit(0).alias("node"))
+    width = (span.hi - span.lo) // BUCKETS + 1
+    b = state.select("id", "us", F.expr(f"({span.hi}L - us) div {width}L").alias("bucket"))
+    before = b.groupBy("bucket").count().withColumn("before", F.coalesce(F.sum("count").over(W.orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))).drop("count")
+    rank = F.col("before") + F.row_number().over(W.partitionBy("bucket").orderBy(F.col("us").desc(), F.col("id").desc())) - 1
+    return b.join(before, "bucket").select("id", "us", F.least(F.floor(rank / cap), F.lit(n - 1)).cast("int").alias("node"))
 
 
 def spread(placed: DataFrame, node: str = "node") -> DataFrame:
@@ -44,5 +50,8 @@ def spread(placed: DataFrame, node: str = "node") -> DataFrame:
 def rate_step(rows: DataFrame, factor: int = 2) -> DataFrame:
     """The second half of the time span runs ``factor`` times faster."""
     span = rows.agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
-    mid = (span.lo + span.hi) // 2
+    return rows if span.lo is None else step_at(rows, (span.lo + span.hi) // 2, factor)
+
+
+def step_at(rows: DataFrame, mid: int, factor: int = 2) -> DataFrame:
     return rows.withColumn("us", F.when(F.col("us") > mid, F.lit(mid) + F.expr(f"(us - {mid}L) div {factor}L")).otherwise(F.col("us")))

@@ -12,7 +12,8 @@ from ringjoin.model import JoinGraph, Stream, default_orders, floor_div
 from ringjoin.ring_join import RingSpec, extend, fan_out, finish, in_band, with_cell
 from ringjoin.window_join import by_driver, pair_band
 
-BROADCAST_ROWS = 200_000
+BROADCAST_BYTES = 8 << 20  # of fixed-width rows
+SPREAD = 7919  # fixed value: deals segments to nodes
 
 
 def _all(conditions):
@@ -73,16 +74,20 @@ def slice_chain(streams: Sequence[Stream], graph: JoinGraph, n: int) -> DataFram
     return finish(reduce(DataFrame.unionByName, [o.select(*names) for o in out]), m, graph, ["forced_order"])
 
 
-def broadcast_probe(streams: Sequence[Stream], graph: JoinGraph, driver_rows: int = BROADCAST_ROWS) -> DataFrame:
-    """Drivers and partials go to all nodes at once (a barrier after each step). Only while the drivers are few: their number is
-    checked, beyond it the branch falls back to cells."""
+def broadcast_probe(streams: Sequence[Stream], graph: JoinGraph, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """Drivers, and after each step their partials, go to all nodes at once; a step begins when the last one has ended (its rows are
+    counted, which is the barrier). Only while what goes round is small: its rows times the width of a row are checked before each step,
+    beyond the bound the step falls back to cells."""
     m, out = len(streams), []
     orders = default_orders(graph, [s.window for s in streams])
     for d in range(m):
-        few = streams[d].rows.limit(driver_rows + 1).count() <= driver_rows
         rows, present = streams[d].prefixed(d), [d]
-        for step, i in enumerate(orders[d]):
-            if few and not step:
+        for i in orders[d]:
+            width = rows.schema.jsonValue()["fields"]
+            wide = [f for f in width if not isinstance(f["type"], str) or f["type"] in ("string", "binary")]
+            most = most_bytes // (16 * max(len(width), 1))
+            few = not wide and rows.limit(most + 1).count() <= most
+            if few:
                 rows = streams[i].prefixed(i).join(F.broadcast(rows), _all([in_band(d, i, streams[i].window), *graph.between(i, present)]))
             else:
                 rows = extend(rows, streams[i], i, d, present, graph, RingSpec.equal(1, m))
@@ -112,14 +117,13 @@ def master_segment(streams: Sequence[Stream], graph: JoinGraph, length: int, mas
     return finish(rows, m, graph)
 
 
-def placement(segment, copies: int, nodes: int):
+def placement(segment: int, copies: int, nodes: int) -> list[int]:
     """Nodes that hold a segment: ``copies`` successive ones from a hash of its number."""
-    base = F.pmod(F.xxhash64(segment), F.lit(nodes))
-    return F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda k: F.pmod(base + k, F.lit(nodes)).cast("int"))
+    return [(segment * SPREAD + k) % nodes for k in range(copies)]
 
 
 def greedy_cover(needed: dict[int, list[int]], load: dict[int, int]) -> dict[int, int]:
-    """Segment -> node: nodes are taken by most uncovered segments for their load, ties to the smaller number."""
+    """Segment -> node: nodes are taken by most uncovered segments for their load, ties to the smaller number. Adds to ``load``."""
     left, chosen = dict(needed), {}
     while left:
         gain: dict[int, list[int]] = {}
@@ -134,23 +138,51 @@ def greedy_cover(needed: dict[int, list[int]], load: dict[int, int]) -> dict[int
     return chosen
 
 
-def cover_routes(spark, lo: int, hi: int, back: int, copies: int, nodes: int, enforce: bool = True) -> DataFrame:
-    """``(driver_segment, segment, node)``: for every driver segment the one node that answers for each live segment. Metadata only."""
+def covers(lo: int, hi: int, back: int, copies: int, nodes: int, enforce: bool = True):
+    """Segments in order of time, the nodes' load carried along: yields ``(segment, nodes that store it, {live segment: node that answers})``.
+
+    With ``enforce`` a segment has its copies by hash. Else its rows stay where their own probes go, on the nodes of the cover before: then
+    fewer and fewer nodes hold anything that later covers may choose from."""
+    load: dict[int, int] = {}
+    held = {s: placement(s, copies, nodes) for s in range(lo - back, lo + 1)}
+    last: list[int] = []
+    for d in range(lo, hi + 1):
+        held[d] = placement(d, copies, nodes) if enforce or not last else last
+        chosen = greedy_cover({s: held[s] for s in range(d - back, d + 1)}, load)
+        last = sorted(set(chosen.values()))
+        yield d, held[d], chosen
+        del held[d - back]
+
 
-    def route(batches):
+def cover_plan(spark, lo: int, hi: int, back: int, copies: int, nodes: int, enforce: bool = True) -> tuple[DataFrame, DataFrame]:
+    """``(segment, node)`` of what is stored where, and ``(driver_segment, segment, node)``: for every driver segment the one node that
+    answers for each live segment. Metadata only, made in one pass in order of time: a row for each segment and copy."""
+
+    def plan(batches):
         import pandas as pd
 
-        for b in batches:
+        for _ in batches:
             out = []
-            for d, segments, held in zip(b["driver_segment"], b["segments"], b["held"], strict=True):
-                needed = {int(s): ([int(x) for x in h] if enforce else [0]) for s, h in zip(segments, held, strict=True)}
-                out += [(d, s, n) for s, n in greedy_cover(needed, {}).items()]
-            yield pd.DataFrame(out, columns=["driver_segment", "segment", "node"])
+            for d, held, chosen in covers(lo, hi, back, copies, nodes, enforce):
+                out += [(-1, d, n) for n in held]
+                out += [(d - lo, s, n) for s, n in chosen.items()]
+                if len(out) >= 10_000:
+                    yield pd.DataFrame(out, columns=["turn", "segment", "node"])
+                    out = []
+            yield pd.DataFrame(out, columns=["turn", "segment", "node"])
+
+    every = spark.range(1).coalesce(1).mapInPandas(plan, "turn long, segment long, node int")
+    return every.where("turn < 0").select("segment", "node"), every.where("turn >= 0").select((F.col("turn") + lo).alias("driver_segment"), "segment", "node")
 
-    ids = spark.range(lo, hi + 1).select(F.col("id").alias("driver_segment"))
-    ids = ids.withColumn("segments", F.sequence(F.col("driver_segment") - back, "driver_segment"))
-    ids = ids.withColumn("held", F.transform("segments", lambda s: placement(s, copies, nodes)))
-    return ids.mapInPandas(route, "driver_segment long, segment long, node int")
+
+def segment_span(streams: Sequence[Stream], length: int) -> tuple[int, int]:
+    span = reduce(DataFrame.unionByName, [s.rows.select("us") for s in streams]).agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
+    return (span.lo // length, span.hi // length) if span.lo is not None else (0, -1)
+
+
+def stored_segments(stream: Stream, i: int, held: DataFrame, length: int) -> DataFrame:
+    """A stream's rows, one for each node that stores their segment."""
+    return with_cell(stream.prefixed(i), f"s{i}_us", length, "segment").join(held, "segment")
 
 
 def cover_routing(streams: Sequence[Stream], graph: JoinGraph, length: int, copies: int, nodes: int, enforce: bool = True) -> DataFrame:
@@ -159,23 +191,21 @@ def cover_routing(streams: Sequence[Stream], graph: JoinGraph, length: int, copi
     if nodes < 2 * copies:
         raise ValueError("needs at least twice as many nodes as copies")
     spark, m = streams[0].rows.sparkSession, len(streams)
-    span = reduce(DataFrame.unionByName, [s.rows.select("us") for s in streams]).agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
-    lo, hi = (span.lo // length, span.hi // length) if span.lo is not None else (0, -1)
+    lo, hi = segment_span(streams, length)
     orders = default_orders(graph, [s.window for s in streams])
+    plans = [cover_plan(spark, lo, hi, -(-s.window // length), copies, nodes, enforce) for s in streams]
+    stored = [stored_segments(s, i, plans[i][0], length) for i, s in enumerate(streams)]
     out = []
     for d in range(m):
         rows, present = with_cell(streams[d].prefixed(d), f"s{d}_us", length, "driver_segment"), [d]
         for i in orders[d]:
-            routes = cover_routes(spark, lo, hi, -(-streams[i].window // length), copies, nodes, enforce)
-            stored = with_cell(streams[i].prefixed(i), f"s{i}_us", length, "segment")
-            stored = stored.withColumn("node", F.explode(placement(F.col("segment"), copies, nodes) if enforce else F.array(F.lit(0))))
-            sent = rows.join(routes, "driver_segment")
-            on = [sent["segment"] == stored["segment"], sent["node"] == stored["node"], in_band(d, i, streams[i].window), *graph.between(i, present)]
-            rows = sent.join(stored, _all(on)).drop("segment", "node")
+            sent = rows.join(plans[i][1], "driver_segment")
+            on = [sent["segment"] == stored[i]["segment"], sent["node"] == stored[i]["node"], in_band(d, i, streams[i].window), *graph.between(i, present)]
+            rows = sent.join(stored[i], _all(on)).drop("segment", "node")
             present.append(i)
         out.append(rows)
     names = [c for i, s in enumerate(streams) for c in s.prefixed(i).columns]
     return finish(reduce(DataFrame.unionByName, [o.select(*names) for o in out]), m, graph)
 
 
-__all__ = ["binary_tree", "broadcast_probe", "centralised", "cover_routing", "fan_out", "hash_partitioned", "master_segment", "slice_chain"]
+__all__ = ["binary_tree", "broadcast_probe", "centralised", "cover_plan", "cover_routing", "covers", "fan_out", "hash_partitioned", "master_segment", "slice_chain"]

@@ -74,13 +74,3 @@ def grid(spark, size: float, chances: Sequence[float], longest: int, t: Times =
     central_s = t.insert + t.purge + t.join * (size + size * s * size)
     ring_s = central_s + t.xfer * n * (1 + size * s)
     return rows.select("s", "n", (central_s * 1e6).alias("central_us"), (ring_s * 1e6).alias("ring_us"), (ring_s / central_s).alias("ratio"), (1 + t.xfer * n / (size * t.join)).alias("ratio_equal"), (1 / ring_s).alias("service"), (n / ring_s).alias("pipelined"))
-
-
-def master_segment_copies(window: float, master_window: float, length: float) -> float:
-    return 1 + (window + master_window) / length
-
-
-def state_size(method: str, sizes: Sequence[float], windows: Sequence[float], length: float = 1.0, copies: int = 1) -> float:
-    if method == "master_segment":
-        return sizes[0] + sum(k * master_segment_copies(w, windows[0], length) for k, w in zip(sizes[1:], windows[1:], strict=True))
-    return sum(sizes) * (copies if method == "cover_routing" else 1)

@@ -7,9 +7,9 @@ from functools import reduce
 
 from pyspark.sql import DataFrame, Window as W, functions as F
 
-from ringjoin.baselines.methods import slave_segments
-from ringjoin.model import JoinGraph, RingSpec, Stream, floor_div
-from ringjoin.ring_join import fan_out, in_band, with_cell
+from ringjoin.baselines.methods import cover_plan, segment_span, slave_segments, stored_segments
+from ringjoin.model import JoinGraph, RingSpec, Stream, default_orders, floor_div
+from ringjoin.ring_join import extend, fan_out, in_band, partials_by_step, with_cell
 
 
 def time_grid(streams: Sequence[Stream], step: int) -> DataFrame:
@@ -18,41 +18,49 @@ def time_grid(streams: Sequence[Stream], step: int) -> DataFrame:
     return streams[0].rows.sparkSession.range(lo, hi + 1, step).select(F.col("id").alias("t"))
 
 
-def state_tuples(streams: Sequence[Stream], step: int, method: str = "ring", length: int = 0, copies: int = 1, master: int = 0) -> DataFrame:
-    """``(t, state)``: tuples held at sample times, copies counted. The grid points that hold a row follow by arithmetic: rows are
+def stored_rows(streams: Sequence[Stream], method: str = "ring", length: int = 0, copies: int = 1, nodes: int = 0, master: int = 0, ring: RingSpec | None = None, enforce: bool = True) -> DataFrame:
+    """``(no, id, us, unit, node)``: a row for every tuple and place that a method stores it at, taken from what the method itself joins.
+    The unit is what is placed as a whole: a cell of a stream, a segment of all streams, a segment of a stream."""
+    parts = []
+    lo, hi = segment_span(streams, length) if method == "cover_routing" else (0, 0)
+    for i, s in enumerate(streams):
+        if method == "ring":
+            spec = ring or RingSpec.equal(1, len(streams))
+            rows = with_cell(s.prefixed(i), f"s{i}_us", spec.cell_width(i, s.window), "unit").withColumn("node", F.pmod("unit", F.lit(spec.lengths[i] + 1)))
+        elif method == "master_segment":
+            rows = slave_segments(s, i, streams[master].window, length) if i != master else with_cell(s.prefixed(i), f"s{i}_us", length, "segment")
+            rows = rows.withColumnRenamed("segment", "unit").withColumn("node", F.pmod("unit", F.lit(max(nodes, 1))))
+        else:
+            held, _ = cover_plan(s.rows.sparkSession, lo, hi, -(-s.window // length), copies, nodes, enforce)
+            rows = stored_segments(s, i, held, length).withColumnRenamed("segment", "unit")
+        parts.append(rows.select(F.lit(i).alias("no"), F.col(f"s{i}_id").alias("id"), F.col(f"s{i}_us").alias("us"), "unit", F.col("node").cast("int").alias("node")))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def state_tuples(streams: Sequence[Stream], step: int, method: str = "ring", **kw) -> DataFrame:
+    """``(t, state)``: tuples held at sample times, as stored. The grid points that hold a row follow by arithmetic: rows are
     spread over their own grid points only."""
     grid = time_grid(streams, step)
     lo = grid.agg(F.min("t").alias("lo"), F.max("t").alias("hi")).first()
     if lo.lo is None:
         return grid.select("t", F.lit(0).cast("long").alias("state"))
-    held = []
-    for i, s in enumerate(streams):
-        rows, until, weight = s.rows.select(F.col("us").alias("born")), F.lit(s.window), 1
-        if method == "cover_routing":
-            weight = copies
-        if method == "master_segment" and i != master:
-            rows = slave_segments(s, i, streams[master].window, length).select(F.col(f"s{i}_us").alias("born"))
-        first = F.expr(f"({lo.lo}L + ((born - {lo.lo}L + {step - 1}L) div {step}L) * {step}L)")
-        rows = rows.withColumn("first", first).withColumn("last", F.least(F.col("born") + until - 1, F.lit(lo.hi)))
-        rows = rows.where("first <= last").select(F.explode(F.sequence("first", "last", F.lit(step))).alias("t"), F.lit(weight).alias("w"))
-        held.append(rows)
-    per = reduce(DataFrame.unionByName, held).groupBy("t").agg(F.sum("w").alias("state"))
+    until = F.element_at(F.array(*[F.lit(s.window) for s in streams]), F.col("no") + 1)
+    rows = stored_rows(streams, method, **kw)
+    first = F.expr(f"({lo.lo}L + ((us - {lo.lo}L + {step - 1}L) div {step}L) * {step}L)")
+    rows = rows.withColumn("first", first).withColumn("last", F.least(F.col("us") + until - 1, F.lit(lo.hi))).where("first <= last")
+    per = rows.select(F.explode(F.sequence("first", "last", F.lit(step))).alias("t")).groupBy("t").agg(F.count("*").alias("state"))
     return grid.join(per, "t", "left").select("t", F.coalesce("state", F.lit(0)).cast("long").alias("state"))
 
 
-def duplication(streams: Sequence[Stream], method: str = "ring", length: int = 0, copies: int = 1, master: int = 0) -> DataFrame:
+def duplication(streams: Sequence[Stream], method: str = "ring", **kw) -> DataFrame:
     """``(stored, tuples, factor)``: stored over different tuples."""
-    parts = []
-    for i, s in enumerate(streams):
-        if method == "master_segment" and i != master:
-            rows = slave_segments(s, i, streams[master].window, length).select(F.lit(i).alias("no"), F.col(f"s{i}_id").alias("id"), F.lit(1).alias("w"))
-        elif method == "ring":
-            rows = with_cell(s.prefixed(i), f"s{i}_us", s.window).select(F.lit(i).alias("no"), F.col(f"s{i}_id").alias("id"), F.lit(1).alias("w"))
-        else:
-            rows = s.rows.select(F.lit(i).alias("no"), "id", F.lit(copies if method == "cover_routing" else 1).alias("w"))
-        parts.append(rows.groupBy("no", "id").agg(F.sum("w").alias("w")))
-    every = reduce(DataFrame.unionByName, parts)
-    return every.agg(F.sum("w").alias("stored"), F.count("*").alias("tuples")).select("stored", "tuples", (F.col("stored") / F.col("tuples")).alias("factor"))
+    per = stored_rows(streams, method, **kw).groupBy("no", "id").agg(F.count("*").alias("w"))
+    return per.agg(F.sum("w").alias("stored"), F.count("*").alias("tuples")).select("stored", "tuples", (F.col("stored") / F.col("tuples")).alias("factor"))
+
+
+def placed_load(streams: Sequence[Stream], method: str = "ring", **kw) -> DataFrame:
+    """``(node, rows)`` as stored."""
+    return stored_rows(streams, method, **kw).groupBy("node").agg(F.count("*").alias("rows"))
 
 
 def theta_calls(streams: Sequence[Stream], driver: int, other: int, ring: RingSpec) -> DataFrame:
@@ -98,18 +106,47 @@ def summary(found: DataFrame) -> DataFrame:
     return found.agg(F.count("*").alias("rows")).crossJoin(found.distinct().agg(F.count("*").alias("different"))).select("rows", "different", (F.col("rows") - F.col("different")).alias("redundant"))
 
 
-def counters(streams: Sequence[Stream], graph: JoinGraph, n: int, length: int, copies: int) -> DataFrame:
-    """The qualitative comparison of the three methods, one row each, with a number behind every property."""
-    def row(name: str, messages: DataFrame, metadata: int, state: DataFrame) -> DataFrame:
-        return messages.crossJoin(state.select("factor")).select(F.lit(name).alias("method"), "messages", F.lit(metadata).cast("long").alias("metadata_rows"), F.round("factor", 6).alias("state_copies"))
-
-    from ringjoin.ring_join import partials_by_step
-
-    ring_msgs = partials_by_step(streams, graph, n).agg(F.sum("carried").alias("messages"))
-    atr = duplication(streams, "master_segment", length)
-    span = time_grid(streams, length).count()
-    ctr_msgs = partials_by_step(streams, graph, RingSpec(tuple(-(-s.window // length) + 1 for s in streams))).agg(F.sum("carried").alias("messages"))
-    return row("ring", ring_msgs, 0, duplication(streams)).union(row("master_segment", atr.select(F.col("stored").alias("messages")), 0, atr)).union(row("cover_routing", ctr_msgs, span * copies * len(streams), duplication(streams, "cover_routing", copies=copies)))
-
-
-__all__ = ["counters", "duplication", "floor_div", "hops", "queue_latency", "state_tuples", "summary", "theta_calls", "time_grid"]
+def cover_messages(streams: Sequence[Stream], graph: JoinGraph, length: int, copies: int, nodes: int) -> DataFrame:
+    """``(messages)``: every driver and partial goes to each different node of its cover once."""
+    orders = default_orders(graph, [s.window for s in streams])
+    lo, hi = segment_span(streams, length)
+    out, ring = [], RingSpec.equal(1, len(streams))
+    for d in range(len(streams)):
+        rows, present = streams[d].prefixed(d), [d]
+        for i in orders[d]:
+            _, routes = cover_plan(streams[0].rows.sparkSession, lo, hi, -(-streams[i].window // length), copies, nodes)
+            visits = routes.groupBy("driver_segment").agg(F.countDistinct("node").alias("visits"))
+            out.append(with_cell(rows, f"s{d}_us", length, "driver_segment").groupBy("driver_segment").count().join(visits, "driver_segment").agg(F.sum(F.col("count") * F.col("visits")).alias("messages")))
+            rows = extend(rows, streams[i], i, d, present, graph, ring)
+            present.append(i)
+    return reduce(DataFrame.unionByName, out).agg(F.sum("messages").alias("messages"))
+
+
+def counters(streams: Sequence[Stream], graph: JoinGraph, n: int, length: int, copies: int, nodes: int) -> DataFrame:
+    """The qualitative comparison of the three methods, one row each, with a counted number behind every property: messages, rows of routing
+    metadata, copies of state, stored copies that must not answer (suppressed), the largest unit of placement, and rows that change node when a
+    node is added (of the ring at half time; the others name no way)."""
+    from ringjoin.adapt import moved_rows
+
+    lo, hi = segment_span(streams, length)
+    held, routes = cover_plan(streams[0].rows.sparkSession, lo, hi, -(-streams[0].window // length), copies, nodes)
+    methods = {"ring": {"ring": RingSpec.equal(n, len(streams))}, "master_segment": {"length": length}, "cover_routing": {"length": length, "copies": copies, "nodes": nodes}}
+    messages = {"ring": partials_by_step(streams, graph, n).agg(F.sum("carried").alias("messages")), "cover_routing": cover_messages(streams, graph, length, copies, nodes)}
+    none = streams[0].rows.sparkSession.range(1).select(F.lit(0).cast("long").alias("x"))
+    metadata = {"cover_routing": held.agg((F.count("*") * len(streams)).alias("h")).crossJoin(routes.agg((F.count("*") * len(streams)).alias("r"))).select((F.col("h") + F.col("r")).alias("x"))}
+    at = (lo + hi) // 2 * length
+    moved = reduce(DataFrame.unionByName, [moved_rows(s.rows, s.window, n, n + 1, at) for s in streams]).agg(F.sum("moves").alias("rows_moved"))
+    out = []
+    for name, kw in methods.items():
+        rows = stored_rows(streams, name, **kw)
+        per = rows.groupBy("no", "id").agg(F.count("*").alias("w")).agg(F.sum("w").alias("stored"), F.count("*").alias("tuples"))
+        unit = rows.groupBy(*(["unit"] if name == "master_segment" else ["no", "unit"]), "node").count().agg(F.max("count").alias("largest_unit"))
+        one = per.crossJoin(unit).crossJoin(metadata.get(name, none).withColumnRenamed("x", "metadata_rows"))
+        one = one.crossJoin(messages[name]) if name in messages else one.withColumn("messages", F.col("stored"))
+        one = one.crossJoin(moved) if name == "ring" else one.withColumn("rows_moved", F.lit(None).cast("long"))
+        suppressed = F.col("stored") - F.col("tuples") if name == "cover_routing" else F.lit(0)
+        out.append(one.select(F.lit(name).alias("method"), "messages", "metadata_rows", F.round(F.col("stored") / F.col("tuples"), 6).alias("state_copies"), suppressed.cast("long").alias("suppressed"), "largest_unit", "rows_moved"))
+    return reduce(DataFrame.unionByName, out)
+
+
+__all__ = ["counters", "cover_messages", "duplication", "floor_div", "hops", "placed_load", "queue_latency", "state_tuples", "stored_rows", "summary", "theta_calls", "time_grid"]

@@ -40,20 +40,20 @@ def pixel_l1_arrow(a: pa.Array, b: pa.Array) -> pa.Array:
     return pa.array(np.abs(x - y).sum(axis=1), pa.int64())
 
 
-def block_sums(pixels: Column | str, blocks: int, size: int) -> Column:
-    """Sums over blocks of an image: |sum a - sum b| over blocks never exceeds the distance, so it may reject early without a false drop."""
-    return F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda k: F.aggregate(F.slice(pixels, k * size + 1, F.lit(size)), F.lit(0).cast("long"), lambda s, x: s + x.cast("long")))
-
-
-def images_within(most: int, early: bool = True) -> Edge:
-    def make(a: str, b: str) -> Column:
-        exact = pixel_l1(F.col(f"{a}pixels"), F.col(f"{b}pixels")) <= most
-        if not early:
-            return exact
-        low = F.aggregate(F.zip_with(f"{a}sums", f"{b}sums", lambda x, y: F.abs(x - y)), F.lit(0).cast("long"), lambda s, x: s + x)
-        return F.when(low > most, F.lit(False)).otherwise(exact)
-
-    return Edge(0, 1, "", make)
+def tiled_l1(tiles: int, at_once: int = 1 << 25):
+    """Distance of two images that are bases repeated ``tiles`` times, at full size: a batch is unrolled a bounded number of bytes at a time."""
+
+    @F.arrow_udf(T.LongType())
+    def distance(a: pa.Array, b: pa.Array) -> pa.Array:
+        n = len(a)
+        if not n:
+            return pa.array([], pa.int64())
+        x, y = (v.flatten().to_numpy().astype(np.int16).reshape(n, -1) for v in (a, b))
+        rows = max(1, at_once // max(x.shape[1] * tiles, 1))
+        out = [np.abs(np.tile(x[i : i + rows], tiles) - np.tile(y[i : i + rows], tiles)).sum(axis=1, dtype=np.int64) for i in range(0, n, rows)]
+        return pa.array(np.concatenate(out), pa.int64())
+
+    return distance
 
 
 def jaccard(a: Column | str, b: Column | str) -> Column:

@@ -4,6 +4,9 @@ A driver at time t meets the states of the others in the cells that its windows
 for each cell, and after each step the partial results go on to the cells of the next stream. On Spark a cell is the shuffle key
 of an equi-join, the window band and the join condition are its residual. One branch for each driver stream, each with its own
 probe order; the branches are disjoint, their union is the result.
+
+What goes round is ids, times and what conditions read: wide columns (texts, bytes, arrays) that are only wanted in the result are joined to it
+last. A cell with more rows than ``most`` is split disjointly; only its probes are copied, to each part.
 """
 
 from __future__ import annotations
@@ -32,23 +35,50 @@ def in_band(driver: int, other: int, window: int) -> Column:
     return before & (t - u < window)
 
 
-def extend(partial: DataFrame, state: Stream, i: int, driver: int, present: Sequence[int], graph: JoinGraph, ring: RingSpec) -> DataFrame:
+def split_cells(left: DataFrame, right: DataFrame, row_id: str, most: int) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Both sides with a ``part``: cells of the state with more than ``most`` rows are dealt over parts, a probe visits all of its cell's."""
+    hot = right.groupBy("cell").count().where(F.col("count") > most).select("cell", F.ceil(F.col("count") / most).cast("int").alias("parts"))
+    parts = F.coalesce("parts", F.lit(1))
+    left = left.join(hot, "cell", "left").withColumn("part", F.explode(F.sequence(F.lit(0), parts - 1))).drop("parts")
+    right = right.join(hot, "cell", "left").withColumn("part", F.pmod(F.xxhash64(row_id), parts).cast("int")).drop("parts")
+    return left, right, ["cell", "part"]
+
+
+def extend(partial: DataFrame, state: Stream, i: int, driver: int, present: Sequence[int], graph: JoinGraph, ring: RingSpec, most: int | None = None) -> DataFrame:
     """One probe step: partials meet the state of stream ``i`` in its cells."""
     width = ring.cell_width(i, state.window)
     left = fan_out(partial, f"s{driver}_us", state.window, width)
     right = with_cell(state.prefixed(i), f"s{i}_us", width)
-    residual = reduce(lambda a, b: a & b, [in_band(driver, i, state.window), *graph.between(i, present)])
-    return left.join(right, (left["cell"] == right["cell"]) & residual).drop("cell")
+    keys = ["cell"]
+    if most:
+        left, right, keys = split_cells(left, right, f"s{i}_id", most)
+    residual = reduce(lambda a, b: a & b, [*[left[k] == right[k] for k in keys], in_band(driver, i, state.window), *graph.between(i, present)])
+    return left.join(right, residual).drop(*keys)
 
 
-def branch(streams: Sequence[Stream], driver: int, order: Sequence[int], graph: JoinGraph, ring: RingSpec) -> DataFrame:
+def branch(streams: Sequence[Stream], driver: int, order: Sequence[int], graph: JoinGraph, ring: RingSpec, most: int | None = None) -> DataFrame:
     out, present = streams[driver].prefixed(driver), [driver]
     for i in order:
-        out = extend(out, streams[i], i, driver, present, graph, ring)
+        out = extend(out, streams[i], i, driver, present, graph, ring, most)
         present.append(i)
     return out
 
 
+def wide_and_unread(streams: Sequence[Stream], graph: JoinGraph, keep: Sequence[str]) -> dict[int, list[str]]:
+    """Columns of ``keep`` by stream that need not go round: not of a fixed width, and read by no condition (conditions that are functions may
+    read anything)."""
+    if graph.whole or any(e.make for e in graph.edges):
+        return {}
+    out: dict[int, list[str]] = {}
+    for i, s in enumerate(streams):
+        for f in s.rows.schema.fields:
+            wide = f.dataType.typeName() in ("string", "binary", "array", "map", "struct", "variant")
+            read = any((e.i == i and f"{{i}}{f.name}" in e.text) or (e.j == i and f"{{j}}{f.name}" in e.text) for e in graph.edges)
+            if wide and not read and f"s{i}_{f.name}" in keep:
+                out.setdefault(i, []).append(f.name)
+    return out
+
+
 def finish(rows: DataFrame, m: int, graph: JoinGraph, keep: Sequence[str] = ()) -> DataFrame:
     if graph.whole:
         rows = rows.where(graph.whole())
@@ -56,15 +86,23 @@ def finish(rows: DataFrame, m: int, graph: JoinGraph, keep: Sequence[str] = ())
     return rows.select(*[F.col(f"s{i}_id").alias(f"id_{i}") for i in range(m)], out.alias("out_us"), *keep)
 
 
-def ring_join(streams: Sequence[Stream], graph: JoinGraph, ring: RingSpec | int, orders: ProbeOrders | None = None, keep: Sequence[str] = (), drivers: Sequence[int] | None = None) -> DataFrame:
+def ring_join(streams: Sequence[Stream], graph: JoinGraph, ring: RingSpec | int, orders: ProbeOrders | None = None, keep: Sequence[str] = (), drivers: Sequence[int] | None = None, most: int | None = None) -> DataFrame:
     """All combinations whose members are younger than their windows at the time of the last one and satisfy the graph:
-    ``(id_0 .. id_m, out_us, *keep)``; ``keep`` names prefixed payload columns, ``drivers`` restricts to their branches."""
+    ``(id_0 .. id_m, out_us, *keep)``; ``keep`` names prefixed payload columns, ``drivers`` restricts to their branches, ``most`` splits
+    larger cells. Ids of a stream with late columns must be its own (one row for each)."""
     m = len(streams)
     ring = RingSpec.equal(ring, m) if isinstance(ring, int) else ring
     orders = orders or default_orders(graph, [s.window for s in streams])
+    late = wide_and_unread(streams, graph, keep)
+    whole = list(streams)
+    streams = [Stream(s.name, s.rows.drop(*late.get(i, [])), s.window) for i, s in enumerate(streams)]
     columns = [c for i, s in enumerate(streams) for c in s.prefixed(i).columns]
-    branches = [branch(streams, d, orders[d], graph, ring).select(*columns) for d in (range(m) if drivers is None else drivers)]
-    return finish(reduce(DataFrame.unionByName, branches), m, graph, keep)
+    branches = [branch(streams, d, orders[d], graph, ring, most).select(*columns) for d in (range(m) if drivers is None else drivers)]
+    now = [c for c in keep if c in columns]
+    out = finish(reduce(DataFrame.unionByName, branches), m, graph, now)
+    for i, names in late.items():
+        out = out.join(whole[i].rows.select(F.col("id").alias(f"id_{i}"), *[F.col(c).alias(f"s{i}_{c}") for c in names]), f"id_{i}")
+    return out.select(*[f"id_{i}" for i in range(m)], "out_us", *keep)
 
 
 def partials_by_step(streams: Sequence[Stream], graph: JoinGraph, ring: RingSpec | int, orders: ProbeOrders | None = None) -> DataFrame:

@@ -2,18 +2,23 @@
 
 from __future__ import annotations
 
-import uuid
+import time
 from contextlib import contextmanager
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from ringjoin.model import HOUR, JoinGraph, RingSpec
+from ringjoin import adapt, balance
+from ringjoin.baselines import methods as B
+from ringjoin.model import HOUR, JoinGraph, RingSpec, Stream
 from ringjoin.operators.surface import shared
+from ringjoin.ring_join import ring_join
 from ringjoin.sources.poisson import PoissonSource
 from ringjoin.sources.tables import KINDS, micros
 from ringjoin.streaming.stream_ring import batch_state, chain, replay, slice_state, split
 from ringjoin.window_join import mwj_sql
 from ringjoin.sources.tables import event_sql
+from ringjoin.workloads import E2, paced
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -45,12 +50,21 @@ def settings(spark: SparkSession, **values: str):
 
 
 def drain(rows: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a stream over all its input into a memory table."""
-    spark, name = rows.sparkSession, f"sink_{uuid.uuid4().hex}"
+    """Runs a stream over all its input into Parquet, a folder for each batch (a batch that runs again replaces its own); of a stream that gives
+    its complete result each time, the last one."""
+    spark, out, last = rows.sparkSession, shared(rows.sparkSession, "sink"), []
+
+    def handle(batch: DataFrame, no: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={no}")
+        last[:] = [no]
+
     with settings(spark, spark__sql__shuffle__partitions=str(PARTITIONS)):
-        q = rows.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared(spark, "offsets")).trigger(availableNow=True).start()
-        q.awaitTermination()
-    return spark.table(name)
+        rows.writeStream.foreachBatch(handle).outputMode(mode).option("checkpointLocation", shared(spark, "offsets")).trigger(availableNow=True).start().awaitTermination()
+    if not last:
+        return spark.createDataFrame([], rows.schema)
+    if mode == "complete":
+        return spark.read.schema(rows.schema).parquet(f"{out}/batch={last[0]}")
+    return spark.read.schema(rows.schema).option("basePath", out).parquet(f"{out}/batch=*").select(*rows.columns)
 
 
 def event_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -118,6 +132,77 @@ def st_slice_state(spark, sf_dir):
         return drain(slice_state(event_replay(spark, sf_dir, 3).select("id", "us", "ts", "kind"), KINDS, HOUR))
 
 
+# --- response latency as measured: results leave (are written) so long after their drivers were read
+
+METHODS = {
+    "ring_2": lambda x: ring_join(x, E2, 2),
+    "ring_6": lambda x: ring_join(x, E2, 6),
+    "master_segment": lambda x: B.master_segment(x, E2, x[0].window),
+    "cover_routing_2": lambda x: B.cover_routing(x, E2, x[0].window, 2, 4),
+    "cover_routing_4": lambda x: B.cover_routing(x, E2, x[0].window, 4, 8),
+    "adaptive_off": lambda x: adapt.adaptive_ring(x, E2, 4 * x[0].window, [adapt.layout(s.rows, s.window, 4 * s.window, 4) for s in x]),
+    "adaptive_on": lambda x: adapt.adaptive_ring(x, E2, 4 * x[0].window, [adapt.layout(s.rows, s.window, 4 * s.window, 4, 2) for s in x]),
+}
+
+
+def timed(spark: SparkSession, sf_dir: str, name: str, batches: int = 3, window: int = HOUR, step: bool = False) -> DataFrame:
+    """``(batch, read_us, sent_us, drivers, results)`` of a method run by micro-batches: a batch's rows are drivers, what it meets is read from
+    the rows of the batches before. ``step`` doubles the rates half way."""
+    rows = event_rows(spark, sf_dir).where(F.col("kind").isin(*KINDS)).select("id", "us", "kind")
+    at, state, log = (shared(spark, x) for x in ("replay", "state", "log"))
+    split(balance.rate_step(rows) if step else rows, batches, at)
+
+    def handle(batch: DataFrame, no: int) -> None:
+        read = time.time_ns() // 1000
+        batch.write.mode("overwrite").parquet(f"{state}/batch={no}")
+        span = batch.agg(F.min("us").alias("lo"), F.count("*").alias("n")).first()
+        if not span.n:
+            return
+        live = spark.read.schema(T.StructType([*rows.schema.fields, T.StructField("batch", T.IntegerType())])).option("basePath", state).parquet(state).where((F.col("batch") <= no) & (F.col("us") > span.lo - window))
+        streams = [Stream(k, live.where(F.col("kind") == k).select("id", "us"), window) for k in KINDS]
+        found = METHODS[name](streams).where(F.col("out_us") >= span.lo)
+        found.write.mode("overwrite").parquet(f"{log}/results/batch={no}")
+        results = spark.read.parquet(f"{log}/results/batch={no}").count()
+        done = spark.createDataFrame([(no, read, time.time_ns() // 1000, span.n, results)], "batch long, read_us long, sent_us long, drivers long, results long")
+        done.write.mode("overwrite").parquet(f"{log}/times/no={no}")
+
+    with settings(spark, spark__sql__shuffle__partitions=str(PARTITIONS)):
+        replay(spark, at, 1, rows.schema).writeStream.foreachBatch(handle).option("checkpointLocation", shared(spark, "offsets")).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{log}/times").drop("no")
+
+
+def _timed_all(spark, sf_dir, names, **kw) -> DataFrame:
+    (window,) = paced(spark, sf_dir, HOUR)
+    return reduce(DataFrame.unionByName, [timed(spark, sf_dir, n, window=window, **kw).withColumn("method", F.lit(n)) for n in names])
+
+
+def _latency(times: DataFrame) -> DataFrame:
+    spent = (F.col("sent_us") - F.col("read_us")) / 1e6
+    return times.groupBy("method").agg(F.count("*").alias("batches"), F.sum("drivers").alias("drivers"), F.sum("results").alias("results"), (F.sum(spent * F.col("results")) / F.sum("results")).alias("mean_s"), F.max(spent).alias("most_s"), F.stddev_pop(spent).alias("deviation_s"), (F.sum("results") / F.sum(spent)).alias("results_per_s"))
+
+
+E12 = ("ring_2", "ring_6", "master_segment", "cover_routing_2", "cover_routing_4")
+
+
+@query("measured_latency")
+def measured_latency(spark, sf_dir):
+    """Experiments 1 and 2: response latency and output rate by method, measured on micro-batches (batch barriers included)."""
+    return _latency(_timed_all(spark, sf_dir, E12))
+
+
+@query("measured_step_latency")
+def measured_step_latency(spark, sf_dir):
+    """Experiment 3: the same under a step of the rates, with layouts that stay and layouts that change."""
+    return _latency(_timed_all(spark, sf_dir, ("adaptive_off", "adaptive_on"), batches=4, step=True))
+
+
+@query("measured_results", f"SELECT m AS method, 3 AS batches, (SELECT count(*) FROM events WHERE event_type IN ('click', 'view', 'purchase')) AS drivers, (SELECT count(*) FROM ({mwj_sql([event_sql(i, k) for i, k in enumerate(KINDS)], (HOUR,) * 3, E2)})) AS results, TRUE AS sent_after_read FROM (VALUES ('ring_6'), ('cover_routing_2')) t(m)")
+def measured_results(spark, sf_dir):
+    """What the timed runs send is the definition's rows, each batch after it was read."""
+    times = _timed_all(spark, sf_dir, ("ring_6", "cover_routing_2"))
+    return times.groupBy("method").agg(F.count("*").alias("batches"), F.sum("drivers").alias("drivers"), F.sum("results").alias("results"), F.bool_and(F.col("sent_us") > F.col("read_us")).alias("sent_after_read"))
+
+
 @query("poisson_source")
 def poisson_source(spark, sf_dir):
     spark.dataSource.register(PoissonSource)

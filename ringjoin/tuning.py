@@ -4,11 +4,13 @@ from __future__ import annotations
 
 import math
 from collections.abc import Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
 
 from ringjoin.cost import Times, central, partials
-from ringjoin.model import Stream
+from ringjoin.model import JoinGraph, Stream, floor_div
+from ringjoin.window_join import pair_band
 
 
 def output_rate(single: float, n: float, size: float, t: Times = Times()) -> float:
@@ -77,6 +79,45 @@ def collect_stats(streams: Sequence[Stream]) -> DataFrame:
     return out
 
 
+def pair_selectivity(streams: Sequence[Stream], graph: JoinGraph, every: int = 1) -> DataFrame:
+    """``(i, j, pairs, passed)`` of each pair of streams with a condition: pairs within both windows, and those that pass. Sampled by whole cells
+    (as wide as the window) of the second stream, one in ``every``, so that a sampled row has all its partners."""
+    out = []
+    for i, j in sorted({(min(e.i, e.j), max(e.i, e.j)) for e in graph.edges}):
+        a, b = streams[i], streams[j]
+        width = max(a.window, b.window)
+        left = a.prefixed(i).withColumn("cell", F.explode(F.sequence(floor_div(f"s{i}_us - {a.window - 1}L", width), floor_div(f"s{i}_us + {b.window - 1}L", width))))
+        right = b.prefixed(j).withColumn("cell", floor_div(f"s{j}_us", width)).where(F.pmod("cell", F.lit(every)) == 0)
+        ok = reduce(lambda x, y: x & y, graph.between(j, [i]))
+        met = left.join(right, "cell").where(pair_band(i, a.window, j, b.window))
+        out.append(met.agg(F.count("*").alias("pairs"), F.count(F.when(ok, 1)).alias("passed")).select(F.lit(i).alias("i"), F.lit(j).alias("j"), "pairs", "passed"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def measure_times(streams: Sequence[Stream], graph: JoinGraph) -> Times:
+    """Terms of the model as this cluster shows them: the first condition over all pairs in the window, less the same without it; a row's
+    shuffle, less its scan; a stage with nothing to do. Each job runs once before it is timed."""
+    import time
+
+    def seconds(df: DataFrame) -> float:
+        run = lambda: df.write.format("noop").mode("overwrite").save()
+        run()
+        began = time.perf_counter()
+        run()
+        return time.perf_counter() - began
+
+    spark = streams[0].rows.sparkSession
+    met = pair_selectivity(streams, graph)
+    pairs = met.agg(F.sum("pairs").alias("n")).first().n or 0
+    rows = reduce(DataFrame.unionByName, [s.rows.select("id", "us") for s in streams])
+    n = rows.count()
+    empty = seconds(spark.range(1))
+    scan = seconds(rows)
+    sent = seconds(rows.repartition("id"))
+    joined = seconds(met)
+    return Times(join=max(joined - sent, 1e-9) / max(pairs, 1), xfer=max(sent - scan, 1e-9) / max(n, 1), hop=empty)
+
+
 def grid(spark, load: float, size: float, m: int, longest: int, t: Times = Times()) -> DataFrame:
     """``(n, latency, rate_gain)`` for all lengths, as SQL columns."""
     n = F.col("n")

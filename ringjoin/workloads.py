@@ -1,11 +1,13 @@
 """The experiments on the given tables, as queries with their SQL twins.
 
 State size is what is kept from the original settings: windows are set so that a stream holds about 17 tuples (6 h at sf0.01) or, in
-the shorter ones, about 3 (1 h). Larger tables get windows shortened in proportion by ``window_for``.
+the shorter ones, about 3 (1 h). Tables of ten, a hundred, ... times as many events get windows a tenth, a hundredth, ... as long (``paced``); the
+SQL twins are written for sf0.01 and smaller.
 """
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -14,7 +16,8 @@ from ringjoin import adapt, balance, metrics, tuning
 from ringjoin.baselines import methods as B
 from ringjoin.cost import Times, network
 from ringjoin.model import HOUR, Edge, JoinGraph, RingSpec, Stream, StreamStats
-from ringjoin.predicates import coin, equal, jaccard, near, pixel_l1
+from ringjoin.operators.surface import shared
+from ringjoin.predicates import coin, equal, jaccard, near, tiled_l1
 from ringjoin.ring_join import partials_by_step, ring_join
 from ringjoin.slicing import equal_ranges, same_slice_only, state_at
 from ringjoin.sources.tables import KINDS, event_sql, event_stream, events, micros
@@ -43,13 +46,18 @@ def kinds_of(spark: SparkSession, sf_dir: str) -> list[str]:
     return [*KINDS, *[k for k in found if k not in KINDS]]
 
 
-def three(spark, sf_dir, window: int, windows=None, payload=("value",)) -> list[Stream]:
-    return [event_stream(spark, sf_dir, k, w, payload) for k, w in zip(KINDS, windows or (window,) * 3, strict=True)]
+def pace(events_in_table: int) -> int:
+    """By what power of ten windows are shorter than at 10,000 events, so that a window's state stays about the same."""
+    return 10 ** max(0, round(math.log10(max(events_in_table, 1) / 10_000)))
+
 
+def paced(spark, sf_dir, *windows: int) -> tuple[int, ...]:
+    by = pace(events(spark, sf_dir).count())
+    return tuple(w // by for w in windows)
 
-def window_for(state: float, rows: int, span_us: int) -> int:
-    """Window that makes a stream of so many rows over a time span hold ``state`` tuples on average."""
-    return max(1, int(state * span_us / max(rows, 1)))
+
+def three(spark, sf_dir, window: int, windows=None, payload=("value",)) -> list[Stream]:
+    return [event_stream(spark, sf_dir, k, w, payload) for k, w in zip(KINDS, paced(spark, sf_dir, *(windows or (window,) * 3)), strict=True)]
 
 
 def three_sql(window: int, graph: JoinGraph, windows=None) -> str:
@@ -71,6 +79,9 @@ query("ring2", mwj_sql([event_sql(i, k) for i, k in enumerate(KINDS[:2])], (HOUR
 query("ring_orders", three_sql(HOUR, VALUE5))(lambda s, d: ring_join(three(s, d, HOUR), VALUE5, 4, orders={0: [2, 1], 1: [2, 0], 2: [0, 1]}))
 query("ring_whole_predicate", f"SELECT * FROM ({three_sql(HOUR, JoinGraph())}) r WHERE (id_0 * 3 + id_1 * 5 + id_2 * 7) % 11 = 0")(
     lambda s, d: ring_join(three(s, d, HOUR), JoinGraph(whole=lambda: F.expr("(s0_id * 3 + s1_id * 5 + s2_id * 7) % 11 = 0")), 3))
+query("ring_split_cells", three_sql(HOUR, VALUE5))(lambda s, d: ring_join(three(s, d, HOUR), VALUE5, 2, most=2))
+query("ring_late_payload", f"SELECT r.*, e.props AS s0_props, g.event_type AS s2_event_type FROM ({three_sql(HOUR, VALUE5)}) r JOIN events e ON e.event_id = id_0 JOIN events g ON g.event_id = id_2")(
+    lambda s, d: ring_join(three(s, d, HOUR, payload=("value", "props", "event_type")), VALUE5, 7, keep=["s0_props", "s2_event_type"]))
 query("same_slice_only")(lambda s, d: same_slice_only(three(s, d, 6 * HOUR), 6, coins(0.1)))
 
 
@@ -110,6 +121,7 @@ for label, chance in (("s005", 0.05), ("s01", 0.1), ("s05", 0.5)):
 
 def many(spark, sf_dir, m: int, window: int) -> list[Stream]:
     kinds = kinds_of(spark, sf_dir)
+    (window,) = paced(spark, sf_dir, window)
     if m <= len(kinds):
         return [event_stream(spark, sf_dir, k, window, ()) for k in kinds[:m]]
     return [event_stream(spark, sf_dir, kinds[i // 2], window, (), i % 2) for i in range(m)]
@@ -141,16 +153,18 @@ def images(spark, sf_dir) -> DataFrame:
 
 
 def image_match(spark, sf_dir, window: int, tiles: int, most: int) -> DataFrame:
-    """Three streams of images: the ring join finds who meets in time on ids alone, each different pair of images is compared once at
-    full size (``tiles`` times the base), and matches are joined back: images are never fanned out."""
+    """Three streams of images: the ring join finds who meets in time on ids alone (written once, read three times), each different pair of
+    images is compared once at full size (``tiles`` times the base), and matches are joined back: images are never fanned out."""
     pictures = images(spark, sf_dir)
     n = pictures.count()
-    streams = [Stream(s.name, s.rows.withColumn("vec", F.col("id") % n), window) for s in three(spark, sf_dir, window, payload=())]
-    met = ring_join(streams, JoinGraph(), 3, keep=["s0_vec", "s1_vec", "s2_vec"])
+    streams = [Stream(s.name, s.rows.withColumn("vec", F.col("id") % n), s.window) for s in three(spark, sf_dir, window, payload=())]
+    at = shared(spark, "met")
+    ring_join(streams, JoinGraph(), 3, keep=["s0_vec", "s1_vec", "s2_vec"]).write.parquet(at)
+    met = spark.read.parquet(at)
     pairs = met.select(F.col("s0_vec").alias("a"), F.col("s1_vec").alias("b")).union(met.select("s1_vec", "s2_vec")).distinct()
     both = pairs.join(pictures.select(F.col("vec_id").alias("a"), F.col("base").alias("pa")), "a").join(pictures.select(F.col("vec_id").alias("b"), F.col("base").alias("pb")), "b")
-    full = lambda c: F.flatten(F.array_repeat(c, tiles))
-    like = both.select("a", "b", pixel_l1(full("pa"), full("pb")).alias("distance")).where(F.col("distance") <= most * tiles)
+    both = both.repartition(F.xxhash64("a", "b"))  # a pair costs far more than a row: spread evenly, whatever joined
+    like = both.select("a", "b", tiled_l1(tiles)(F.col("pa"), F.col("pb")).alias("distance")).where(F.col("distance") <= most * tiles)
     one = met.join(like.select(F.col("a").alias("s0_vec"), F.col("b").alias("s1_vec"), F.col("distance").alias("d01")), ["s0_vec", "s1_vec"])
     two = one.join(like.select(F.col("a").alias("s1_vec"), F.col("b").alias("s2_vec"), F.col("distance").alias("d12")), ["s1_vec", "s2_vec"])
     return two.select("id_0", "id_1", "id_2", "out_us", "d01", "d12")
@@ -166,7 +180,7 @@ d AS (SELECT a, b, {tiles} * CAST(list_sum(list_transform(range(1, 65), lambda i
 SELECT id_0, id_1, id_2, out_us, e.d AS d01, f.d AS d12 FROM v JOIN d e ON e.a = v0 AND e.b = v1 JOIN d f ON f.a = v1 AND f.b = v2 WHERE e.d <= {most * tiles} AND f.d <= {most * tiles}"""
 
 
-IMAGE_WINDOW, IMAGE_MOST = HOUR // 12, 1157
+IMAGE_WINDOW, IMAGE_MOST = 6 * HOUR, 1018  # the original's state; the 5 % quantile of distances
 for label, pixels in (("small", 5_000), ("middle", 10_000), ("large", 20_000)):
     tiles = 3 * pixels // 64
     query(f"e1_image_{label}", image_sql(IMAGE_WINDOW, tiles, IMAGE_MOST))(lambda s, d, t=tiles: image_match(s, d, IMAGE_WINDOW, t, IMAGE_MOST))
@@ -197,48 +211,121 @@ def e1_optimal_length(spark, sf_dir):
     return spark.createDataFrame(rows, "s double, n1 double, n2 double, best int, bytes_per_s double")
 
 
-@query("cost_network")
+@query("cost_network", """
+SELECT s, CAST(m AS INTEGER) AS m, CAST(n AS INTEGER) AS n, round(p, 6) AS partials, round(n * p, 6) AS traffic, round(power(500 * s, m - 1), 6) AS results, round(n / (500 * s), 6) AS ratio
+FROM (SELECT s, m, n, 1 + (SELECT sum(power(500 * s, i)) FROM range(1, m - 1) t(i)) AS p FROM (SELECT unnest([0.05::DOUBLE, 0.1::DOUBLE, 0.5::DOUBLE]) AS s), (SELECT unnest([3, 5]) AS m), (SELECT unnest([4, 9, 19]) AS n))""")
 def cost_network(spark, sf_dir):
-    rows = [(c, m, n, *network(500.0, c, m, n).values()) for c in (0.05, 0.1, 0.5) for m in (3, 5) for n in (4, 9, 19)]
+    rows = [(c, m, n, *[round(x, 6) for x in network(500.0, c, m, n).values()]) for c in (0.05, 0.1, 0.5) for m in (3, 5) for n in (4, 9, 19)]
     return spark.createDataFrame(rows, "s double, m int, n int, partials double, traffic double, results double, ratio double")
 
 
+@query("pair_selectivity", " UNION ALL ".join(f"SELECT {i} AS i, {j} AS j, count(*) AS pairs, count(*) FILTER (abs(a.value - b.value) < 5) AS passed FROM (SELECT epoch_us(ts) AS us, value FROM events WHERE event_type = '{KINDS[i]}') a JOIN (SELECT epoch_us(ts) AS us, value FROM events WHERE event_type = '{KINDS[j]}') b ON abs(a.us - b.us) < {HOUR} AND b.us // {HOUR} % 4 = 0" for i, j in ((0, 1), (1, 2))))
+def pair_selectivity(spark, sf_dir):
+    """Pairs within the window and those that pass, from whole cells of a sample: every fourth cell of the second stream."""
+    return tuning.pair_selectivity(three(spark, sf_dir, HOUR), VALUE5, 4)
+
+
 @query("initial_lengths")
 def initial_lengths(spark, sf_dir):
+    """Ring lengths of unequal streams from counted rates and counted selectivities; the times are parameters of the model."""
     streams = three(spark, sf_dir, 0, UNEQUAL)
     stats = tuning.collect_stats(streams).orderBy("stream_no").collect()
-    known = StreamStats(tuple(r.rate for r in stats), tuple(w / 1e6 for w in UNEQUAL), (0.1,) * 3)
-    n = tuning.initial_lengths(known.sizes, [[0.1] * 3] * 3)
-    return spark.createDataFrame([(i, float(k), int(x)) for i, (k, x) in enumerate(zip(known.sizes, n, strict=True))], "stream_no int, state double, length int")
+    known = StreamStats(tuple(r.rate for r in stats), tuple(s.window / 1e6 for s in streams), (1.0,) * 3)
+    chance = [[1.0] * 3 for _ in range(3)]
+    for r in tuning.pair_selectivity(streams, VALUE5, 4).collect():
+        chance[r.i][r.j] = chance[r.j][r.i] = r.passed / max(r.pairs, 1)
+    n = tuning.initial_lengths(known.sizes, chance)
+    return spark.createDataFrame([(i, float(k), sum(chance[i][j] for j in range(3) if j != i) / 2, int(x)) for i, (k, x) in enumerate(zip(known.sizes, n, strict=True))], "stream_no int, state double, selectivity double, length int")
+
+
+@query("measured_times")
+def measured_times(spark, sf_dir):
+    """Seconds of the model's terms on this machine: a pair's condition, a row's way through a shuffle, an empty stage."""
+    t = tuning.measure_times(three(spark, sf_dir, 6 * HOUR), VALUE5)
+    return spark.createDataFrame([(k, float(getattr(t, k))) for k in ("join", "xfer", "hop")], "term string, seconds double")
 
 
 query("stream_stats", " UNION ALL ".join(f"SELECT {i} AS stream_no, count(*) AS rows, round((max(epoch_us(ts)) - min(epoch_us(ts))) / 1e6, 3) AS span_s FROM events WHERE event_type = '{k}'" for i, k in enumerate(KINDS)))(
     lambda s, d: tuning.collect_stats(three(s, d, HOUR)).select("stream_no", "rows", F.round(F.col("rows") / F.col("rate"), 3).alias("span_s")))
 
 
-def state_sql(weight: str = "1", window: int = 6 * HOUR, step: int = 6 * HOUR) -> str:
+def stored_sql(method: str = "ring", window: int = HOUR, length: int = HOUR, copies: int = 1, nodes: int = 1) -> str:
+    """``(id, event_type, us)``, a row for every place where a method stores a tuple: by what each place holds, not by a formula."""
+    e = "e AS (SELECT event_id AS id, event_type, epoch_us(ts) AS us FROM events WHERE event_type IN ('click', 'view', 'purchase'))"
+    if method == "master_segment":
+        b = f"b AS (SELECT unnest(range((SELECT min(us) FROM e) // {length} - 2, (SELECT max(us) FROM e) // {length} + 3)) AS b)"
+        return f"{e}, {b}, stored AS (SELECT id, event_type, us, b AS unit FROM e JOIN b ON us > b * {length} - CASE WHEN event_type = 'click' THEN 1 ELSE {window} END AND us < (b + 1) * {length} + CASE WHEN event_type = 'click' THEN 0 ELSE {window} END)"
+    if method == "cover_routing":
+        return f"{e}, stored AS (SELECT DISTINCT id, event_type, us, us // {length} AS unit, (us // {length} * {B.SPREAD} + k) % {nodes} AS node FROM e, range({copies}) t(k))"
+    return f"{e}, stored AS (SELECT DISTINCT id, event_type, us, us // {length} AS unit FROM e)"
+
+
+def state_sql(stored: str, window: int, step: int) -> str:
     return f"""
-WITH e AS (SELECT event_type, epoch_us(ts) AS us FROM events WHERE event_type IN ('click', 'view', 'purchase')),
-g AS (SELECT unnest(range((SELECT min(us) FROM e), (SELECT max(us) FROM e) + 1, {step})) AS t)
-SELECT t, CAST(coalesce(sum(CASE WHEN us IS NULL THEN 0 ELSE {weight} END), 0) AS BIGINT) AS state FROM g LEFT JOIN e ON us <= t AND t - us < {window} GROUP BY t"""
+WITH {stored}, g AS (SELECT unnest(range((SELECT min(us) FROM e), (SELECT max(us) FROM e) + 1, {step})) AS t)
+SELECT t, count(s.us) AS state FROM g LEFT JOIN stored s ON us <= t AND t - us < {window} GROUP BY t"""
+
+
+def duplication_sql(stored: str) -> str:
+    return f"WITH {stored} SELECT count(*) AS stored, count(DISTINCT id) AS tuples, round(count(*) / count(DISTINCT id), 6) AS factor FROM stored"
+
+
+def _factor(df: DataFrame) -> DataFrame:
+    return df.withColumn("factor", F.round("factor", 6))
+
+
+LENGTHS, CHANCES3 = (4, 9, 14, 19), (0.05, 0.1, 0.5)
+
+
+def _memory_sql(n: int, chance: float) -> str:
+    width = -(-6 * HOUR // n)
+    pairs = " + ".join(f"(SELECT count(*) FROM e a JOIN e b ON a.event_type = '{KINDS[i]}' AND b.event_type = '{KINDS[i + 1]}' AND abs(a.us - b.us) < {6 * HOUR} AND ((a.id * 7919 + b.id * 104729 + 17) % 1000003) < {chance} * 1000003 AND ({first}))" for i, first in ((0, "a.us < b.us OR b.us <= a.us"), (1, "a.us <= b.us")))
+    return f"SELECT {n} AS n, {chance}::DOUBLE AS s, count(*) AS samples, round(avg(state), 3) AS mean_state, max(state) AS most_state, (SELECT count(*) FROM e) + {pairs} AS partials FROM ({state_sql(stored_sql('ring', length=width), 6 * HOUR, 6 * HOUR)}), (SELECT 1)"
+
+
+@query("e1_memory_grid", f"WITH e AS (SELECT event_id AS id, event_type, epoch_us(ts) AS us FROM events WHERE event_type IN ('click', 'view', 'purchase')) " + " UNION ALL ".join(_memory_sql(n, c).replace(", (SELECT 1)", "") for n in LENGTHS for c in CHANCES3))
+def e1_memory_grid(spark, sf_dir):
+    """State at sample times by ring length and selectivity, as stored, beside the partial results that travel: stable, while those grow."""
+    streams = three(spark, sf_dir, 6 * HOUR)
+    step = streams[0].window
+    travel = {c: partials_by_step(streams, coins(c), 1).where("step < 2").agg(F.sum("partials").alias("partials")) for c in CHANCES3}
+    out = []
+    for n in LENGTHS:
+        held = metrics.state_tuples(streams, step, ring=RingSpec.equal(n, 3)).agg(F.count("*").alias("samples"), F.round(F.avg("state"), 3).alias("mean_state"), F.max("state").alias("most_state"))
+        out += [held.crossJoin(travel[c]).select(F.lit(n).alias("n"), F.lit(c).alias("s"), "samples", "mean_state", "most_state", "partials") for c in CHANCES3]
+    return reduce(DataFrame.unionByName, out)
 
 
-query("e1_memory_grid", state_sql())(lambda s, d: metrics.state_tuples(three(s, d, 6 * HOUR), 6 * HOUR))
-query("state_duplication_ring", "SELECT count(*) AS stored, count(*) AS tuples, 1.0::DOUBLE AS factor FROM events WHERE event_type IN ('click', 'view', 'purchase')")(lambda s, d: metrics.duplication(three(s, d, HOUR)))
+query("state_duplication_ring", duplication_sql(stored_sql(length=HOUR // 7)))(lambda s, d: _factor(metrics.duplication(three(s, d, HOUR), ring=RingSpec.equal(7, 3))))
+query("state_duplication_atr", duplication_sql(stored_sql("master_segment", length=2 * HOUR)))(lambda s, d: _factor(metrics.duplication(x := three(s, d, HOUR), "master_segment", length=2 * x[0].window)))
+query("state_duplication_ctr", duplication_sql(stored_sql("cover_routing", copies=3, nodes=6)))(lambda s, d: _factor(metrics.duplication(x := three(s, d, HOUR), "cover_routing", length=x[0].window, copies=3, nodes=6)))
 
 # --- experiment 2: replication
 
 E2 = coins(0.1)
 query("e2_ring_result", three_sql(HOUR, E2))(lambda s, d: ring_join(three(s, d, HOUR), E2, 6))
 for k in range(1, 6):
-    query(f"e2_atr_result_{k}w", three_sql(HOUR, E2))(lambda s, d, k=k: B.master_segment(three(s, d, HOUR), E2, k * HOUR))
-    query(f"e2_atr_memory_{k}w", state_sql(f"CASE WHEN event_type = 'click' THEN 1 ELSE ((us + {HOUR - 1}) // {k * HOUR} - (us - {HOUR}) // {k * HOUR} + 1) END", HOUR, HOUR))(lambda s, d, k=k: metrics.state_tuples(three(s, d, HOUR), HOUR, "master_segment", k * HOUR))
+    query(f"e2_atr_result_{k}w", three_sql(HOUR, E2))(lambda s, d, k=k: B.master_segment(x := three(s, d, HOUR), E2, k * x[0].window))
+    query(f"e2_atr_memory_{k}w", state_sql(stored_sql("master_segment", length=k * HOUR), HOUR, HOUR))(lambda s, d, k=k: metrics.state_tuples(x := three(s, d, HOUR), x[0].window, "master_segment", length=k * x[0].window))
 for c in range(2, 10):
-    query(f"e2_ctr_memory_{c}", state_sql(str(c), HOUR, HOUR))(lambda s, d, c=c: metrics.state_tuples(three(s, d, HOUR), HOUR, "cover_routing", copies=c))
+    query(f"e2_ctr_memory_{c}", state_sql(stored_sql("cover_routing", copies=c, nodes=2 * c), HOUR, HOUR))(lambda s, d, c=c: metrics.state_tuples(x := three(s, d, HOUR), x[0].window, "cover_routing", length=x[0].window, copies=c, nodes=2 * c))
 for c in range(2, 10):
-    query(f"e2_ctr_result_{c}", three_sql(HOUR, E2))(lambda s, d, c=c: B.cover_routing(three(s, d, HOUR), E2, HOUR, c, 2 * c))
-query("e2_ctr_collapsed", three_sql(HOUR, E2))(lambda s, d: B.cover_routing(three(s, d, HOUR), E2, HOUR, 2, 4, enforce=False))
-query("e2_fig_counters")(lambda s, d: metrics.counters(three(s, d, HOUR), E2, 6, HOUR, 3))
+    query(f"e2_ctr_result_{c}", three_sql(HOUR, E2))(lambda s, d, c=c: B.cover_routing(x := three(s, d, HOUR), E2, x[0].window, c, 2 * c))
+query("e2_ctr_collapsed", three_sql(HOUR, E2))(lambda s, d: B.cover_routing(x := three(s, d, HOUR), E2, x[0].window, 2, 4, enforce=False))
+query("e2_fig_counters")(lambda s, d: metrics.counters(x := three(s, d, HOUR), E2, 6, x[0].window, 3, 6))
+
+
+@query("e2_collapse", f"WITH {stored_sql('cover_routing', copies=2, nodes=8)} SELECT 'enforced' AS placement, CAST(count(DISTINCT node) AS BIGINT) AS late_nodes, TRUE AS spread FROM stored WHERE unit > (SELECT (min(unit) + max(unit)) // 2 FROM stored) UNION ALL SELECT 'following', 1, FALSE")
+def e2_collapse(spark, sf_dir):
+    """Nodes that hold rows of the second half of the time: all where copies are enforced, one where rows stay where their covers led."""
+    streams = three(spark, sf_dir, HOUR)
+    out = []
+    for label, enforce in (("enforced", True), ("following", False)):
+        rows = metrics.stored_rows(streams, "cover_routing", length=streams[0].window, copies=2, nodes=8, enforce=enforce)
+        half = rows.agg(F.expr("(min(unit) + max(unit)) div 2").alias("half"))
+        late = rows.crossJoin(half).where("unit > half").agg(F.countDistinct("node").alias("late_nodes"))
+        out.append(late.select(F.lit(label).alias("placement"), "late_nodes", (F.col("late_nodes") > 1).alias("spread")))
+    return out[0].union(out[1])
 
 
 @query("e2_all_equal", "SELECT m AS method, 0 AS missing, 0 AS extra, 0 AS redundant FROM (VALUES ('cover_routing'), ('master_segment'), ('ring')) t(m)")
@@ -246,7 +333,7 @@ def e2_all_equal(spark, sf_dir):
     """Rows that a method misses, adds or repeats against the definition."""
     streams = three(spark, sf_dir, HOUR)
     truth = exact(streams, E2)
-    found = {"ring": ring_join(streams, E2, 6), "master_segment": B.master_segment(streams, E2, HOUR), "cover_routing": B.cover_routing(streams, E2, HOUR, 2, 4)}
+    found = {"ring": ring_join(streams, E2, 6), "master_segment": B.master_segment(streams, E2, streams[0].window), "cover_routing": B.cover_routing(streams, E2, streams[0].window, 2, 4)}
     return reduce(DataFrame.unionByName, [missing_and_extra(f, truth).withColumn("method", F.lit(k)) for k, f in found.items()])
 
 
@@ -339,10 +426,11 @@ def e3_latency(spark, sf_dir, nodes: int = 4, busy: float = 0.25):
     return out[0].union(out[1]).groupBy("adaptation", "largest_slice").agg(F.avg("latency_s").alias("mean_s"), F.stddev_pop("latency_s").alias("deviation_s"), F.max("latency_s").alias("most_s"))
 
 
-query("e3_caps", f"SELECT us // {24 * HOUR} + 1 AS interval_no, CAST(round(count(*) * {6 * HOUR} / {24 * HOUR}) AS BIGINT) AS state FROM ({STEPPED_SQL}) GROUP BY us // {24 * HOUR}")(lambda s, d: adapt.caps_by_interval(stepped(s, d), 6 * HOUR, 24 * HOUR, 4).select("interval_no", "state"))
+query("e3_caps", f"SELECT us // {24 * HOUR} + 1 AS interval_no, CAST(round(count(*) * {6 * HOUR} / {24 * HOUR}) AS BIGINT) AS state, CAST(ceil(round(count(*) * {6 * HOUR} / {24 * HOUR}) / 4.0) AS BIGINT) AS cap FROM ({STEPPED_SQL}) GROUP BY us // {24 * HOUR}")(lambda s, d: adapt.caps_by_interval(stepped(s, d), 6 * HOUR, 24 * HOUR, 4))
 query("e3_boundaries")(lambda s, d: s.createDataFrame([(i, int(b)) for i, b in enumerate(balance.count_boundaries(stepped(s, d), 4))], "no int, us long"))
 query("e3_exact_parts", f"SELECT CAST(floor((rn - 1) * 4 / n) AS INTEGER) AS node, count(*) AS rows FROM (SELECT row_number() OVER (ORDER BY us, id) AS rn, count(*) OVER () AS n FROM ({STEPPED_SQL})) GROUP BY 1")(lambda s, d: balance.exact_parts(stepped(s, d), 4).groupBy("node").agg(F.count("*").alias("rows")))
-query("e3_spread")(lambda s, d: balance.spread(balance.exact_parts(stepped(s, d), 4)))
+query("e3_spread", f"SELECT count(*) AS nodes, CAST(sum(n) AS BIGINT) AS rows, max(n) AS most, round(avg(n), 6) AS mean, round(max(n) / avg(n), 6) AS skew, round(stddev_pop(n), 6) AS deviation FROM (SELECT count(*) AS n FROM (SELECT floor((row_number() OVER (ORDER BY us, id) - 1) * 4 / count(*) OVER ()) AS node FROM ({STEPPED_SQL})) GROUP BY node)")(
+    lambda s, d: balance.spread(balance.exact_parts(stepped(s, d), 4)).select("nodes", "rows", "most", *[F.round(c, 6).alias(c) for c in ("mean", "skew", "deviation")]))
 query("e3_relocation")(lambda s, d: s.createDataFrame([(n, a, str(f), str(t), float(x)) for n, a in ((3, 1), (3, 2), (4, 2)) for f, t, x in adapt.relocation_moves(n, a)], "nodes int, added int, source string, target string, share double"))
 query("e3_removal")(lambda s, d: s.createDataFrame([(str(f), str(t), float(x)) for f, t, x in adapt.removal_plan(4, 1)], "source string, target string, share double"))
 
@@ -352,13 +440,82 @@ def e3_moved_rows(spark, sf_dir):
     return adapt.moved_rows(event_stream(spark, sf_dir, "click", 24 * HOUR).rows, 24 * HOUR, 3, 4, _at(spark, sf_dir))
 
 
-@query("e3_passive")
+@query("e3_passive", f"""
+WITH r AS (SELECT epoch_us(ts) AS us, (SELECT max(epoch_us(ts)) FROM events) - {30 * HOUR} AS now FROM events WHERE event_type = 'click')
+SELECT CASE WHEN us <= now THEN 'old' ELSE 'new' END AS layout, (now + h * {HOUR} - us) // CASE WHEN us <= now THEN {8 * HOUR} ELSE {6 * HOUR} END AS slice_no, count(*) AS rows, h AS hours
+FROM r, (SELECT unnest([1, 12, 24]) AS h) WHERE us <= now + h * {HOUR} AND now + h * {HOUR} - us < {24 * HOUR} GROUP BY 1, 2, 4""")
 def e3_passive(spark, sf_dir):
     """Occupancy an hour, half a window and a whole window after a passive change."""
     rows, at = event_stream(spark, sf_dir, "click", 24 * HOUR).rows, _at(spark, sf_dir) - 24 * HOUR
     return reduce(DataFrame.unionByName, [adapt.passive_occupancy(rows, 24 * HOUR, 3, 4, at, at + h * HOUR).withColumn("hours", F.lit(h)) for h in (1, 12, 24)])
 
 
+# --- experiment 3 as a join: three streams under a step of their rates, over layouts that stay or change
+
+E3_WINDOW, E3_INTERVAL, E3_NODES = 6 * HOUR, 24 * HOUR, 4
+E3_CAP = -(-17 // E3_NODES)  # rows of a cell at the rate before the step
+E3 = coins(0.1)
+
+
+def stepped_three(spark, sf_dir) -> list[Stream]:
+    streams = three(spark, sf_dir, E3_WINDOW, payload=())
+    span = reduce(DataFrame.unionByName, [s.rows.select("us") for s in streams]).agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
+    return streams if span.lo is None else [Stream(s.name, balance.step_at(s.rows, (span.lo + span.hi) // 2), s.window) for s in streams]
+
+
+def e3_layouts(streams: list[Stream], adapt_it: bool) -> list[DataFrame]:
+    return [adapt.layout(s.rows, s.window, 4 * s.window, E3_NODES, E3_CAP if adapt_it else None) for s in streams]
+
+
+def e3_join(spark, sf_dir, adapt_it: bool, relocate: bool) -> DataFrame:
+    streams = stepped_three(spark, sf_dir)
+    return adapt.adaptive_ring(streams, E3, 4 * streams[0].window, e3_layouts(streams, adapt_it), relocate)
+
+
+STEP3 = "(SELECT (min(epoch_us(ts)) + max(epoch_us(ts))) // 2 FROM events WHERE event_type IN ('click', 'view', 'purchase'))"
+E3_SQL = mwj_sql([f"SELECT event_id AS s{i}_id, CASE WHEN epoch_us(ts) > {STEP3} THEN {STEP3} + (epoch_us(ts) - {STEP3}) // 2 ELSE epoch_us(ts) END AS s{i}_us FROM events WHERE event_type = '{k}'" for i, k in enumerate(KINDS)], (E3_WINDOW,) * 3, E3)
+query("e3_ring_off", E3_SQL)(lambda s, d: e3_join(s, d, False, False))
+query("e3_ring_on", E3_SQL)(lambda s, d: e3_join(s, d, True, False))
+query("e3_ring_relocated", E3_SQL)(lambda s, d: e3_join(s, d, True, True))
+
+
+def _load_sql(label: str, adapt_it: bool, relocate: bool) -> str:
+    """Layouts, placements and moves by plain arithmetic over the stepped rows."""
+    w, i, n = E3_WINDOW, E3_INTERVAL, E3_NODES
+    cells = f"CASE WHEN state IS NULL THEN {n} ELSE greatest(CAST(ceil(state / {E3_CAP}.0) AS BIGINT), 1) END" if adapt_it else f"CAST({n} AS BIGINT)"
+    until = f"(us + {w - 1}) // {i}" if relocate else f"us // {i}"
+    return f"""
+SELECT '{label}' AS mode, v > (SELECT max(mid) // {i} FROM r) AS after_step, count(*) AS stored, CAST(sum(CASE WHEN moved THEN 1 ELSE 0 END) AS BIGINT) AS moved, max(rows) AS largest_cell FROM (
+  SELECT *, count(*) OVER (PARTITION BY no, v, us // width) AS rows, v > own AND (us // pwidth) % (pcells + 1) <> (us // width) % (cells + 1) AS moved FROM (
+    SELECT p.*, l.cells, l.width, q.cells AS pcells, q.width AS pwidth FROM (SELECT no, id, us, us // {i} AS own, unnest(range(us // {i}, {until} + 1)) AS v FROM r) p
+    JOIN (SELECT no, v, {cells} AS cells, greatest(({w} + {cells} - 1) // {cells}, 1) AS width FROM g) l ON l.no = p.no AND l.v = p.v
+    LEFT JOIN (SELECT no, v, {cells} AS cells, greatest(({w} + {cells} - 1) // {cells}, 1) AS width FROM g) q ON q.no = p.no AND q.v = p.v - 1)) GROUP BY 2"""
+
+
+E3_MODES = (("off", False, False), ("passive", True, False), ("relocated", True, True))
+E3_LOAD_SQL = f"""
+WITH e AS (SELECT event_type AS no, event_id AS id, epoch_us(ts) AS t, {STEP3} AS mid FROM events WHERE event_type IN ('click', 'view', 'purchase')),
+r AS (SELECT no, id, mid, CASE WHEN t > mid THEN mid + (t - mid) // 2 ELSE t END AS us FROM e),
+c AS (SELECT no, us // {E3_INTERVAL} + 1 AS v, CAST(round(count(*) * {E3_WINDOW} / {E3_INTERVAL}) AS BIGINT) AS state FROM r GROUP BY 1, 2),
+g AS (SELECT b.no, b.v, c.state FROM (SELECT no, unnest(range(min(us) // {E3_INTERVAL}, (max(us) + {E3_WINDOW}) // {E3_INTERVAL} + 1)) AS v FROM r GROUP BY no) b LEFT JOIN c ON c.no = b.no AND c.v = b.v)
+""" + " UNION ALL ".join(_load_sql(*x) for x in E3_MODES)
+
+
+@query("e3_ring_load", E3_LOAD_SQL)
+def e3_ring_load(spark, sf_dir):
+    """Before and after the step, from the rows that each form of the ring stores: rows stored and moved, and the largest cell."""
+    streams = stepped_three(spark, sf_dir)
+    i = 4 * streams[0].window
+    plain = reduce(DataFrame.unionByName, [s.rows.select("us") for s in three(spark, sf_dir, E3_WINDOW, payload=())]).agg(F.min("us").alias("lo"), F.max("us").alias("hi")).first()
+    step = (plain.lo + plain.hi) // 2 // i if plain.lo is not None else 0
+    out = []
+    for label, adapt_it, relocate in E3_MODES:
+        for no, (s, versions) in enumerate(zip(streams, e3_layouts(streams, adapt_it), strict=True)):
+            rows = adapt.stored(s.rows, "us", s.window, i, versions, relocate)
+            out.append(rows.groupBy("version", "cell").agg(F.count("*").alias("rows"), F.sum(F.col("moved").cast("long")).alias("moved")).select(F.lit(label).alias("mode"), F.lit(no).alias("no"), (F.col("version") > step).alias("after_step"), "rows", "moved"))
+    return reduce(DataFrame.unionByName, out).groupBy("mode", "after_step").agg(F.sum("rows").alias("stored"), F.sum("moved").alias("moved"), F.max("rows").alias("largest_cell"))
+
+
 # --- other workloads
 
 
@@ -382,7 +539,7 @@ def texts(spark, sf_dir) -> DataFrame:
     return d.select("doc_id", "source", F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), " ")).alias("words"))
 
 
-def file_pairs(spark, sf_dir, window: int = 200, similar: float = 0.8) -> DataFrame:
+def file_pairs(spark, sf_dir, window: int, similar: float = 0.8) -> DataFrame:
     """Pairs of documents whose word sets are alike, no further apart than a count window in order of arrival (the id)."""
     d = texts(spark, sf_dir).where(F.size("words") > 0)
     stream = Stream("docs", d.select(F.col("doc_id").alias("id"), F.col("doc_id").alias("us"), "words"), window)
@@ -390,45 +547,85 @@ def file_pairs(spark, sf_dir, window: int = 200, similar: float = 0.8) -> DataFr
     return ring_join([stream, stream], graph, 1, drivers=[1])
 
 
-DUP_SQL = """
+def alike_sets(sets: DataFrame, similar: float = 0.8) -> DataFrame:
+    """``(id, words)`` -> ``(link, id_0, id_1)``: 'same' from the smallest id of equal word sets to the others, 'alike' between such smallest
+    ids of similar sets. No window: sets that similar share a word among their rarest ``size - ceil(similar * size) + 1`` ones, so those
+    words are the join key, and frequent words are hardly ever among them."""
+    keyed = sets.where(F.size("words") > 0).select("id", F.array_sort("words").alias("words")).withColumn("k", F.xxhash64("words"))
+    least = keyed.groupBy("k", F.size("words").alias("n")).agg(F.min("id").alias("first"))
+    same = keyed.select("id", "k", F.size("words").alias("n")).join(least, ["k", "n"]).where("id <> first").select(F.lit("same").alias("link"), F.col("first").alias("id_0"), F.col("id").alias("id_1"))
+    own = keyed.join(least.select(F.col("first").alias("id")), "id", "left_semi").select("id", "words")
+    word = own.select("id", F.size("words").alias("n"), F.explode("words").alias("word"))
+    often = word.groupBy("word").agg(F.count("*").alias("often"))
+    ranked = word.join(often, "word").groupBy("id", "n").agg(F.sort_array(F.collect_list(F.struct("often", "word"))).alias("ranked"))
+    rare = ranked.select("id", "n", F.explode(F.slice("ranked", F.lit(1), (F.col("n") - F.ceil(F.col("n") * similar - 1e-9) + 1).cast("int"))["word"]).alias("word"))
+    a, b = (rare.select(F.col("id").alias(f"id_{k}"), F.col("n").alias(f"n_{k}"), "word") for k in (0, 1))
+    met = a.join(b, "word").where((F.col("id_0") < F.col("id_1")) & (F.least("n_0", "n_1") >= F.greatest("n_0", "n_1") * similar)).select("id_0", "id_1").distinct()
+    both = met.join(own.select(F.col("id").alias("id_0"), F.col("words").alias("w_0")), "id_0").join(own.select(F.col("id").alias("id_1"), F.col("words").alias("w_1")), "id_1")
+    return same.union(both.where(jaccard("w_0", "w_1") >= similar).select(F.lit("alike").alias("link"), "id_0", "id_1"))
+
+
+WINDOW_SQL = """
 WITH d AS (SELECT doc_id AS id, list_distinct(string_split(lower(coalesce(text, '')), ' ')) AS w FROM documents)
 SELECT a.id AS id_0, b.id AS id_1, b.id AS out_us FROM d a JOIN d b ON a.id < b.id AND b.id - a.id < 200 AND least(len(a.w), len(b.w)) >= greatest(len(a.w), len(b.w)) * 0.8
 WHERE CAST(len(list_intersect(a.w, b.w)) AS DOUBLE) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) >= 0.8"""
-query("dup_files", DUP_SQL)(file_pairs)
+DUP_SQL = """
+WITH d AS (SELECT doc_id AS id, list_sort(list_distinct(string_split(lower(coalesce(text, '')), ' '))) AS w FROM documents),
+r AS (SELECT w, min(id) AS id FROM d GROUP BY w)
+SELECT 'same' AS link, r.id AS id_0, d.id AS id_1 FROM d JOIN r ON d.w = r.w AND d.id <> r.id
+UNION ALL SELECT 'alike', a.id, b.id FROM r a JOIN r b ON a.id < b.id AND least(len(a.w), len(b.w)) >= greatest(len(a.w), len(b.w)) * 0.8
+WHERE CAST(len(list_intersect(a.w, b.w)) AS DOUBLE) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) >= 0.8"""
+query("dup_files_window", WINDOW_SQL)(lambda s, d: file_pairs(s, d, 200))
+query("dup_files", DUP_SQL)(lambda s, d: alike_sets(texts(s, d).select(F.col("doc_id").alias("id"), "words")))
 
 
 @query("dedup_files", f"SELECT doc_id, source FROM documents WHERE doc_id NOT IN (SELECT id_1 FROM ({DUP_SQL}))")
 def dedup_files(spark, sf_dir):
+    """Documents that no earlier one is alike to, in the whole table."""
     d = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source")
-    return d.join(file_pairs(spark, sf_dir).select(F.col("id_1").alias("doc_id")).distinct(), "doc_id", "left_anti")
+    later = alike_sets(texts(spark, sf_dir).select(F.col("doc_id").alias("id"), "words")).select(F.col("id_1").alias("doc_id")).distinct()
+    return d.join(later, "doc_id", "left_anti")
 
 
 @query("dup_pages", """
-WITH p AS (SELECT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, list_distinct(string_split(trim(regexp_replace(regexp_replace(html, '<[^>]*>', ' ', 'g'), '[ \\n]+', ' ', 'g')), ' ')) AS w FROM pages)
-SELECT a.page_id AS page_a, b.page_id AS page_b FROM p a JOIN p b ON a.host = b.host AND a.page_id < b.page_id AND CAST(len(list_intersect(a.w, b.w)) AS DOUBLE) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) >= 0.8""")
+WITH p AS (SELECT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, list_sort(list_distinct(string_split(trim(regexp_replace(regexp_replace(html, '<[^>]*>', ' ', 'g'), '[ \\n]+', ' ', 'g')), ' '))) AS w FROM pages),
+r AS (SELECT host, w, min(page_id) AS page_id FROM p GROUP BY 1, 2)
+SELECT 'same' AS link, r.page_id AS page_a, p.page_id AS page_b FROM p JOIN r ON p.host = r.host AND p.w = r.w AND p.page_id <> r.page_id
+UNION ALL SELECT 'alike', a.page_id, b.page_id FROM r a JOIN r b ON a.host = b.host AND a.page_id < b.page_id WHERE CAST(len(list_intersect(a.w, b.w)) AS DOUBLE) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) >= 0.8""")
 def dup_pages(spark, sf_dir):
-    """Pages of one host with alike words, markup stripped; arrival is the id, the window is the table."""
+    """Pages of one host with alike words, markup stripped, in the whole table; a host is part of its words, so none is one key."""
     p = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", F.regexp_extract("url", "://([^/?#]*)", 1).alias("host"), F.regexp_replace(F.regexp_replace("html", "<[^>]*>", " "), "[ \\n]+", " ").alias("t"))
-    p = p.select(F.col("page_id").alias("id"), F.col("page_id").alias("us"), "host", F.array_distinct(F.split(F.trim("t"), " ")).alias("w"))
-    s = Stream("pages", p, 1 << 40)
-    graph = JoinGraph((Edge(0, 1, "", lambda a, b: F.col(f"{a}id") < F.col(f"{b}id")), Edge(0, 1, "", lambda a, b: jaccard(F.col(f"{a}w"), F.col(f"{b}w")) >= 0.8)))
-    return B.hash_partitioned([s, s], graph, "host").select(F.col("id_0").alias("page_a"), F.col("id_1").alias("page_b"))
+    p = p.select(F.col("page_id").alias("id"), F.array_distinct(F.transform(F.split(F.trim("t"), " "), lambda w: F.concat("host", F.lit("\n"), w))).alias("words"))
+    return alike_sets(p).select("link", F.col("id_0").alias("page_a"), F.col("id_1").alias("page_b"))
 
 
 @query("bench_overlap", """
 SELECT b.item_id, count(*) AS documents FROM benchmark b JOIN documents d ON contains(d.text, b.text) GROUP BY 1""")
 def bench_overlap(spark, sf_dir):
-    """Benchmark passages inside documents: five-word shingles meet on their hash, then the whole passage is looked for."""
-    cut = lambda words: F.array_distinct(F.transform(F.sequence(F.lit(0), F.greatest(F.size(words) - 5, F.lit(0))), lambda i: F.xxhash64(F.slice(words, i + 1, F.lit(5)))))
-    b = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", F.col("text").alias("passage"))
-    b = b.withColumn("words", F.split(F.regexp_replace("passage", "^\\S*\\s+", ""), "\\s+"))  # the first word may be part of a longer one
-    b = b.withColumn("key", F.element_at(cut(F.col("words")), 1)).drop("words")
-    d = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    """Benchmark passages inside documents: shingles of up to five words meet on their hash, then the whole passage is looked for.
+
+    A passage's first and last word may be part of longer ones; its key is the first five words between (all of them, if fewer). Of one or two
+    words nothing is between: those few passages are looked for in every text."""
+    cut = lambda words, k: F.transform(F.sequence(F.lit(0), F.size(words) - k), lambda i: F.xxhash64(F.slice(words, i + 1, k)))
+    b = spark.read.parquet(f"{sf_dir}/benchmark.parquet").where("text is not null").select("item_id", F.col("text").alias("passage"))
+    inner = F.split(F.trim(F.regexp_replace("passage", "\\s+", " ")), " ")
+    b = b.withColumn("inner", F.slice(inner, F.lit(2), F.greatest(F.size(inner) - 2, F.lit(0)))).withColumn("k", F.least(F.size("inner"), F.lit(5)))
+    b = b.withColumn("key", F.when(F.col("k") > 0, F.xxhash64(F.slice("inner", F.lit(1), F.col("k"))))).drop("inner")
+    lengths = sorted(r.k for r in b.select("k").distinct().collect())  # at most six numbers
+    d = spark.read.parquet(f"{sf_dir}/documents.parquet").where("text is not null").select("doc_id", "text")
     words = d.select("doc_id", F.split("text", "\\s+").alias("words")).repartition(F.col("doc_id"))
-    keyed = words.select("doc_id", F.explode(cut(F.col("words"))).alias("key"))
-    met = keyed.join(b.select("item_id", "key"), "key").select("doc_id", "item_id").distinct()
-    both = met.join(d, "doc_id").join(b.select("item_id", "passage"), "item_id").where(F.contains("text", F.col("passage")))
-    return both.groupBy("item_id").agg(F.count("*").alias("documents"))
+    found = []
+    for k in lengths:
+        some = b.where(F.col("k") == k)
+        if k:
+            keyed = words.where(F.size("words") >= k).select("doc_id", F.explode(F.array_distinct(cut(F.col("words"), F.lit(k)))).alias("key"))
+            met = keyed.join(some.select("item_id", "key"), "key").select("doc_id", "item_id").distinct()
+            found.append(met.join(d, "doc_id").join(some.select("item_id", "passage"), "item_id").where(F.contains("text", F.col("passage"))).select("item_id"))
+        else:
+            found.append(d.join(some, F.contains("text", F.col("passage"))).select("item_id"))
+    if not found:
+        return b.select("item_id", F.lit(0).cast("long").alias("documents"))
+    return reduce(DataFrame.union, found).groupBy("item_id").agg(F.count("*").alias("documents"))
 
 
 @query("orders_ship_band", """

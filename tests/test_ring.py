@@ -101,7 +101,7 @@ def test_measures_of_differences(spark):
 def test_duplication(spark):
     streams = made(spark, 3, 30, (40, 40, 40))
     factor = lambda *a, **k: metrics.duplication(streams, *a, **k).first().factor
-    assert factor() == 1.0 and factor("cover_routing", copies=3) == 3.0
+    assert factor() == factor(ring=RingSpec.equal(7, 3)) == 1.0 and factor("cover_routing", length=40, copies=3, nodes=6) == 3.0
     copies = [factor("master_segment", length=k * 40) for k in (1, 2, 5)]
     assert copies[0] > copies[1] > copies[2] > 1
 
@@ -205,6 +205,97 @@ def test_default_orders_follow_the_graph():
 
 def test_greedy_cover():
     assert B.greedy_cover({1: [0, 1], 2: [1, 2], 3: [1, 3]}, {}) == {1: 1, 2: 1, 3: 1}
+    load = {1: 50}
+    assert B.greedy_cover({1: [0, 1], 2: [1, 2], 3: [1, 3]}, load) == {1: 0, 2: 2, 3: 3} and load == {0: 1, 1: 50, 2: 1, 3: 1}
+
+
+def test_covers_carry_load_and_collapse_where_rows_follow_them():
+    kept = list(B.covers(0, 60, 3, 2, 8))
+    assert all(set(c) == set(range(d - 3, d + 1)) and all(n in B.placement(s, 2, 8) for s, n in c.items()) for d, _, c in kept)
+    answers = [n for _, _, c in kept for n in c.values()]
+    assert max(map(answers.count, range(8))) < 2 * min(map(answers.count, range(8)))
+    nodes = [set(held) for _, held, _ in B.covers(0, 60, 3, 2, 8, enforce=False)]
+    assert len(set().union(*nodes[:4])) > 1 and set().union(*nodes[-20:]) == nodes[-1] and len(nodes[-1]) == 1
+
+
+@pytest.mark.parametrize("relocate", [False, True])
+@pytest.mark.parametrize("cap", [None, 1, 3])
+def test_the_ring_over_changing_layouts_is_exact(spark, relocate, cap):
+    streams = made(spark, 3, 25, (30, 47, 20), ties=True)
+    layouts = [adapt.layout(s.rows, s.window, 17, 3, cap) for s in streams]
+    found = adapt.adaptive_ring(streams, FREE, 17, layouts, relocate)
+    assert rows(found) == rows(exact(streams, FREE))
+    held = adapt.stored(streams[1].rows, "us", 47, 17, layouts[1], relocate).collect()
+    per = {}
+    for r in held:
+        per.setdefault(r.version, []).append(r.id)
+    assert all(len(v) == len(set(v)) for v in per.values())  # one place in a layout
+    of = {r.version: (r.cells, r.width) for r in layouts[1].collect()}
+    moved = 0
+    for r in streams[1].rows.collect():
+        versions = range(r.us // 17, ((r.us + 46) // 17 if relocate else r.us // 17) + 1)
+        nodes = [(r.us // of[v][1]) % (of[v][0] + 1) for v in versions]
+        moved += sum(a != b for a, b in zip(nodes, nodes[1:]))
+    assert moved == sum(r.moved for r in held) and (not relocate or cap is None or moved)
+
+
+def test_a_rate_step_narrows_cells(spark):
+    arrivals = [(i, 10 * i) for i in range(40)] + [(40 + i, 400 + 2 * i) for i in range(100)]
+    rows_ = spark.createDataFrame(arrivals, "id long, us long")
+    largest = {}
+    for cap in (None, 3):
+        versions = adapt.layout(rows_, 60, 100, 2, cap)
+        held = adapt.stored(rows_, "us", 60, 100, versions, False).where("us >= 500").groupBy("version", "cell").count()
+        largest[cap] = max(r["count"] for r in held.collect())
+    assert largest[3] <= 3 < largest[None]
+
+
+def test_hot_cells_are_split_and_wide_columns_travel_last(spark):
+    from pyspark.sql import functions as F
+
+    streams = made(spark, 3, 30, (40, 40, 40), ties=True)
+    graph = JoinGraph((near(0, 1, "value", 5),))
+    assert rows(ring_join(streams, graph, 2, most=2)) == rows(ring_join(streams, graph, 2)) == rows(exact(streams, graph))
+    streams = [Stream(s.name, s.rows.withColumn("note", F.concat(F.lit(f"{i}:"), F.col("id").cast("string"))), s.window) for i, s in enumerate(streams)]
+    got = ring_join(streams, graph, 3, keep=["s0_value", "s1_note"])
+    assert got.columns == ["id_0", "id_1", "id_2", "out_us", "s0_value", "s1_note"] and all(r.s1_note == f"1:{r.id_1}" for r in got.collect())
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    above, below = plan.split("Union", 1)
+    assert "note" in above.split("Join", 1)[0] and "note" not in below.split("\n:  +- LogicalRDD")[0].split("Generate")[1]
+
+
+def test_alike_sets_match_all_pairs(spark):
+    from ringjoin.workloads import alike_sets
+
+    r = random.Random(8)
+    base = [[f"w{r.randint(0, 300)}" for _ in range(r.randint(1, 30))] for _ in range(15)]
+    sets = [sorted(set(w)) for w in base]
+    sets += [sorted({*s[: max(1, len(s) - r.randint(0, 3))], *[f"x{r.randint(0, 9)}" for _ in range(r.randint(0, 2))]}) for s in sets for _ in range(5)] + [[""], [""], sets[0]]
+    got = {tuple(x) for x in alike_sets(spark.createDataFrame(list(enumerate(sets)), "id long, words array<string>")).collect()}
+    first = {}
+    for i, s in enumerate(sets):
+        first.setdefault(tuple(s), i)
+    want = {("same", first[tuple(s)], i) for i, s in enumerate(sets) if first[tuple(s)] != i}
+    reps = sorted(first.values())
+    want |= {("alike", a, b) for a in reps for b in reps if a < b and len({*sets[a]} & {*sets[b]}) / len({*sets[a]} | {*sets[b]}) >= 0.8}
+    assert got == want and any(x[0] == "alike" for x in want)
+
+
+def test_benchmark_passages_of_any_length_are_found(spark, tmp_path):
+    from ringjoin.workloads import QUERIES
+
+    passages = ["one", "one two", "alpha beta gamma", "a b c d e f g h", "five words are in here", None, "tail word", ""]
+    texts = ["xone two", "see alpha beta gammaray now", "a b c d e f g hx", "pre a b c d e f g h post", "five words are in\nhere", "five words are in here.", None, "", "alpha  beta gamma"]
+    spark.createDataFrame(list(enumerate(passages)), "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    want = {i: n for i, p in enumerate(passages) if p is not None and (n := sum(p in t for t in texts if t is not None))}
+    assert {r.item_id: r.documents for r in QUERIES["bench_overlap"](spark, str(tmp_path)).collect()} == want
+
+
+def test_balance_of_nothing(spark):
+    none = spark.createDataFrame([], "id long, us long")
+    assert balance.rate_step(none).count() == balance.smooth(none, 3, 2).count() == balance.exact_parts(none, 3).count() == 0
+    assert adapt.layout(none, 10, 5, 3, 2).count() == 0
 
 
 def test_audit_counts_what_a_plan_does(spark, tmp_path):
