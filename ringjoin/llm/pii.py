@@ -29,24 +29,41 @@ PART = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 WORD = r"\p{L}[\p{L}\p{N}'-]*+"
 DISCLOSES = 0.8
 REMOVES = 0.95
+CHUNK = 256
 SPAN = "array<struct<start:int,end:int,m:string>>"
 TERMS = "array<struct<start:int,end:int,ratio:double>>"
 
 
-def find_all(text: Column, pattern: str) -> Column:
-    """Leftmost non-overlapping matches with code-point positions: what splitting leaves between them gives the gaps."""
+def gathered(pieces: Column, begin: Column, none: Column, step) -> Column:
+    """A fold that lists things: ``step(at, piece)`` gives the next ``at`` and what to add (null: nothing). Lists grow in chunks of ``CHUNK``,
+    so a text with very many of them costs little more than one with few."""
+
+    def fold(acc: Column, x: Column) -> Column:
+        at, here = step(acc["at"], x)
+        fuller = F.concat(acc["now"], F.array(here))
+        full = F.size(acc["now"]) >= CHUNK
+        done = F.when(here.isNotNull() & full, F.concat(acc["done"], F.array(acc["now"]))).otherwise(acc["done"])
+        now = F.when(here.isNull(), acc["now"]).when(full, F.array(here)).otherwise(fuller)
+        return F.struct(at.alias("at"), now.alias("now"), done.alias("done"))
+
+    lists = F.filter(F.array(none), lambda x: F.lit(False))
+    return F.aggregate(pieces, F.struct(begin.alias("at"), none.alias("now"), lists.alias("done")), fold, lambda acc: F.concat(F.flatten(acc["done"]), acc["now"]))
+
+
+def find_all(text: Column, pattern: str, keep=None) -> Column:
+    """Leftmost non-overlapping matches (of those, what ``keep`` says) with code-point positions: what splitting leaves between them gives the
+    gaps."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.slice(F.split(text, pattern, -1), F.lit(1), F.size(found))
-    pieces = F.zip_with(gaps, found, lambda g, m: F.struct(F.length(g).alias("g"), F.length(m).alias("n"), m.alias("m")))
+    kept = (lambda m: F.lit(True)) if keep is None else keep
+    pieces = F.zip_with(gaps, found, lambda g, m: F.struct(F.length(g).alias("g"), F.length(m).alias("n"), m.alias("m"), kept(F.struct(m.alias("m"))).alias("keep")))
 
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + x["g"]
-        here = F.struct(start.alias("start"), (start + x["n"]).alias("end"), x["m"].alias("m"))
-        return F.struct((start + x["n"]).alias("at"), F.concat(acc["out"], F.array(here)).alias("out"))
+    def step(at: Column, x: Column) -> tuple[Column, Column]:
+        start = at + x["g"]
+        return start + x["n"], F.when(x["keep"], F.struct(start.alias("start"), (start + x["n"]).alias("end"), x["m"].alias("m")))
 
     none = F.array().cast(SPAN)
-    all_of = F.aggregate(pieces, F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda acc: acc["out"])
-    return F.when(F.regexp_like(text, F.lit(pattern)), all_of).otherwise(none)
+    return F.when(F.regexp_like(text, F.lit(pattern)), gathered(pieces, F.lit(0), none, step)).otherwise(none)
 
 
 def luhn(digits: Column) -> Column:
@@ -66,7 +83,7 @@ def base_spans(text: Column, kind: str) -> Column:
         "card": lambda x: F.when(F.length(digits(x)).between(16, 19), luhn(digits(x))).otherwise(False),
         "phone": lambda x: F.length(digits(x)).between(8, 15),
     }
-    return F.filter(find_all(text, PATTERNS[kind]), keep[kind])
+    return find_all(text, PATTERNS[kind], keep[kind])
 
 
 def row_of(key: str, text: str) -> Column:
@@ -84,18 +101,21 @@ def _placed(kind: str, value, name: str) -> Column:
     return F.transform(F.col(f"_{kind}"), lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), value(x, kind).alias(name)))
 
 
-def masked() -> Column:
-    """``_text`` with every character of a base span a blank: positions stay."""
+def rewritten(spans: Column, by) -> Column:
+    """``_text`` with spans (in order) replaced by ``by(span, from)``, where ``from`` is the first place that no span before covers."""
+    def step(at: Column, s: Column) -> tuple[Column, Column]:
+        before = F.substring("_text", at + 1, F.greatest(s["start"] - at, F.lit(0)))
+        return F.greatest(at, s["end"]), F.concat(before, by(s, F.greatest(at, s["start"])))
+
+    ends = F.coalesce(F.array_max(F.transform(spans, lambda s: s["end"])), F.lit(0))
+    pieces = gathered(spans, F.lit(0), F.array().cast("array<string>"), step)
+    return F.when(F.size(spans) > 0, F.concat(F.array_join(pieces, ""), F.substring("_text", ends + 1, F.length("_text")))).otherwise(F.col("_text"))
 
-    def step(acc: Column, s: Column) -> Column:
-        before = F.substring("_text", acc["at"] + 1, F.greatest(s["start"] - acc["at"], F.lit(0)))
-        blanks = F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(acc["at"], s["start"]), F.lit(0)))
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], before, blanks).alias("out"))
 
+def masked() -> Column:
+    """``_text`` with every character of a base span a blank: positions stay."""
     spans = F.array_sort(F.concat(*[_placed(k, lambda x, kind: F.lit(0), "by") for k in KINDS]))
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    blank = F.aggregate(spans, start, step, lambda acc: F.concat(acc["out"], F.substring("_text", acc["at"] + 1, F.length("_text"))))
-    return F.when(F.size(spans) > 0, blank).otherwise(F.col("_text"))
+    return rewritten(spans, lambda s, start: F.repeat(F.lit(" "), F.greatest(s["end"] - start, F.lit(0))))
 
 
 def vocabulary(found: DataFrame) -> DataFrame:
@@ -137,14 +157,12 @@ def term_spans() -> Column:
     gaps, found = F.split("_masked", WORD, -1), F.regexp_extract_all("_masked", F.lit(WORD), F.lit(0))
     pieces = F.zip_with(gaps, found, lambda g, m: F.struct(F.length(g).alias("g"), F.length(m).alias("n"), F.try_element_at("_gives", F.xxhash64(F.lower(m))).alias("ratio")))
 
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + x["g"]
-        here = F.struct(start.alias("start"), (start + x["n"]).alias("end"), x["ratio"].alias("ratio"))
-        return F.struct((start + x["n"]).alias("at"), F.when(x["ratio"].isNotNull(), F.concat(acc["out"], F.array(here))).otherwise(acc["out"]).alias("out"))
+    def step(at: Column, x: Column) -> tuple[Column, Column]:
+        start = at + x["g"]
+        return start + x["n"], F.when(x["ratio"].isNotNull(), F.struct(start.alias("start"), (start + x["n"]).alias("end"), x["ratio"].alias("ratio")))
 
     none = F.array().cast(TERMS)
-    all_of = F.aggregate(pieces, F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda acc: acc["out"])
-    return F.when(F.col("_gives").isNotNull(), all_of).otherwise(none)
+    return F.when(F.col("_gives").isNotNull(), gathered(pieces, F.lit(0), none, step)).otherwise(none)
 
 
 def detect(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -176,14 +194,9 @@ def sanitised(found: DataFrame, text: str = "text") -> DataFrame:
     as_kind = [_placed(k, lambda x, kind: F.lit(f"[{kind}]"), "by") for k in KINDS]
     as_term = F.transform("_term", lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), F.when(x["ratio"] >= REMOVES, "").otherwise("[term]").alias("by")))
 
-    def step(acc: Column, s: Column) -> Column:
-        fresh = s["start"] >= acc["at"]
-        more = F.concat(acc["out"], F.substring("_text", acc["at"] + 1, s["start"] - acc["at"]), s["by"])
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(fresh, more).otherwise(acc["out"]).alias("out"))
-
-    end = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     spans = F.array_sort(F.concat(*as_kind, as_term))
-    new = F.aggregate(spans, end, step, lambda acc: F.concat(acc["out"], F.substring("_text", acc["at"] + 1, F.length("_text"))))
+    # Of overlapping spans the first one's mark stands for all.
+    new = rewritten(spans, lambda s, start: F.when(start == s["start"], s["by"]).otherwise(""))
     out = found.withColumn(text, F.when(F.size(spans) > 0, new).otherwise(F.col(text)))
     if "n_chars" in out.columns:
         out = out.withColumn("n_chars", F.when(F.size(spans) > 0, F.length(text).cast("long")).otherwise(F.col("n_chars")))
