@@ -25,7 +25,7 @@ from ringjoin.llm.scratch import Scratch
 from ringjoin.llm.top_k import usable
 
 COSINE = 0.93
-BITS = 12
+BITS = 12  # at most 15: a hash is a short
 TABLES = 44
 BLOCK = 1024
 SEED = 77
@@ -37,24 +37,24 @@ def planes(width: int, tables: int = TABLES, bits: int = BITS, seed: int = SEED)
 
 
 def sign(vectors: DataFrame, tables: int = TABLES, bits: int = BITS) -> DataFrame:
-    """``(rep, label, n, v)`` -> the same with ``signs array<int>``: one hash of the vector for each table."""
+    """``(rep, label, n, v)`` -> the same with ``signs array<short>``: one hash of the vector for each table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         place = (1 << np.arange(bits)).astype(np.int64)
         for b in batches:
             widths, flat = b.column(3).value_lengths().to_numpy(), b.column(3).flatten().to_numpy().astype(np.float64)
             starts = np.concatenate([[0], np.cumsum(widths)])
-            out = np.zeros((b.num_rows, tables), np.int32)
+            out = np.zeros((b.num_rows, tables), np.int16)
             for w in np.unique(widths):
                 at = np.flatnonzero(widths == w)
                 x = flat[(starts[at][:, None] + np.arange(w)).ravel()].reshape(len(at), w)
                 x = x / np.abs(x).max(axis=1, keepdims=True)
-                out[at] = ((x @ planes(int(w), tables, bits) > 0).reshape(len(at), tables, bits) @ place).astype(np.int32)
+                out[at] = ((x @ planes(int(w), tables, bits) > 0).reshape(len(at), tables, bits) @ place).astype(np.int16)
             signs = pa.ListArray.from_arrays(np.arange(0, out.size + 1, tables, dtype=np.int32), out.ravel())
             yield pa.RecordBatch.from_arrays([*b.columns, signs], [*b.schema.names, "signs"])
 
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in vectors.schema)
-    return vectors.mapInArrow(run, f"{kinds}, signs array<int>")
+    return vectors.mapInArrow(run, f"{kinds}, signs array<short>")
 
 
 def _pairs(key: np.ndarray, block: np.ndarray, cross: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -164,6 +164,7 @@ def vector_links(rows: DataFrame, scratch: Scratch, cosine: float = COSINE, tabl
     counts = found.groupBy("u").agg(F.sum("links").alias("links"))
     known = groups.drop("v").join(counts, F.col("rep") == F.col("u"), "left").drop("u").join(parts, F.col("rep") == F.col("node"), "left").drop("node")
     known = scratch.keep(known.select("label", "g1", "g2", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"), F.lit(True).alias("good")), "known")
+    scratch.drop("groups", "signs", "hot", "links", "cc*")
     out = tagged.drop("v").join(known, ["label", "g1", "g2", "good"], "left")
     out = out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
