@@ -2,7 +2,8 @@
 
 Vectors are packed into tiles (candidates) and blocks (queries) of bounded size; each pair of a block and a tile is one matrix
 product and a partial selection of k per query, and the lists of a query are merged in a tree with a bounded fan-in. Blocks meet
-tiles by a hash join on the block number, or by a broadcast where all blocks together stay below ``BROADCAST_BYTES``.
+tiles by a broadcast where all blocks together stay below ``BROADCAST_BYTES``, else in a grid whose rows hold about ``GRID_TILES`` tiles and
+whose columns hold about that many bytes of blocks: no key holds more, and each side is copied once for each row or column.
 
 Defined cases: rows with a null id, a null vector or a null or non-finite component take no part; vectors meet only vectors of
 their own length; equal scores go to the smaller id; repeated rows count each as candidates, once as a query; fewer than k
@@ -25,6 +26,7 @@ TILE = 4096
 BLOCK = 1024
 MERGE = 64
 BROADCAST_BYTES = 8 << 20
+GRID_TILES = 32
 PACKED = "n int, width int, ids binary, vectors binary"
 
 
@@ -95,10 +97,12 @@ def top_k(queries: DataFrame, rows: DataFrame, scratch: Scratch, k: int = K) ->
     n_tiles = tiles.count()
     if size.b <= BROADCAST_BYTES:
         met = tiles.join(F.broadcast(packed), "width")
-    else:  # every tile visits every block's number
-        numbered = scratch.keep(packed.withColumn("block", F.monotonically_increasing_id()), "numbered")
-        visits = tiles.join(numbered.select("width", "block"), "width")
-        met = visits.join(numbered.drop("width"), "block")
+    else:  # a grid: a tile goes to each column of blocks, a block to each row of tiles
+        columns, rows_ = max(1, -(-size.b // BROADCAST_BYTES)), max(1, -(-n_tiles // GRID_TILES))
+        spread = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+        dealt = lambda c, n: F.pmod(F.xxhash64(c), F.lit(n)).cast("int")
+        left = tiles.withColumn("row", dealt("ids", rows_)).withColumn("column", spread(columns))
+        met = left.join(packed.withColumn("column", dealt("q_ids", columns)).withColumn("row", spread(rows_)), ["width", "row", "column"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
