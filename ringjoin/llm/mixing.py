@@ -124,6 +124,7 @@ def mix(docs: DataFrame, scratch: Scratch, weights: tuple[int, ...] = WEIGHTS, c
     quota = _null_safe(quota, sources.select("source", "_block"), ["source"])
     quota = scratch.keep(quota.select("source", "_leaf", "_words", F.least(F.col("_blocks") * F.col("_block"), F.col("_words") * cap).alias("_quota")), "quotas")
     chosen = scratch.keep(_chosen(quota, seed), "chosen")
+    scratch.drop("sources", "leaves", "quotas")
     before = W.partitionBy("source", "_leaf").orderBy("_key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
     dealt = placed.withColumn("_from", F.coalesce(F.sum("size").over(before), F.lit(0)))
     dealt = _null_safe(dealt, chosen, ["source", "_leaf"])

@@ -368,7 +368,7 @@ def near_links(members: DataFrame, lists: DataFrame, scratch: Scratch, similar:
     key = F.when(F.col("blocks") == 1, F.col("bucket")).otherwise(F.xxhash64("bucket", F.least("with", "block"), F.greatest("with", "block")))
     put = put.select(key.alias("key"), "band", "id", "led", "block", "cross").join(lists, "id")
     found = similar_in_buckets(put.repartition("key").sortWithinPartitions("key"), similar)
-    return known.where(F.col("s") >= similar).select(F.col("a").alias("u"), F.col("b").alias("v")).union(scratch.keep(found, "found"))
+    return known.where(F.col("s") >= similar).select(F.col("a").alias("u"), F.col("b").alias("v")).union(scratch.keep(found, "links"))
 
 
 def near_classes(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text", similar: float = SIMILAR) -> DataFrame:
@@ -386,6 +386,7 @@ def near_classes(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: s
     classes = equal.drop("bands").join(parts_of, F.col("rep") == F.col("node"), "left").select("k1", "k2", F.coalesce("component", "rep").alias("class_id"))
     classes = scratch.keep(classes, "classes")
     found = scratch.keep(sketched.select("id", "k1", "k2").join(classes, ["k1", "k2"]).select("id", "class_id"), "found")
+    scratch.drop("sketches", "equal", "members", "lists", "leaders", "met", "compared", "rest", "links", "classes", "cc*")
     out = docs.select(F.col(key)).join(found.groupBy("id").agg(F.min("class_id").alias("class_id")), F.col(key) == F.col("id"), "left")
     return out.select(key, F.coalesce("class_id", F.col(key).cast("long")).alias("class_id")).withColumn("kept", F.col("class_id").eqNullSafe(F.col(key)))
 

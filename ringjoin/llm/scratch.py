@@ -41,6 +41,8 @@ class Scratch:
     def drop(self, *names: str) -> None:
         jvm = self.spark.sparkContext._jvm
         conf = self.spark.sparkContext._jsc.hadoopConfiguration()
-        for name in names:
+        for name in names:  # a * stands for anything
             path = jvm.org.apache.hadoop.fs.Path(f"{self.base}/{name}")
-            path.getFileSystem(conf).delete(path, True)
+            fs = path.getFileSystem(conf)
+            for found in fs.globStatus(path) or []:
+                fs.delete(found.getPath(), True)

@@ -252,6 +252,24 @@ def test_terms_match_counts_by_hand(spark):
         assert [s for s in row.spans.split(",") if s.startswith("term")] == want
 
 
+def test_personal_data_in_long_texts_and_empty_tables(spark):
+    """Thousands of numbers and spans in one text, an empty table, null and repeated rows."""
+    many = " ".join(f"n{i}@x.org {i} 10.0.{i % 256}.{i % 200}" for i in range(1500))
+    numbers = " ".join(str(10**14 + i) for i in range(6000))
+    texts = [many, numbers, None, "", "call +1 (800) 555-1234 or a@b.co"]
+    d = docs(spark, texts + texts[-1:], spans="clash", _text="clash")
+    found = pii.detect(d.drop("_text"), Scratch(spark, "t"))
+    out = {x.doc_id: x for x in pii.report(found).collect()}
+    assert [out[0].n_email, out[0].n_ip, out[1].n_card, out[2].n_phone] == [1500, 1500, 0, 0]
+    for i, t in enumerate(texts):
+        assert [s for s in out[i].spans.split(",") if s and not s.startswith("term")] == base_spans(t)
+    clean = {x.doc_id: x.text for x in pii.sanitised(found).collect()}
+    assert clean[0].count("[email]") == clean[0].count("[ip]") == 1500 and "@" not in clean[0] and clean[2] is None
+    assert clean[4] == clean[5] and "[phone]" in clean[4] and "[email]" in clean[4]
+    empty = pii.detect(docs(spark, texts).limit(0), Scratch(spark, "t"))
+    assert pii.report(empty).count() == pii.sanitised(empty).count() == 0
+
+
 # --- 4
 
 
@@ -270,6 +288,45 @@ def test_quality_separates_and_holds_out(spark):
     assert isinstance(quality.fit(d, labels.where("quality = 1")), quality.Indifferent)
 
 
+def plain_lines(text):
+    """Features of a text's lines by plain loops, over bytes."""
+    out, lines = [], text.encode().split(b"\n")
+    for line in lines:
+        words = re.findall(rb"[^ \t\n\r]+", line)
+        spans = [m.start() for m in re.finditer(rb"[^ \t\n\r]+", line)]
+        masses = [sum(c * c for c in w) for w in words]
+        share = lambda k: k / max(len(line), 1)  # noqa: E731, B023
+        row = [math.log1p(len(line)), *[share(sum(line.count(c.encode()) for c in chars)) for chars in quality.CLASSES], share(len(spans))]
+        row += [sum(a == b for a, b in zip(masses, masses[1:])) / max(len(words), 1), float(bool(line) and 65 <= line[0] <= 90), float(not line)]
+        twin = sum((len(x), sum(c * c for c in x if c not in b" \t\n\r")) == (len(line), sum(masses)) for x in lines) > 1
+        out.append([*row, float(bool(line) and twin)])
+    none = [0.0] * len(out[0])
+    return [own + (out[i - 1] if i else none) + (out[i + 1] if i + 1 < len(out) else none) + [float(i == 0), float(i + 1 == len(out))] for i, own in enumerate(out)]
+
+
+def test_scores_match_plain_loops(spark):
+    """A document's score from features by plain loops and marginals by enumeration of all labellings."""
+    r = random.Random(12)
+    word = lambda: r.choice(["the", "Cat", "BUY!!", "sat.", "42", "a", "a"])
+    texts = ["\n".join(" ".join(word() for _ in range(r.randint(0, 7))) for _ in range(r.randint(1, 5))) for _ in range(60)]
+    d = docs(spark, texts)
+    labels = spark.createDataFrame([(i, int("BUY" not in t), 0) for i, t in enumerate(texts)], "doc_id long, quality int, toxic int")
+    field = quality.fit(d, labels)
+    got = {x.doc_id: x.score for x in quality.score_quality(d, field).collect()}
+    for i, t in enumerate(texts):
+        x = (np.array(plain_lines(t), np.float32).astype(float) - field.mean) / field.spread
+        gap, n = x @ field.weights[:-1] + field.weights[-1], len(x)
+        mass, good = 0.0, np.zeros(n)
+        for bits in range(2**n):
+            y = [bits >> k & 1 for k in range(n)]
+            w = math.exp(sum(g * v for g, v in zip(gap, y)) + sum(field.jump[a, b] for a, b in zip(y, y[1:])))
+            mass, good = mass + w, good + w * np.array(y)
+        size = np.array([len(line.encode()) for line in t.split("\n")])
+        want = float((good / mass * size).sum() / max(size.sum(), 1)) if t.split() else 0.0
+        assert got[i] == pytest.approx(want, abs=2e-4)
+    assert quality.score_quality(d.limit(0), field).count() == 0 and isinstance(quality.fit(d.limit(0), labels.limit(0)), quality.Indifferent)
+
+
 def test_marginals_match_enumeration():
     r = np.random.default_rng(0)
     gap, jump, lines = r.normal(size=7), r.normal(size=(2, 2)), np.array([3, 4])
@@ -422,6 +479,16 @@ def test_vector_links_match_all_pairs(spark):
         got = ids(vector_dedup.vector_links(vectors(spark, rows), Scratch(spark, "t"), block=block), "vec_id", "n_links", "component_id", "kept")
         assert got[: len(v)] == [(i, int(link[i].sum()), int(part[i]), bool(part[i] == i)) for i in range(len(v))]
         assert got[len(v) :] == [(i, 0, i, True) for i in range(1000, 1007)]
+    assert vector_dedup.vector_links(vectors(spark, rows).limit(0), Scratch(spark, "t")).count() == 0
+
+
+def test_links_at_the_threshold_and_clashing_columns(spark):
+    """Cosines of exactly 0.6 and just below, against a threshold of 0.6; columns of the operator's own names; repeated rows."""
+    rows = [(1, [1.0, 0.0], 7, "x", 1), (2, [3.0, 4.0], 7, "x", 1), (3, [0.5999999, 0.8000001], 7, "x", 1), (4, [1.0, 0.0], 7, "x", 1), (4, [1.0, 0.0], 7, "x", 1), (5, [1.0, 0.0], 8, "x", 1)]
+    d = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int, rep string, n_links int")
+    got = ids(vector_dedup.vector_links(d, Scratch(spark, "t"), cosine=0.6, tables=60, bits=2), "vec_id", "n_links", "component_id")
+    # 1 and the two rows 4 link with each other and with 2; 2 and 3 are nearly parallel; 3 and 1 are just below.
+    assert got == [(1, 3, 1), (2, 4, 1), (3, 1, 1), (4, 3, 1), (4, 3, 1), (5, 0, 5)]
 
 
 def test_components(spark):
@@ -451,12 +518,25 @@ def test_top_k(spark):
     for i in range(0, 130, 20):
         best = sorted((-int(q[i] @ q[j]), j) for j in range(130) if j != i)[:20]
         want += [(i, k + 1, j, -s) for k, (s, j) in enumerate(best)]
-    for limit in (top_k.BROADCAST_BYTES, -1):
-        old, top_k.BROADCAST_BYTES = top_k.BROADCAST_BYTES, limit
-        try:
-            assert ids(top_k.top_k(d.where("id % 20 = 0"), d, Scratch(spark, "t")), "query_id", "rank", "vec_id", "score") == want
-        finally:
-            top_k.BROADCAST_BYTES = old
+    assert ids(top_k.top_k(d.where("id % 20 = 0"), d, Scratch(spark, "t")), "query_id", "rank", "vec_id", "score") == want
+    assert top_k.top_k(d.limit(0), d, Scratch(spark, "t")).count() == top_k.top_k(d, d.limit(0), Scratch(spark, "t")).count() == 0
+
+
+def test_top_k_in_a_grid_with_ties_and_repeats(spark, monkeypatch):
+    """Small tiles and blocks, a grid instead of a broadcast, equal scores in many tiles, repeated rows."""
+    for name, value in (("TILE", 16), ("BLOCK", 2), ("MERGE", 3), ("BROADCAST_BYTES", 100), ("GRID_TILES", 2)):
+        monkeypatch.setattr(top_k, name, value)
+    r = random.Random(3)
+    rows = [(i, [r.randint(-2, 2) for _ in range(3)]) for i in range(200)] + [(200, [1, 1, 1])] + [(40, [2, 2, 2])] * 2
+    rows = [x for x in rows if x != (40, rows[40][1])]
+    d = spark.createDataFrame(rows, "id long, v array<long>").repartition(4)
+    want = []
+    for q in range(0, 201, 20):
+        mine = next(v for i, v in rows if i == q)
+        best = sorted((-sum(a * b for a, b in zip(mine, v)), i) for i, v in rows if i != q)[:20]
+        want += [(q, k + 1, i, -s) for k, (s, i) in enumerate(best)]
+    got = top_k.top_k(d.where("id % 20 = 0"), d, Scratch(spark, "t"))
+    assert ids(got, "query_id", "rank", "vec_id", "score") == want
 
 
 # --- 7
