@@ -130,6 +130,66 @@ def ring_hops_bound(spark, sf_dir):
     return spark.createDataFrame(sorted(_example(1).hops.items()), "driver int, hops int")
 
 
+# --- the protocol over the table's rows: pieces of 24 windows, each with the window before it, simulated side by side
+
+
+def protocol(spark, sf_dir, cap: int, nodes: int = 4) -> tuple[DataFrame, int, object]:
+    """Rows ``(piece, first, no, id, us, value)`` and a function that runs the simulator on one piece. A piece's results are those of drivers
+    from its begin ``first`` on; what lies before only fills the state."""
+    streams = three(spark, sf_dir, HOUR)
+    w = streams[0].window
+    piece = 24 * w
+    rows = reduce(DataFrame.unionByName, [s.rows.select(F.lit(i).alias("no"), "id", "us", "value") for i, s in enumerate(streams)])
+    rows = rows.withColumn("piece", F.explode(F.sequence(F.expr(f"us div {piece}L"), F.expr(f"(us + {w - 1}L) div {piece}L")))).withColumn("first", F.col("piece") * piece)
+
+    def run(part):
+        value = {(a, b): v for a, b, v in zip(part["no"], part["id"], part["value"], strict=True)}
+        near = lambda i, a, j, b: abs(i - j) != 1 or abs(value[i, a[2]] - value[j, b[2]]) < 5
+        arrivals = sorted((int(u), int(n), int(i)) for u, n, i in zip(part["us"], part["no"], part["id"], strict=True))
+        return arrivals, Ring(nodes, (w,) * 3, ORDERS, near, cap).run(arrivals), w
+
+    return rows, piece, run
+
+
+def protocol_results(spark, sf_dir, cap: int) -> DataFrame:
+    import pandas as pd
+
+    rows, _, run = protocol(spark, sf_dir, cap)
+
+    def one(part):
+        arrivals, log, _ = run(part)
+        first = int(part["first"].iloc[0])
+        out = [(*[x[2] for x in t], max(x[0] for x in t)) for t in log.results]
+        return pd.DataFrame([t for t in out if t[3] >= first], columns=["id_0", "id_1", "id_2", "out_us"], dtype="int64")
+
+    return rows.groupBy("piece").applyInPandas(one, "id_0 long, id_1 long, id_2 long, out_us long")
+
+
+PROTOCOL_SQL = three_sql(HOUR, VALUE5)
+query("ring_protocol", PROTOCOL_SQL)(lambda s, d: protocol_results(s, d, 1))
+query("ring_protocol_interleaved", PROTOCOL_SQL)(lambda s, d: protocol_results(s, d, 6))
+
+
+@query("ring_protocol_marks", f"""
+WITH e AS (SELECT epoch_us(ts) AS us FROM events WHERE event_type IN ('click', 'view', 'purchase'))
+SELECT p AS piece, count(*) AS drivers, 2 * count(*) AS ends, 1 AS most_copies, TRUE AS slices_hold, TRUE AS within_bound FROM (SELECT us, unnest(range(us // {24 * HOUR}, (us + {HOUR - 1}) // {24 * HOUR} + 1)) AS p FROM e) GROUP BY 1""")
+def ring_protocol_marks(spark, sf_dir):
+    """By piece: drivers and their END marks, how often a tuple is stored at most, whether every node held its own age range before each
+    probe, and whether no driver or partial result went round more than once for each step."""
+    import pandas as pd
+
+    rows, _, run = protocol(spark, sf_dir, 1)
+
+    def one(part):
+        arrivals, log, w = run(part)
+        bounds = [-(-w * k // 4) for k in range(4)] + [w]
+        hold = all(bounds[i] <= t[0] - x[0] < bounds[i + 1] for t, i, states in log.states for held in states for x in held)
+        within = all(n <= 4 * (1 + len(arrivals) * 2) for n in log.hops.values())
+        return pd.DataFrame([(int(part["piece"].iloc[0]), len(arrivals), sum(log.ends.values()), log.most_copies, hold, within)], columns=["piece", "drivers", "ends", "most_copies", "slices_hold", "within_bound"])
+
+    return rows.groupBy("piece").applyInPandas(one, "piece long, drivers long, ends long, most_copies int, slices_hold boolean, within_bound boolean")
+
+
 # --- plans and functions
 
 AUDITED = ("ring_value3", "ring2", "base_tree", "base_hash", "base_broadcast", "e1_ring3_s01", "e2_atr_result_1w", "orders_ship_band", "bench_overlap", "scan_events_click")

@@ -67,6 +67,13 @@ def io_roundtrip_orc(spark, sf_dir):
     return spark.read.orc(at)
 
 
+@query("io_roundtrip_text", "SELECT n_name AS value FROM nation")
+def io_roundtrip_text(spark, sf_dir):
+    at = shared(spark, "text")
+    table(spark, sf_dir, "nation").select("n_name").write.text(at)
+    return spark.read.text(at)
+
+
 @query("sink_cells", f"SELECT epoch_us(ts) // {24 * HOUR} AS cell, count(*) AS n FROM events WHERE epoch_us(ts) // {24 * HOUR} BETWEEN 19725 AND 19730 GROUP BY 1")
 def sink_cells(spark, sf_dir):
     """A state table laid out by cell; reading back prunes to the live cells."""

@@ -6,7 +6,7 @@ import time
 from contextlib import contextmanager
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
+from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F, types as T
 
 from ringjoin import adapt, balance
 from ringjoin.baselines import methods as B
@@ -209,4 +209,17 @@ def poisson_source(spark, sf_dir):
     return spark.read.format("poisson_arrivals").option("rows", 5000).option("gap_us", 20000).load()
 
 
+@query("poisson_gaps", "SELECT k AS spans, TRUE AS count_close, TRUE AS mean_close, TRUE AS spread_close, TRUE AS ids_differ FROM (VALUES (1), (4)) t(k)")
+def poisson_gaps(spark, sf_dir):
+    """Gaps of the source are exponential: their mean and their deviation are both the set mean, whatever the number of partitions."""
+    spark.dataSource.register(PoissonSource)
+    out = []
+    for spans in (1, 4):
+        rows = spark.read.format("poisson_arrivals").option("rows", 8000).option("gap_us", 20000).option("spans", spans).load()
+        gaps = rows.select("id", (F.col("us") - F.lag("us").over(W.partitionBy(F.shiftright("id", 32)).orderBy("us"))).alias("gap"))
+        close = lambda c, to, by: F.abs(c / to - 1) < by
+        out.append(gaps.agg(close(F.count("*"), 8000, 0.05).alias("count_close"), close(F.avg("gap"), 20000, 0.05).alias("mean_close"), close(F.stddev_pop("gap"), 20000, 0.05).alias("spread_close"), (F.countDistinct("id") == F.count("*")).alias("ids_differ")).withColumn("spans", F.lit(spans)))
+    return out[0].unionByName(out[1])
+
+
 __all__ = ["ORACLES", "QUERIES"]

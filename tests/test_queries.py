@@ -8,7 +8,7 @@ import pytest
 from ringjoin.registry import ORACLES, QUERIES
 
 SF = "/root/testdata/sf0.001"
-SLOW = ("e1_image", "e1_ring7", "e1_ring9", "st_", "dup_files", "dedup_files")
+SLOW = ("e1_ring7", "e1_ring9", "measured_", "st_ring3_state")
 
 
 def plain(v):
