@@ -2,8 +2,8 @@
 
 Base spans come from four fixed patterns. The method then protects the values found: over the whole corpus it counts in how many
 documents a value, a term and both together occur, anywhere in the document. A term discloses a value when their pointwise mutual
-information reaches ``DISCLOSES`` times the value's information content, however rarely either is seen. Such terms get spans wherever
-they stand, also in documents without the value, and are generalised, or removed from ``REMOVES`` times on. A term is a word that
+information reaches ``DISCLOSES`` times the value's information content, however rarely either is seen: near to all that there is to know, as
+a rare word meets a rare value by chance, and less would then do. Such terms get spans wherever they stand, also in documents without the value, and are generalised, or removed from ``REMOVES`` times on. A term is a word that
 begins outside the base spans, which count as blanks.
 
 Defined cases: a null text counts as empty and has no spans; repeated rows get the same spans each; an empty table gives no rows;
@@ -27,8 +27,8 @@ PATTERNS = {
 }
 PART = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 WORD = r"\p{L}[\p{L}\p{N}'-]*+"
-DISCLOSES = 0.8
-REMOVES = 0.95
+DISCLOSES = 0.95
+REMOVES = 0.98
 CHUNK = 256
 SPAN = "array<struct<start:int,end:int,m:string>>"
 TERMS = "array<struct<start:int,end:int,ratio:double>>"

@@ -223,15 +223,17 @@ def test_terms_of_a_value_seen_once_are_judged(spark):
 
 
 def test_disclosing_terms_are_replaced_wherever_they_stand(spark):
+    """A term that stands in twenty documents of a value and in one without it; one that meets the value by chance does not disclose it."""
     filler = "please ask about this number today or later and then once more about the same"
-    texts = [f"zorblax {filler} at q@z.io {filler} Zorblax", f"{filler} zorblax", *[f"{filler} {i}" for i in range(200)]]
+    texts = [f"zorblax {filler} at q@z.io {filler} {'Zorblax chance' if k == 0 else k}" for k in range(20)]
+    texts += [f"{filler} zorblax", *[f"{filler} {i} {'chance' if i < 3 else ''}" for i in range(400)]]
     texts += [texts[0]]  # a copy changes nothing
     found = pii.detect(docs(spark, texts), Scratch(spark, "t"))
     spans = {r.doc_id: [s for s in r.spans.split(",") if s.startswith("term")] for r in pii.report(found).collect()}
-    assert spans[0] == spans[202] and [texts[0][int(s.split(":")[1]) : int(s.split(":")[2])] for s in spans[0]] == ["zorblax", "at", "Zorblax"]
-    assert spans[1] == [f"term:{len(filler) + 1}:{len(filler) + 8}"] and not any(spans[i] for i in range(2, 202))
+    assert spans[0] == spans[421] and [texts[0][int(s.split(":")[1]) : int(s.split(":")[2])] for s in spans[0]] == ["zorblax", "at", "Zorblax"]
+    assert spans[20] == [f"term:{len(filler) + 1}:{len(filler) + 8}"] and not any(spans[i] for i in range(21, 421))
     clean = {r.doc_id: r.text for r in pii.sanitised(found).collect()}
-    assert not any("zorblax" in t.lower() for t in clean.values()) and clean[9] == texts[9]
+    assert not any("zorblax" in t.lower() for t in clean.values()) and clean[29] == texts[29]
 
 
 def test_terms_match_counts_by_hand(spark):
@@ -244,7 +246,7 @@ def test_terms_match_counts_by_hand(spark):
     held = [(set(re.findall(r"u\d@x\.io", t or "")), words(t)) for t in texts]
     n_e, n_et = collections.Counter(e for v, _ in held for e in v), collections.Counter((e, w) for v, ws in held for e in v for w in ws)
     n = len(texts)
-    gives = {w for (e, w), k in n_et.items() if math.log2(n * k / n_e[e] / n_t[w]) >= 0.8 * math.log2(n / n_e[e])}
+    gives = {w for (e, w), k in n_et.items() if math.log2(n * k / n_e[e] / n_t[w]) >= pii.DISCLOSES * math.log2(n / n_e[e])}
     assert 0 < len(gives) < len(n_t)
     for row in pii.report(pii.detect(docs(spark, texts), Scratch(spark, "t"))).collect():
         t = re.sub(r"u\d@x\.io", ".......", texts[row.doc_id] or "")
