@@ -125,9 +125,11 @@ def mix(docs: DataFrame, scratch: Scratch, weights: tuple[int, ...] = WEIGHTS, c
     quota = scratch.keep(quota.select("source", "_leaf", "_words", F.least(F.col("_blocks") * F.col("_block"), F.col("_words") * cap).alias("_quota")), "quotas")
     chosen = scratch.keep(_chosen(quota, seed), "chosen")
     scratch.drop("sources", "leaves", "quotas")
-    before = W.partitionBy("source", "_leaf").orderBy("_key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
-    dealt = placed.withColumn("_from", F.coalesce(F.sum("size").over(before), F.lit(0)))
-    dealt = _null_safe(dealt, chosen, ["source", "_leaf"])
+    # One key for the window and the join, so that texts move once.
+    slot = F.concat(F.when(F.col("source").isNull(), F.lit("n")).otherwise(F.lit("v")), F.col("_leaf").cast("string"), F.lit(":"), F.coalesce("source", F.lit("")))
+    before = W.partitionBy("_slot").orderBy("_key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
+    dealt = placed.withColumn("_slot", slot).withColumn("_from", F.coalesce(F.sum("size").over(before), F.lit(0)))
+    dealt = dealt.join(chosen.select(slot.alias("_slot"), "_passes", "_picked"), "_slot")
     mine = F.filter("_picked", lambda x: (x["at"] < F.col("_from") + F.col("size")) & (x["at"] + x["take"] > F.col("_from")))
     inside = lambda x: F.struct((F.greatest(x["at"], F.col("_from")) - F.col("_from")).alias("at"), (F.least(x["at"] + x["take"], F.col("_from") + F.col("size")) - F.greatest(x["at"], F.col("_from"))).alias("take"))
     dealt = dealt.withColumn("_parts", F.coalesce(F.transform(mine, inside), F.array().cast("array<struct<at:bigint,take:bigint>>")))
