@@ -126,8 +126,8 @@ def vocabulary(found: DataFrame) -> DataFrame:
 
 
 def disclosing(rows: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """``(t, ratio)`` of the terms whose mutual information with some value reaches the threshold, from counts over all rows, and the
-    frequent words, which cannot.
+    """``(t, ratio, outside)`` of the terms whose mutual information with some value reaches the threshold, from counts over all rows, and
+    whether they also stand in rows without any value; and the frequent words, which disclose nothing.
 
     As a term and a value are together in at most all rows of the value, a term in more than ``N ** (1 - DISCLOSES) * n_e ** DISCLOSES``
     rows is below the threshold: such pairs are never made. Rows of one text are counted together.
@@ -148,8 +148,10 @@ def disclosing(rows: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]
     both = pairs.groupBy("e", "t", "n_e", "n_t").agg(F.sum("m").alias("n_et"))
     content = F.log2(F.lit(total) / F.col("n_e"))
     shared = F.log2(F.lit(total) * F.col("n_et") / (F.col("n_e") * F.col("n_t")))
-    gives = both.select("t", (shared / content).alias("ratio")).where(F.col("ratio") >= DISCLOSES).groupBy("t").agg(F.max("ratio").alias("ratio"))
-    return scratch.keep(gives, "disclosing"), frequent
+    gives = both.select("t", "n_t", (shared / content).alias("ratio")).where(F.col("ratio") >= DISCLOSES).groupBy("t").agg(F.max("ratio").alias("ratio"), F.first("n_t").alias("n_t"))
+    gives = scratch.keep(gives, "gives")
+    inside = texts.select("m", F.explode("_w").alias("t")).join(gives, "t").groupBy("t", "ratio", "n_t").agg(F.sum("m").alias("n_in"))
+    return scratch.keep(inside.select("t", "ratio", (F.col("n_t") > F.col("n_in")).alias("outside")), "disclosing"), frequent
 
 
 def term_spans() -> Column:
@@ -169,10 +171,12 @@ def detect(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "
     """``docs`` with ``_text``, ``_<kind>`` spans and ``_term`` spans ``array<struct<start,end,ratio>>``."""
     rows = scratch.keep(vocabulary(with_base(docs.select(key, text), key, text)), "vocabulary")
     gives, frequent = disclosing(rows, scratch)
-    met = rows.select("_row", F.explode("_w").alias("t")).join(frequent, "t", "left_anti").join(gives, "t")
+    # Most terms stand only beside values: the words of all other rows meet the few that don't.
+    words = lambda some: some.select("_row", F.explode("_w").alias("t")).join(frequent, "t", "left_anti")
+    met = words(rows.where(F.size("_e") > 0)).join(gives.drop("outside"), "t").unionByName(words(rows.where(F.size("_e") == 0)).join(gives.where("outside").drop("outside"), "t"))
     # Stored as a map: built once for a row, not once for each word.
     terms = scratch.keep(met.groupBy("_row").agg(F.map_from_entries(F.collect_set(F.struct("t", "ratio"))).alias("_gives")), "terms")
-    scratch.drop("vocabulary", "spread", "texts", "values", "frequent", "disclosing")
+    scratch.drop("vocabulary", "spread", "texts", "values", "frequent", "gives", "disclosing")
     rowed = docs.withColumn("_r", row_of(key, text)).join(terms.withColumnRenamed("_row", "_q"), F.col("_r") == F.col("_q"), "left").drop("_r", "_q")
     found = with_base(rowed, key, text).withColumn("_masked", masked())
     return found.withColumn("_term", term_spans()).drop("_row", "_masked", "_gives")
