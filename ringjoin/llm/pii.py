@@ -30,6 +30,7 @@ WORD = r"\p{L}[\p{L}\p{N}'-]*+"
 DISCLOSES = 0.95
 REMOVES = 0.98
 CHUNK = 256
+FREQUENT = 200_000
 SPAN = "array<struct<start:int,end:int,m:string>>"
 TERMS = "array<struct<start:int,end:int,ratio:double>>"
 
@@ -138,12 +139,13 @@ def disclosing(rows: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]
     most = lambda n_e: 1.000001 * total ** (1 - DISCLOSES) * F.pow(n_e, F.lit(DISCLOSES))
     bound = values.agg(most(F.max("n_e")).alias("b")).first().b or 0.0
     spread = scratch.keep(rows.select(F.explode("_w").alias("t")).groupBy("t").agg(F.count("*").alias("n_t")), "spread")
-    # At most a thousand times the words of a mean row: small enough for Spark to broadcast, and what is left has no hot key.
-    frequent = scratch.keep(spread.where(F.col("n_t") > max(bound, total / 1000)).select("t"), "frequent")
+    # Words in more than 1/FREQUENT of all (row, word) pairs are fewer than FREQUENT: a proven bound, so their list may be broadcast.
+    pairs = spread.agg(F.coalesce(F.sum("n_t"), F.lit(0)).alias("n")).first().n
+    frequent = scratch.keep(spread.where(F.col("n_t") > max(bound, pairs / FREQUENT)).select("t"), "frequent")
     texts = rows.where(F.size("_e") > 0).groupBy("_same").agg(F.count("*").alias("m"), F.first("_e").alias("_e"), F.first("_w").alias("_w"))
     texts = scratch.keep(texts, "texts")
     held = texts.select("_same", "m", F.explode("_e").alias("e")).join(values, "e")
-    words = texts.select("_same", F.explode("_w").alias("t")).join(frequent, "t", "left_anti").join(spread.where(F.col("n_t") <= bound), "t")
+    words = texts.select("_same", F.explode("_w").alias("t")).join(F.broadcast(frequent), "t", "left_anti").join(spread.where(F.col("n_t") <= bound), "t")
     pairs = held.join(words, (held["_same"] == words["_same"]) & (F.col("n_t") <= most(F.col("n_e"))))
     both = pairs.groupBy("e", "t", "n_e", "n_t").agg(F.sum("m").alias("n_et"))
     content = F.log2(F.lit(total) / F.col("n_e"))
@@ -172,7 +174,7 @@ def detect(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "
     rows = scratch.keep(vocabulary(with_base(docs.select(key, text), key, text)), "vocabulary")
     gives, frequent = disclosing(rows, scratch)
     # Most terms stand only beside values: the words of all other rows meet the few that don't.
-    words = lambda some: some.select("_row", F.explode("_w").alias("t")).join(frequent, "t", "left_anti")
+    words = lambda some: some.select("_row", F.explode("_w").alias("t")).join(F.broadcast(frequent), "t", "left_anti")
     met = words(rows.where(F.size("_e") > 0)).join(gives.drop("outside"), "t").unionByName(words(rows.where(F.size("_e") == 0)).join(gives.where("outside").drop("outside"), "t"))
     # Stored as a map: built once for a row, not once for each word.
     terms = scratch.keep(met.groupBy("_row").agg(F.map_from_entries(F.collect_set(F.struct("t", "ratio"))).alias("_gives")), "terms")
