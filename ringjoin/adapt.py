@@ -44,6 +44,21 @@ def removal_plan(n: int, removed: int) -> list[tuple[int | str, int, Fraction]]:
     return [(to, frm, share) for frm, to, share in relocation_moves(n - removed, removed)]
 
 
+def chain_of(n: int, added: int) -> list[str]:
+    """Nodes in the order of their new slices: new node j comes after the first old one up to which its share of the added ones is reached."""
+    hosts = [-(-j * n // added) for j in range(1, added + 1)]
+    return [name for i in range(1, n + 1) for name in (str(i), *[f"new{j}" for j, h in enumerate(hosts, 1) if h == i])]
+
+
+def counted_moves(rows: DataFrame, window: int, n: int, added: int, at: int) -> DataFrame:
+    """``(source, target, rows)``: live rows that each move of ``relocation_moves`` carries, by the slices that their ages have before and after."""
+    age = f"({at}L - us)"
+    live = rows.where((F.col("us") <= at) & (F.lit(at) - F.col("us") < window))
+    names = F.array(*map(F.lit, chain_of(n, added)))
+    both = live.select(F.expr(f"{age} * {n}L div {window}L + 1").cast("string").alias("source"), F.element_at(names, F.expr(f"CAST({age} * {n + added}L div {window}L AS INT) + 1")).alias("target"))
+    return both.where("source <> target").groupBy("source", "target").agg(F.count("*").alias("rows"))
+
+
 def passive_occupancy(rows: DataFrame, window: int, old: int, new: int, changed: int, at: int) -> DataFrame:
     """State at a time after ranges change from window/old to window/new: rows stored before the change keep their old slice until they
     expire, so the new layout holds alone after one window. ``(layout, slice_no, rows)``."""
