@@ -717,3 +717,19 @@ def test_pipeline(spark):
     rows = spark.createDataFrame([(1, None, None, None, None), (1, None, None, None, None), (None, "some words here", "en", "a", 15), (2, "some words here", "en", "a", 15), (2, "some words here", "en", "a", 15)], spark.read.parquet(f"{sf}/documents.parquet").schema)
     for _, stage in corpus_pipeline.STAGES:
         stage(spark, rows, sf).collect()
+
+
+def test_url_models_count_all_labelled_urls(spark):
+    """Counts and threshold over every labelled URL, 9,000 and more of a kind, against plain loops."""
+    good = [f"https://site{i % 7}.org/page/{i}" for i in range(9000)]
+    bad = [f"http://casino{i % 5}.biz/win?{i}" for i in range(400)]
+    labelled = spark.createDataFrame([(u, True) for u in good] + [(u, False) for u in bad], "url string, accepted boolean")
+    held = {u for kind in (good, bad) for i, u in enumerate(sorted(kind, key=lambda u: u[::-1])) if i % 4 == 3}
+    model = url_filter.fit(labelled)
+    assert model.yes.next == url_filter.UrlModel([u for u in good if u not in held]).next
+    assert model.no.next == url_filter.UrlModel([u for u in bad if u not in held]).next
+    scores = sorted(model.score(u) for u in good if u in held)
+    keeps = scores[int(url_filter.LOSS * len(scores))]
+    gap = [s for u in bad if u in held and (s := model.score(u)) < keeps]
+    assert model.threshold == pytest.approx((keeps + max(gap)) / 2 if gap else keeps)
+    assert (model.held_back["accepted"], model.held_back["rejected"]) == (len(scores), sum(u in held for u in bad))
