@@ -41,6 +41,7 @@ MOSTLY = 0.5  # of a document's weight: what is made of common shingles
 COUNT_BLOCK = 1024  # documents
 BLOCK = 512  # members of a bucket that one task compares with as many others
 SALTS = 32
+SHINGLES = 1 << 16  # that are sampled at once
 SEED = 5
 _MUL = np.uint64(0x9E3779B97F4A7C15)
 _STEP = 0x100000001B3  # odd: invertible modulo 2**64
@@ -130,30 +131,43 @@ LOG_GAMMA = np.log(GAMMA)
 
 
 def bands_of(doc: np.ndarray, h: np.ndarray, w: np.ndarray, n_docs: int, bands: int = BANDS, rows: int = ROWS, seed: int = SEED) -> np.ndarray:
-    """Band hashes (documents x bands) by improved consistent weighted sampling; 0 for documents without shingles."""
+    """Band hashes (documents x bands) by improved consistent weighted sampling; 0 for documents without shingles. Documents are taken some
+    at a time, so that what the rounds go through stays in the processor's cache."""
     out = np.zeros((n_docs, bands), np.uint64)
     if not len(h):
         return out
     begin = np.flatnonzero(np.concatenate([[True], doc[1:] != doc[:-1]]))
-    who, many = doc[begin], np.diff(np.append(begin, len(doc)))
+    end = np.append(begin[1:], len(doc))
     log_w = np.log(w).astype(np.float32)
-    level = np.uint64(0xFFFF)
-    for k in range(bands * rows):
-        m = (h + np.uint64((seed * 1000 + k) * 2 + 1) * _MUL) * np.uint64(0xBF58476D1CE4E5B9)
-        m ^= m >> np.uint64(29)
+    a = 0
+    while a < len(begin):
+        z = max(a + 1, int(np.searchsorted(end, begin[a] + SHINGLES, "right")))
+        these = slice(begin[a], end[z - 1])
+        _sample(out, doc[begin[a:z]], h[these], log_w[these], begin[a:z] - begin[a], end[a:z] - begin[a:z], bands * rows, rows, seed)
+        a = z
+    return out
+
+
+def _sample(out: np.ndarray, who: np.ndarray, h: np.ndarray, log_w: np.ndarray, begin: np.ndarray, many: np.ndarray, rounds: int, rows: int, seed: int) -> None:
+    m, turned = np.empty_like(h), np.empty_like(h)
+    level = m.view("<u2").reshape(-1, 4)  # 16 bits each, the lowest first
+    owner = np.repeat(np.arange(len(begin)), many)
+    for k in range(rounds):
+        np.add(h, np.uint64(((seed * 1000 + k) * 2 + 1) * int(_MUL) % 2**64), out=m)
+        m *= np.uint64(0xBF58476D1CE4E5B9)
+        m ^= np.right_shift(m, np.uint64(29), out=turned)
         m *= np.uint64(0x94D049BB133111EB)
-        r = GAMMA[(m >> np.uint64(48)).astype(np.int64)]
-        c = LOG_GAMMA[((m >> np.uint64(32)) & level).astype(np.int64)]
-        beta = ((m >> np.uint64(16)) & level).astype(np.float32) * np.float32(2**-16)
+        r, c, beta = GAMMA.take(level[:, 3]), LOG_GAMMA.take(level[:, 2]), level[:, 1] * np.float32(2**-16)
         t = np.floor(log_w / r + beta)
-        cost = c - r * (t - beta + 1)
+        cost = t - beta
+        cost += 1
+        cost *= r
+        np.subtract(c, cost, out=cost)
         low = np.minimum.reduceat(cost, begin)
-        hit = np.flatnonzero(cost == np.repeat(low, many))
-        owner = doc[hit]
-        hit = hit[np.concatenate([[True], owner[1:] != owner[:-1]])]
+        hit = np.flatnonzero(cost == low.take(owner))
+        hit = hit[np.concatenate([[True], owner[hit[1:]] != owner[hit[:-1]]])]
         sample = h[hit] + t[hit].astype(np.int64).astype(np.uint64) * _MUL
         out[who, k // rows] = _mix(out[who, k // rows] * _MUL + sample + np.uint64(k))
-    return out
 
 
 def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:

@@ -733,3 +733,18 @@ def test_url_models_count_all_labelled_urls(spark):
     gap = [s for u in bad if u in held and (s := model.score(u)) < keeps]
     assert model.threshold == pytest.approx((keeps + max(gap)) / 2 if gap else keeps)
     assert (model.held_back["accepted"], model.held_back["rejected"]) == (len(scores), sum(u in held for u in bad))
+
+
+def test_bands_do_not_depend_on_what_is_sampled_at_once(monkeypatch):
+    """Documents of all sizes, in one piece or many, against one document at a time."""
+    import numpy as np
+
+    r = np.random.default_rng(3)
+    doc = np.repeat(np.arange(1, 41), r.integers(1, 60, 40))
+    h, w = r.integers(0, 2**64, len(doc), dtype=np.uint64), r.choice([0.3, 1.0, 1.7], len(doc))
+    whole = near_dedup.bands_of(doc, h, w, 42)
+    monkeypatch.setattr(near_dedup, "SHINGLES", 50)
+    assert (near_dedup.bands_of(doc, h, w, 42) == whole).all() and not whole[[0, 41]].any()
+    for d in range(1, 41):
+        mine = doc == d
+        assert (near_dedup.bands_of(np.zeros(mine.sum(), int), h[mine], w[mine], 1)[0] == whole[d]).all()
