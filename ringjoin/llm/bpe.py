@@ -28,6 +28,7 @@ from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame, functions as F
 
 from ringjoin.llm.vocab import find
@@ -36,6 +37,7 @@ MODEL = "word_bpe_49k.json"
 REMEMBERED = 150_000  # words a worker remembers
 ARCS_REMEMBERED = 300_000
 LONGEST = 48
+TOGETHER = 1 << 20  # bytes of text whose tokens a worker holds at once
 PLAIN_BELOW = 0x250  # Latin letters: composed as they are, the same class in every Unicode version
 NEVER = sys.maxsize
 
@@ -228,14 +230,31 @@ def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.col(key).alias("k"), F.col(text).alias("t"))
 
 
+def some(b: pa.RecordBatch, size: int = TOGETHER) -> Iterator[pa.RecordBatch]:
+    """``(key, text)`` in order, so many bytes of text at a time (a longer text alone)."""
+    ends = np.cumsum(pa.compute.fill_null(pa.compute.binary_length(b.column(1)), 0).to_numpy(zero_copy_only=False))
+    at, done = 0, 0
+    while at < b.num_rows:
+        to = max(at + 1, int(np.searchsorted(ends, done + size, "right")))
+        yield b.slice(at, to - at)
+        at, done = to, int(ends[to - 1])
+
+
+def id_lists(rows: list[str]) -> tuple[pa.Array, pa.Array]:
+    """Ids as text -> ``(ids, n_tokens)``."""
+    ids = [np.array(i.split(), np.int32) for i in rows]
+    lengths = np.array([len(x) for x in ids], np.int64)
+    ends = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *ids]))), pa.array(lengths)
+
+
 def encode(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``(key, ids array<int>, n_tokens long)`` of every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with coder(model) as c:
-            for b in batches:
-                ids = [np.array(c.encode(t.as_py())[0].split(), np.int32) for t in b.column(1)]
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64())], ["k", "ids", "n_tokens"])
+            for b in (x for whole in batches for x in some(whole)):
+                yield pa.RecordBatch.from_arrays([b.column(0), *id_lists([c.encode(t.as_py())[0] for t in b.column(1)])], ["k", "ids", "n_tokens"])
 
     kind = docs.schema[key].dataType.simpleString()
     return _texts(docs, key, text).mapInArrow(run, f"k {kind}, ids array<int>, n_tokens long").withColumnRenamed("k", key)
@@ -258,10 +277,9 @@ def round_trip(docs: DataFrame, model: str = MODEL, key: str = "doc_id", text: s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with coder(model) as c:
-            for b in batches:
+            for b in (x for whole in batches for x in some(whole)):
                 both = [c.encode(t.as_py()) for t in b.column(1)]
-                ids = [np.array(i.split(), np.int32) for i, _ in both]
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64()), pa.array([x for _, x in both], pa.string())], ["k", "ids", "n_tokens", "decoded"])
+                yield pa.RecordBatch.from_arrays([b.column(0), *id_lists([i for i, _ in both]), pa.array([x for _, x in both], pa.string())], ["k", "ids", "n_tokens", "decoded"])
 
     kind = docs.schema[key].dataType.simpleString()
     return _texts(docs, key, text).mapInArrow(run, f"k {kind}, ids array<int>, n_tokens long, decoded string").withColumnRenamed("k", key)
