@@ -23,7 +23,7 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near-duplicates: the one with the smallest id."""
     ship(spark)
-    return near_dedup.deduplicated(docs, Scratch(spark, "near"))
+    return near_dedup.deduplicated(docs, Scratch(spark, "near", near_dedup.FEW_ROWS))
 
 
 def sanitise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

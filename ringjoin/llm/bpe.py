@@ -23,7 +23,7 @@ import sys
 import unicodedata
 from collections.abc import Iterator
 from contextlib import contextmanager
-from functools import lru_cache
+from functools import cached_property
 from itertools import groupby
 
 import numpy as np
@@ -32,6 +32,7 @@ import pyarrow.compute
 from pyspark.sql import DataFrame, functions as F
 
 from ringjoin.llm.vocab import find
+from ringjoin.llm.worker import give_back, kept
 
 MODEL = "word_bpe_49k.json"
 REMEMBERED = 150_000  # words a worker remembers
@@ -152,17 +153,14 @@ class WordCoder(dict):
     """Word -> (ids as text, arc labels as text), remembered up to a bounded number of words."""
 
     def __init__(self, model: str):
-        from tokenizers import Tokenizer
-
         super().__init__()
         self.older: dict[str, tuple[str, str]] = {}
-        path = find(model)
-        with open(path, encoding="utf-8") as f:
+        self.path = find(model)
+        with open(self.path, encoding="utf-8") as f:
             spec = json.load(f)
         bpe = spec["model"]
         self.automaton = TokenAutomaton(bpe["vocab"], [tuple(m) if not isinstance(m, str) else tuple(m.split(" ")) for m in bpe["merges"]], bpe["end_of_word_suffix"])
         self.added = {t["content"]: t["id"] for t in spec["added_tokens"]}
-        self.library = Tokenizer.from_file(path)  # only to normalise and pre-split texts beyond Latin letters
         self.apart = re.compile("(" + "|".join(re.escape(t) for t in sorted(self.added, key=len, reverse=True)) + ")") if self.added else None
         self.symbols = byte_symbols()
         plain = sorted({c for i in range(PLAIN_BELOW) for c in chr(i) + chr(i).lower()})
@@ -172,6 +170,13 @@ class WordCoder(dict):
         # fixed values: the contractions of the vocabulary file's pattern
         self.split = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{kind['L']}]+|[{kind['N']}]|[^{space}{kind['L']}{kind['N']}]+").findall
 
+    @cached_property
+    def library(self):
+        """Only to normalise and pre-split texts beyond Latin letters; loaded when the first one comes."""
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self.path)
+
     def __missing__(self, word: str) -> tuple[str, str]:
         out = self.older.get(word) or self.of_symbols(word if word.isascii() and word.isprintable() else "".join(map(self.symbols.__getitem__, word.encode())))
         if len(word) <= LONGEST:
@@ -210,20 +215,20 @@ class WordCoder(dict):
         return " ".join(special.get(i) or self.automaton.label[i] for i in ids)
 
 
-@lru_cache(1)
-def _compiled(model: str) -> WordCoder:
-    return WordCoder(model)
-
-
 @contextmanager
 def coder(model: str) -> Iterator[WordCoder]:
-    """The worker's compiled automaton; the words of a task are forgotten when it ends."""
-    own = _compiled(model)
+    """The worker's compiled automaton, kept until another operator's task comes; the words of a task are forgotten when it ends."""
+    known = kept("bpe")
+    if model not in known:
+        known.clear()
+        known[model] = WordCoder(model)
+    own = known[model]
     try:
         yield own
     finally:
         own.forget()
         own.automaton.arcs.clear()
+        give_back()
 
 
 def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:

@@ -6,7 +6,7 @@ probabilities of being good (forward-backward), weighted by their lengths in byt
 
 Fitting: a seeded sample of at most ``SAMPLE`` labelled documents of either label; their lines take the document's label. Workers
 turn the sampled texts into features, only those reach the driver. Every text is scored whole, by array operations over the bytes
-of many documents at once, cut into parts of ``PART`` bytes (a longer document is a part of its own).
+of many documents at once, cut into parts of ``PIECE`` bytes (a longer document is a part of its own).
 
 Defined cases: null, empty and blank texts score 0; repeated rows score alike; an empty table gives no rows; with labelled
 documents of one kind only (or none) there is nothing to tell apart and every text that holds anything scores 1.
@@ -18,11 +18,15 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame, functions as F
 
+from ringjoin.llm.worker import give_back, kept, lean
+
 SAMPLE = 2000
 KEEP = 0.7
 PART = 1 << 20
+PIECE = 1 << 18  # bytes of text where many arrays as long are needed at once
 STEPS = 120
 RATE = 0.15
 RIDGE = 1e-4
@@ -148,7 +152,7 @@ class LineField:
         return LineField(theta[:-4], theta[-4:].reshape(2, 2), mean, spread)
 
     def score(self, texts: pa.Array) -> np.ndarray:
-        out = [self._part(*p) for p in parts(texts)]
+        out = [self._part(*p) for p in parts(texts, PIECE)]
         return np.concatenate(out) if out else np.zeros(0)
 
     def _part(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -169,16 +173,20 @@ class Indifferent:
         return np.array([float(bool(t and t.strip())) for t in texts.to_pylist()])
 
 
-def parts(texts: pa.Array):
-    """Bytes, starts and ends of documents, about ``PART`` bytes at a time; a null is an empty text."""
-    texts = texts.fill_null("").cast(pa.large_string())
-    buffers = texts.buffers()
-    cuts = np.frombuffer(buffers[1], np.int64)[texts.offset : texts.offset + len(texts) + 1] if len(texts) else np.zeros(1, np.int64)
-    data = np.frombuffer(buffers[2], np.uint8) if buffers[2] else np.zeros(0, np.uint8)
+def parts(texts: pa.Array, size: int = PART):
+    """Bytes, starts and ends of documents, about ``size`` bytes at a time; a null is an empty text. Only one part is held at once."""
+    cuts = np.concatenate([[0], np.cumsum(pa.compute.fill_null(pa.compute.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64))])
     at = 0
     while at < len(texts):
-        to = max(at + 1, int(np.searchsorted(cuts, cuts[at] + PART, "right")) - 1)
-        yield data[cuts[at] : cuts[to]], cuts[at:to] - cuts[at], cuts[at + 1 : to + 1] - cuts[at]
+        to = max(at + 1, int(np.searchsorted(cuts, cuts[at] + size, "right")) - 1)
+        some = texts.slice(at, to - at)
+        if some.null_count:
+            some = some.fill_null("")
+        some = some.cast(pa.large_string())
+        buffers = some.buffers()
+        begin = np.frombuffer(buffers[1], np.int64)[some.offset]
+        data = np.frombuffer(buffers[2], np.uint8) if buffers[2] else np.zeros(0, np.uint8)
+        yield data[begin : begin + cuts[to] - cuts[at]], cuts[at:to] - cuts[at], cuts[at + 1 : to + 1] - cuts[at]
         at = to
 
 
@@ -195,7 +203,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     def run(batches):
         for b in batches:
             keys, good, x, lines = b.column(0), b.column(2), [], []
-            for p in parts(b.column(1)):
+            for p in parts(b.column(1), PIECE):
                 f, _, n = line_features(*p)
                 cut = np.cumsum(n)[:-1]
                 x += [a.tobytes() for a in np.split(f, cut)]
@@ -205,7 +213,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), F.col("k") == F.col("_id")).select("k", "t", F.col("quality").cast("int").alias("good"))
     kind = docs.schema[key].dataType.simpleString()
     # One document of an id: at most 2 * SAMPLE rows reach the driver.
-    found = rows.mapInArrow(run, f"k {kind}, good int, lines int, x binary").dropDuplicates(["k"]).collect()
+    found = rows.mapInArrow(lean(run, "quality"), f"k {kind}, good int, lines int, x binary").dropDuplicates(["k"]).collect()
     found.sort(key=lambda r: r.k)
     good = np.array([r.good for r in found])
     if len(set(good.tolist())) < 2:
@@ -219,7 +227,11 @@ def scorer(field: LineField | Indifferent):
 
     @F.arrow_udf("double")
     def quality(texts: pa.Array) -> pa.Array:
-        return pa.array(np.clip(field.score(texts), 0.0, 1.0), pa.float64())
+        kept("quality")
+        try:
+            return pa.array(np.clip(field.score(texts), 0.0, 1.0), pa.float64())
+        finally:
+            give_back()
 
     return quality
 
