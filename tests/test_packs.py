@@ -39,4 +39,4 @@ def test_packs_lose_and_repeat_nothing(spark, graph):
 
     want = sorted((*(r[0] for r in x), max(r[1] for r in x), x[1][2]) for x in product(*sides) if holds(*x))
     assert sorted(map(tuple, found.collect())) == want and want
-    assert "collect_list" in found._jdf.queryExecution().optimizedPlan().toString()
+    assert ("collect_list" in found._jdf.queryExecution().optimizedPlan().toString()) == bool(graph.edges)
